@@ -16,6 +16,54 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op2_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document's text with pseudonyms, and how many of each kind it got."""
+    from .pseudonyms import KINDS, pseudonymise_texts
+
+    done = pseudonymise_texts(_table(spark, sf_dir, "documents").select("doc_id", "text"), count_col="counts")
+    tallies = [F.coalesce(F.col("counts")[k], F.lit(0)).cast("long").alias(f"n_{k}") for k in KINDS]
+    return done.select("doc_id", "text", *tallies)
+
+
+def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents that hold a benchmark item, with where and how closely."""
+    from .decontaminate import find_leaks
+
+    return find_leaks(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import fit_toxicity, score_toxicity
+
+    docs = _table(spark, sf_dir, "documents")
+    return score_toxicity(docs, fit_toxicity(docs, _table(spark, sf_dir, "labels")))
+
+
+def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .secrets import digests, fit_secrets, scan_secrets
+
+    docs = _table(spark, sf_dir, "documents")
+    return digests(scan_secrets(docs, fit_secrets(docs, _table(spark, sf_dir, "labels"))))
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .gbdt import fit_quality, held_out, score_quality
+
+    docs = _table(spark, sf_dir, "documents")
+    scored = score_quality(docs, fit_quality(docs, _table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+
+
+def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .chat import HOSTILE, digests, format_conversations
+
+    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    extra = spark.sql(
+        "SELECT * FROM VALUES " + ", ".join(f"({c}L, {t}L, '{r}', r'{x}')" for c, t, r, x in HOSTILE) + " AS v(conv_id, turn, role, text)"
+    )
+    return digests(format_conversations(rows.unionByName(extra)))
+
+
 def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ids of every text, their count, and whether they decode to the text again."""
     from .pieces import encode_texts
@@ -23,5 +71,19 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_texts(_table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_simhash_near_dedup, op10_sentencepiece)}
-ORACLES: dict[str, str] = {}
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_simhash_near_dedup, op2_pii_pseudonyms, op4_benchmark_decontamination, op6_toxicity, op7_secret_scan,
+        op8_quality, op9_chat_format, op10_sentencepiece,
+    )
+}
+
+
+def _oracles() -> dict[str, str]:
+    from .chat import ORACLE as chat
+
+    return {"op9_chat_format": chat}
+
+
+ORACLES: dict[str, str] = _oracles()
