@@ -31,8 +31,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import whole_text
-
 SPACE = "▁"
 #: Fixed values of the model format: piece and model types.
 NORMAL, UNKNOWN, CONTROL, USER_DEFINED, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -254,33 +252,45 @@ def _loaded(data: bytes, kind: int | None) -> PieceModel:
     return PieceModel(data, kind)
 
 
-def encode_texts(docs: DataFrame, model_path: str | None = None, kind: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id_col, ids array<int>, n_tokens, decoded_same) of every whole text.
+def _encoded(model: PieceModel, col: pa.Array) -> list[pa.Array]:
+    """ids, n_tokens and decoded_same of a column of texts."""
+    texts = [t or "" for t in col.to_pylist()]
+    ids = [np.array(model.encode(t), np.int32) for t in texts]
+    same = [model.decode(x.tolist()) == t for x, t in zip(ids, texts, strict=True)]
+    sizes = np.array([len(x) for x in ids], np.int64)
+    offsets = np.r_[0, np.cumsum(sizes)].astype(np.int32)
+    flat = pa.array(np.concatenate(ids) if ids else np.empty(0, np.int32))
+    return [pa.ListArray.from_arrays(pa.array(offsets), flat), pa.array(sizes), pa.array(same, pa.bool_())]
+
+
+def encode_texts_beside(docs: DataFrame, model_path: str | None = None, kind: int | None = None, text_col: str = "text") -> DataFrame:
+    """docs with ids array<int>, n_tokens and decoded_same after its own columns (own
+    columns of these names are replaced).
 
     The model is read on the driver and travels with the plan (about half a megabyte,
     the size of one vocabulary, whatever the input).  decoded_same holds the round
     trip: decoding the ids gives the text, character for character."""
     with open(model_path or default_model(), "rb") as f:
         data = f.read()
+    docs = docs.drop("ids", "n_tokens", "decoded_same")
+    at = docs.columns.index(text_col)
+    kinds = {"ids": "array<int>", "n_tokens": "bigint", "decoded_same": "boolean"}
+    schema = docs.withColumns({c: F.lit(None).cast(k) for c, k in kinds.items()}).schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = _loaded(data, kind)
         for batch in batches:
             for lo in range(0, len(batch), 256):  # bounded: long texts do not pile up
                 part = batch.slice(lo, 256)
-                texts = part.column(1).to_pylist()
-                ids = [np.array(model.encode(t), np.int32) for t in texts]
-                same = [model.decode(x.tolist()) == t for x, t in zip(ids, texts, strict=True)]
-                sizes = np.array([len(x) for x in ids], np.int64)
-                offsets = np.r_[0, np.cumsum(sizes)].astype(np.int32)
-                flat = pa.array(np.concatenate(ids)) if ids else pa.array([], pa.int32())
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.ListArray.from_arrays(pa.array(offsets), flat), pa.array(sizes), pa.array(same)],
-                    names=["id", "ids", "n_tokens", "decoded_same"],
-                )
-
-    part = docs.select(F.col(id_col).cast("long").alias("id"), whole_text(text_col).alias("text"))
-    return part.mapInArrow(run, "id long, ids array<int>, n_tokens long, decoded_same boolean").withColumnRenamed("id", id_col)
+                yield pa.RecordBatch.from_arrays([*part.columns, *_encoded(model, part.column(at))], names=schema.names)
+
+    return docs.mapInArrow(run, schema)
+
+
+def encode_texts(docs: DataFrame, model_path: str | None = None, kind: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id_col, ids, n_tokens, decoded_same) of every whole text."""
+    part = docs.select(F.col(id_col).cast("long").alias(id_col), F.col(text_col).cast("string").alias("text"))
+    return encode_texts_beside(part, model_path, kind).drop("text")
 
 
 def decode_ids(encoded: DataFrame, model_path: str | None = None, ids_col: str = "ids", out_col: str = "text") -> DataFrame:

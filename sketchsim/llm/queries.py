@@ -25,6 +25,13 @@ def op2_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "text", *tallies)
 
 
+def op3_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .urlrules import judge_urls, label_by_seeds, mine_rules
+
+    pages = _table(spark, sf_dir, "pages")
+    return judge_urls(pages, mine_rules(label_by_seeds(pages)))
+
+
 def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The documents that hold a benchmark item, with where and how closely."""
     from .decontaminate import find_leaks
@@ -32,6 +39,12 @@ def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame
     return find_leaks(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
 
 
+def op5_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .itq import near_vectors
+
+    return near_vectors(_table(spark, sf_dir, "embeddings"))
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .toxicity import fit_toxicity, score_toxicity
 
@@ -74,8 +87,8 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     f.__name__: f
     for f in (
-        op1_simhash_near_dedup, op2_pii_pseudonyms, op4_benchmark_decontamination, op6_toxicity, op7_secret_scan,
-        op8_quality, op9_chat_format, op10_sentencepiece,
+        op1_simhash_near_dedup, op2_pii_pseudonyms, op3_url_rules, op4_benchmark_decontamination,
+        op5_embedding_near_dedup, op6_toxicity, op7_secret_scan, op8_quality, op9_chat_format, op10_sentencepiece,
     )
 }
 
