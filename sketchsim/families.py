@@ -8,6 +8,7 @@ a larger one.
 from __future__ import annotations
 
 import hashlib
+import json
 import math
 from dataclasses import dataclass, field, replace
 from functools import cached_property
@@ -61,7 +62,7 @@ def _check_bits(m: int) -> None:
 
 
 def _array(values) -> Column:
-    return F.lit([float(v) for v in values])
+    return expr.table([float(v) for v in values])
 
 
 @dataclass(frozen=True)
@@ -78,7 +79,7 @@ class _Linear:
 
     def _dots(self, vec: Column) -> Column:
         """All m projections: one pass over the rows of the matrix, in index order."""
-        rows = F.lit(self.matrix().tolist())
+        rows = expr.table(self.matrix().tolist())
         return F.transform(rows, lambda a: expr.dot(a, vec))
 
 
@@ -224,7 +225,8 @@ class XorThresholdFamily:
         return spark.createDataFrame(data, "bit long, j long, dim long, threshold double")
 
     def _table(self) -> Column:
-        return F.array(*[F.array(*[F.struct(F.lit(s + 1).alias("s"), F.lit(t).alias("t")) for s, t in row]) for row in self.pairs])
+        """array<array<struct<s, t>>> with one-based dimensions, as one folded constant."""
+        return F.from_json(F.lit(json.dumps([[{"s": s + 1, "t": t} for s, t in row] for row in self.pairs])), "array<array<struct<s:int,t:double>>>")
 
     def bits(self, vec: Column) -> Column:
         def one(row: Column) -> Column:
@@ -233,7 +235,7 @@ class XorThresholdFamily:
         return F.transform(self._table(), one)
 
     def weights(self, vec: Column) -> Column:
-        scale = F.lit([float(w) for w in (self.weights_of or (1.0,) * self.n)])
+        scale = _array(self.weights_of or (1.0,) * self.n)
         return F.transform(
             self._table(),
             lambda row: F.array_min(F.transform(row, lambda p: F.element_at(scale, p["s"]) * F.abs(F.element_at(vec, p["s"]) - p["t"]))),

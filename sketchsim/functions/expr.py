@@ -53,13 +53,22 @@ def bits_to_words(bits: Column | str, m: int) -> Column:
     bits = col(bits)
 
     def word(lo: int) -> Column:
-        places = F.sequence(F.lit(lo), F.lit(min(lo + WORD_BITS, m) - 1))
-        shifted = F.transform(places, lambda i: F.call_function("shiftleft", F.element_at(bits, (i + 1).cast("int")).cast("bigint"), (i - lo).cast("int")))
-        return F.aggregate(shifted, F.lit(0).cast("bigint"), lambda acc, x: acc + x)
+        n = min(WORD_BITS, m - lo)
+        powers = F.lit([1 << i for i in range(n)]).cast("array<bigint>")
+        return F.aggregate(F.zip_with(F.slice(bits, lo + 1, n), powers, lambda b, p: b * p), F.lit(0).cast("bigint"), lambda acc, x: acc + x)
 
     return F.array(*[word(lo) for lo in range(0, m, WORD_BITS)])
 
 
+def table(values) -> Column:
+    """A constant array (of arrays) of doubles: one JSON literal that the optimiser
+    folds, instead of a literal node for each number."""
+    import json
+
+    kind = "array<array<double>>" if values and isinstance(values[0], list) else "array<double>"
+    return F.from_json(F.lit(json.dumps(values)), kind)
+
+
 def word_bit(words: Column, i: Column) -> Column:
     """Bit i of the words, as int."""
     at = (i / WORD_BITS).cast("int")

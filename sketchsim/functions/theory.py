@@ -45,17 +45,18 @@ def stripe_variance(kind: str, t: float, m: int) -> float:
 
 
 @lru_cache(maxsize=64)
-def lookup_table(kind: str, knots: int = 400, reach: float = 2.0) -> tuple[tuple[float, float], ...]:
-    """(sketch distance, distance in windows), increasing in both."""
-    ts = np.linspace(0, reach, knots + 1)
-    values = [stripe_sym_closed(float(t)) if t else 0.0 for t in ts] if kind == "sym" else [stripe_moment(1, float(t)) for t in ts]
-    out, last = [], -1.0
-    for v, t in zip(values, ts, strict=True):
-        v = round(v, 9)
-        if v > last:
-            out.append((v, round(float(t), 9)))
-            last = v
-    return tuple(out)
+def lookup_table(kind: str, steps: int = 200, reach: float = 2.0) -> tuple[float, tuple[float, ...]]:
+    """(step, distances in windows at 0, step, 2 step, ...): the inverse of the expected
+    sketch distance on an even grid, so a look-up needs no search.  It ends at `reach`
+    windows, where the expectation is flat."""
+    ts = np.linspace(0, reach, 401)
+    if kind == "sym":
+        values = [stripe_sym_closed(float(t)) if t else 0.0 for t in ts]
+    else:
+        values = [stripe_moment(1, float(t)) for t in ts]
+    values = np.maximum.accumulate(values)
+    step = round(float(values[-1]) / steps, 12)
+    return step, tuple(round(float(t), 9) for t in np.interp(np.arange(steps + 1) * step, values, ts))
 
 
 def beta_half(n: int) -> float:

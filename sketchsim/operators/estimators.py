@@ -55,13 +55,18 @@ def asym_from_bytes(packed: np.ndarray, tables: np.ndarray) -> np.ndarray:
 
 def stripe_to_l2(est: Column | str, window: float, kind: str) -> Column:
     """Interpolated inverse of the expected sketch distance, times the window; estimates
-    past the table's end get its last distance."""
-    table = theory.lookup_table(kind)
-    knots = F.array(*[F.struct(F.lit(v).alias("v"), F.lit(t).alias("t")) for v, t in table])
-    e = F.least(F.greatest(expr.col(est), F.lit(table[0][0])), F.lit(table[-1][0]))
-    at = F.greatest(F.least(F.size(F.filter(knots, lambda k: k["v"] <= e)), F.lit(len(table) - 1)), F.lit(1))
-    lo, hi = F.element_at(knots, at), F.element_at(knots, at + 1)
-    return F.lit(float(window)) * (lo["t"] + (hi["t"] - lo["t"]) * (e - lo["v"]) / (hi["v"] - lo["v"]))
+    past the table's end get its last distance.  The estimate is bound once by a lambda,
+    so it is not computed again for each use."""
+    step, table = theory.lookup_table(kind)
+    knots = expr.table(list(table))
+
+    def look_up(x: Column) -> Column:
+        at = F.least(F.floor(x).cast("int"), F.lit(len(table) - 2))
+        lo, hi = F.element_at(knots, at + 1), F.element_at(knots, at + 2)
+        return F.lit(float(window)) * (lo + (hi - lo) * (x - at))
+
+    place = F.least(F.greatest(expr.col(est) / F.lit(step), F.lit(0.0)), F.lit(float(len(table) - 1)))
+    return F.transform(F.array(place), look_up)[0]
 
 
 def halfspace_to_cos(est: Column | str, kind: str, n: int = 0, total: Column | str | None = None, flip: bool | str = False) -> Column:

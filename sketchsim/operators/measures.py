@@ -8,13 +8,18 @@ from pyspark.sql import functions as F
 from ..functions import expr
 
 
+#: Up to so many pairs, all are made and ranked.
+FEW_PAIRS = 20_000_000
+
+
 def sample_pairs(df: DataFrame, count: int, seed: str = "pairs", metric: str = "l2", max_distance: float | None = None) -> DataFrame:
     """(id_a, id_b, vec_a, vec_b, d_true): `count` random pairs a < b, or all if fewer.
 
     Partners are drawn per row by a hash threshold, never by ranking all pairs: ids are
     spread over a ring of slots, and a row meets the rows of a few drawn slots."""
     rows = df.count()
-    share = min(1.0, 4.0 * count / max(1, rows * (rows - 1) / 2))
+    possible = rows * (rows - 1) / 2
+    share = 1.0 if possible <= FEW_PAIRS else min(1.0, max(4.0 * count, FEW_PAIRS / 4) / possible)
     a = df.select(F.col("vec_id").alias("id_a"), F.col("vec").alias("vec_a"))
     b = df.select(F.col("vec_id").alias("id_b"), F.col("vec").alias("vec_b"))
     order = F.md5(F.concat_ws("|", F.lit(seed), "id_a", "id_b"))

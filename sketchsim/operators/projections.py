@@ -31,8 +31,8 @@ class Projection:
         return 4 * self.d
 
     def column(self, vec: Column | str) -> Column:
-        shift = F.lit([float(v) for v in self.axes @ self.center])
-        dots = F.transform(F.lit(self.axes.tolist()), lambda a: expr.dot(a, expr.col(vec)))
+        shift = expr.table([float(v) for v in self.axes @ self.center])
+        dots = F.transform(expr.table(self.axes.tolist()), lambda a: expr.dot(a, expr.col(vec)))
         return F.zip_with(dots, shift, lambda x, s: x - s)
 
     def transform(self, df: DataFrame, vec: str = "vec") -> DataFrame:

@@ -87,16 +87,15 @@ def found(metric: str = "l2") -> str:
 
 
 def knots(kind: str) -> str:
-    rows = ", ".join(f"({v!r}, {t!r})" for v, t in theory.lookup_table(kind))
-    return f"kn_{kind} AS (SELECT v, t, lead(v) OVER (ORDER BY v) AS nv, lead(t) OVER (ORDER BY v) AS nt FROM (VALUES {rows}) x(v, t))"
+    return f"kn_{kind} AS (SELECT [{', '.join(map(repr, theory.lookup_table(kind)[1]))}]::DOUBLE[] AS l)"
 
 
 def interpolated(kind: str, source: str, value: str, extra: str) -> str:
     """Rows of `source` with column l2 from the inverse table."""
-    top = theory.lookup_table(kind)[-1][0]
-    e = f"least({value}, {top!r})"
-    return f"""SELECT {extra}, {WINDOW} * (t + (nt - t) * ({e} - v) / (nv - v)) AS l2
-    FROM {source} JOIN kn_{kind} ON {e} >= v AND ({e} < nv OR ({e} = nv AND nv = {top!r}))"""
+    step, table = theory.lookup_table(kind)
+    x = f"least({value} / {step!r}, {float(len(table) - 1)})"
+    at = f"least(floor({x})::INT, {len(table) - 2})"
+    return f"SELECT {extra}, {WINDOW} * (l[{at} + 1] + (l[{at} + 2] - l[{at} + 1]) * ({x} - {at})) AS l2 FROM {source}, kn_{kind}"
 
 
 WORDS = "SELECT vec_id, i // 32 AS word, sum(bt::BIGINT << (i % 32))::BIGINT AS value FROM b GROUP BY 1, 2"

@@ -418,11 +418,11 @@ def recall_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register(
     "recall_cube",
-    f"WITH r AS ({_recall_sql()}) SELECT split_part(method, '_', 1) AS family, (method LIKE '%asym%') AS asymmetric, round(avg(recall), 6) AS recall, count(*)::BIGINT AS n FROM r GROUP BY CUBE (split_part(method, '_', 1), (method LIKE '%asym%'))",
+    f"WITH r AS ({_recall_sql()}) SELECT split_part(method, '_', 1) AS family, CASE WHEN method LIKE '%asym%' THEN 'asym' ELSE 'sym' END AS estimator, round(avg(recall), 6) AS recall, count(*)::BIGINT AS n FROM r GROUP BY CUBE (split_part(method, '_', 1), CASE WHEN method LIKE '%asym%' THEN 'asym' ELSE 'sym' END)",
 )
 def recall_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = _recalls(spark, sf_dir).select(F.split_part("method", F.lit("_"), F.lit(1)).alias("family"), F.col("method").contains("asym").alias("asymmetric"), F.round("recall", 6).alias("r"))
-    return rows.cube("family", "asymmetric").agg(F.avg("r").alias("a"), F.count("*").alias("n")).select("family", "asymmetric", r6("a", "recall"), "n")
+    rows = _recalls(spark, sf_dir).select(F.split_part("method", F.lit("_"), F.lit(1)).alias("family"), F.when(F.col("method").contains("asym"), "asym").otherwise("sym").alias("estimator"), F.round("recall", 6).alias("r"))
+    return rows.cube("family", "estimator").agg(F.avg("r").alias("a"), F.count("*").alias("n")).select("family", "estimator", r6("a", "recall"), "n")
 
 
 @register("missed_neighbours", search_sql("stripe", "sym") + f", {_truth} SELECT query_id, vec_id, rk::INT AS rk FROM truth ANTI JOIN res USING (query_id, vec_id)")
