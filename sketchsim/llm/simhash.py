@@ -146,12 +146,169 @@ def keep_one(docs: DataFrame, max_bits: int = 2, words_per_shingle: int = 3) ->
     """The rows of docs whose id is the smallest of its component; other columns pass.
 
     Of rows that repeat an id, one stays.  Rows with a null id all stay."""
-    cols = docs.columns
     found = near_duplicates(docs, max_bits, words_per_shingle).where("doc_id = component_id").select("doc_id").distinct()
-    ids = written(found)
-    row = F.struct(*[F.col(c) for c in cols])
+    return _only(docs, written(found))
+
+
+def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """Rows of docs with an id in ids, one for each; rows with a null id all stay."""
+    cols = docs.columns
     once = docs.join(ids, "doc_id", "left_semi")
-    repeated = written(docs.groupBy("doc_id").count().where("doc_id is not null and count > 1").select("doc_id"))
+    repeated = written(docs.groupBy("doc_id").agg(F.count("*").alias("n")).where("doc_id is not null and n > 1").select("doc_id"))
     lone = once.join(repeated, "doc_id", "left_anti").select(*cols)
-    merged = once.join(repeated, "doc_id", "left_semi").groupBy("doc_id").agg(F.min(row).alias("r")).select("r.*")
+    merged = once.join(repeated, "doc_id", "left_semi").groupBy("doc_id").agg(F.min(F.struct(*cols)).alias("r")).select("r.*")
     return lone.unionByName(merged.select(*cols)).unionByName(docs.where("doc_id is null"))
+
+
+# -- near-duplicates by shingle similarity ------------------------------------------------
+
+#: Bytes of a wide fingerprint, and its limits in differing bits.  Two sets of Jaccard
+#: similarity 0.8 differ in 77 of 512 bits on the mean, with a deviation of 8: up to
+#: MAYBE_BITS a pair is verified on its shingles; up to SURE_BITS it is over 0.8 but for
+#: three cases in a hundred thousand at the border, and taken.
+WIDE_BYTES, SURE_BITS, MAYBE_BITS = 64, 45, 101
+#: Least shared positional bytes of a candidate (77 differing bits leave 17 shared on
+#: the mean, deviation 3.5; unrelated texts share a quarter of one).
+LEAST_SHARED = 6
+#: Share of pairs at the border that the postings may miss, and rows compared at once.
+MISS, BLOCK_ROWS = 0.02, 1_024
+
+
+def shingle_hashes(text: str, words_per_shingle: int = 5) -> np.ndarray:
+    """Sorted different XXH64 values of the word shingles (whole sequence if shorter)."""
+    words = text.encode("utf-8", "replace").lower().split()
+    if not words:
+        return np.empty(0, np.uint64)
+    n = words_per_shingle
+    shingles = [b" ".join(words)] if len(words) <= n else map(b" ".join, zip(*(words[i:] for i in range(n)), strict=False))
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, shingles, repeat(HASH_SEED)), np.uint64))
+
+
+def wide_fingerprint(hashes: np.ndarray) -> bytes:
+    """Majority bits of WIDE_BYTES bytes drawn from each hash."""
+    total = np.zeros(8 * WIDE_BYTES, np.int64)
+    with np.errstate(over="ignore"):
+        for lo in range(0, len(hashes), 255):  # so that counts fit a byte
+            x = hashes[lo : lo + 255, None] + np.arange(1, WIDE_BYTES // 8 + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+            x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+            x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+            x ^= x >> np.uint64(31)
+            bits = np.unpackbits(x.astype("<u8").view(np.uint8), axis=1, bitorder="little")
+            total += np.add.reduce(bits, axis=0, dtype=np.uint8)
+    return np.packbits(total * 2 > len(hashes), bitorder="little").tobytes()
+
+
+def posting_places(rows: int) -> np.ndarray:
+    """(postings a document, bytes a key) of byte positions: more bytes as rows grow,
+    and as many keys as the allowed miss rate asks for at similarity 0.8."""
+    size = 2 if rows <= 1 << 22 else 3 if rows <= 1 << 30 else 4
+    same = (1 - 77 / 512) ** (8 * size)
+    count = int(np.ceil(np.log(MISS) / np.log(1 - same)))
+    rng = np.random.default_rng(17)
+    return np.array([np.sort(rng.choice(WIDE_BYTES, size, replace=False)) for _ in range(count)])
+
+
+def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """From rows (x, y) of posting blocks, a forest of the near pairs in each: every row
+    hangs on the smallest id it is near to, with the number of differing bits."""
+    for batch in batches:
+        out: list[tuple[int, int, int]] = []
+        for xs, ys in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            rows = sorted({r["rep"]: r["fp"] for r in (xs or []) + (ys or [])}.items())
+            ids = [r[0] for r in rows]
+            raw = np.frombuffer(b"".join(r[1] for r in rows), np.uint8).reshape(len(ids), WIDE_BYTES)
+            words = raw.view(np.uint64)
+            free = np.ones(len(ids), bool)
+            for start in range(len(ids)):
+                if not free[start]:
+                    continue
+                free[start], queue = False, [start]
+                while queue:
+                    i = queue.pop(0)
+                    other = np.nonzero(free)[0]
+                    if not len(other):
+                        break
+                    # few rows share the least number of positional bytes; only those are verified
+                    other = other[(raw[other] == raw[i]).sum(axis=1) >= LEAST_SHARED]
+                    bits = np.bitwise_count(words[other] ^ words[i]).sum(axis=1, dtype=np.int64)
+                    near = bits <= MAYBE_BITS
+                    for j, b in zip(other[near].tolist(), bits[near].tolist(), strict=True):
+                        out.append((min(ids[i], ids[j]), max(ids[i], ids[j]), b))
+                        queue.append(j)
+                    free[other[near]] = False
+        cols = list(zip(*out, strict=True)) or [(), (), ()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b", "bits"])
+
+
+def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5) -> DataFrame:
+    """(doc_id, component_id) for documents linked by a Jaccard similarity of their word
+    shingles of at least `similarity` (0.8 or more).
+
+    A wide fingerprint per document is filed under a few dozen keys of some positional
+    bytes each; documents of a posting tally all their shared positional bytes, those
+    with the least number are compared in bits, and what is near but not surely similar
+    is verified on the shingle sets.  Documents of one fingerprint collapse first.  Large
+    postings are cut into blocks, and each two blocks meet in a task of their own."""
+    if similarity < 0.8:
+        raise ValueError("the fingerprint's limits are laid for a similarity of 0.8 or more")
+
+    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            fps = [wide_fingerprint(shingle_hashes(t, words_per_shingle)) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.binary())], names=["doc_id", "fp"])
+
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text")).where("doc_id is not null")
+    own = written(texts.mapInArrow(prints, "doc_id long, fp binary"))
+    nodes = written(own.groupBy("fp").agg(F.min("doc_id").alias("rep")))
+    places = posting_places(nodes.count())
+
+    def file(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, len(batch), 512):
+                part = batch.slice(lo, 512)
+                raw = np.frombuffer(b"".join(part.column(0).to_pylist()), np.uint8).reshape(len(part), WIDE_BYTES)
+                for band, at in enumerate(places):
+                    key = np.zeros(len(part), np.int64)
+                    for p in at:
+                        key = key * 256 + raw[:, p]
+                    yield pa.RecordBatch.from_arrays([pa.array(key + (band << 32)), part.column(1), part.column(0)], names=["key", "rep", "fp"])
+
+    filed = nodes.mapInArrow(file, "key long, rep long, fp binary")
+    bare = nodes.mapInArrow(file, "key long, rep long, fp binary").select("key")
+    large = written(bare.groupBy("key").count().where(F.col("count") > BLOCK_ROWS).select("key", F.ceil(F.col("count") / BLOCK_ROWS).cast("int").alias("n")))
+    row = F.struct("rep", "fp")
+    marked = filed.join(large, "key", "left")
+    small = marked.where("n is null").groupBy("key").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
+    placed = (
+        marked.where("n is not null").withColumn("k", F.pmod(F.xxhash64("rep"), F.col("n")).cast("int"))
+        .select("key", "k", row.alias("row"), F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("o"))
+        .select("key", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "row")
+    )
+    split = placed.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x"))
+    none = F.lit(None).cast("array<struct<rep:bigint,fp:binary>>").alias("y")
+    met = small.select("x", none).unionAll(split.select("x", none)).mapInArrow(_linked, "a long, b long, bits long")
+    links = written(met.groupBy("a", "b").agg(F.min("bits").alias("bits")))
+
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [shingle_hashes(t, words_per_shingle).view(np.int64) for t in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], names=["doc_id", "s"])
+
+    sure = F.col("bits") <= SURE_BITS
+    asked = links.where(~sure).select("a", "b")
+    wanted = asked.select(F.col("a").alias("doc_id")).unionAll(asked.select(F.col("b").alias("doc_id"))).distinct()
+    found = written(texts.dropDuplicates(["doc_id"]).join(wanted, "doc_id", "left_semi").mapInArrow(sets, "doc_id long, s array<bigint>"))
+    left, right = (found.select(F.col("doc_id").alias(c), F.col("s").alias(f"s{c}")) for c in ("a", "b"))
+    shared = F.size(F.array_intersect("sa", "sb"))
+    like = shared / (F.size("sa") + F.size("sb") - shared)
+    verified = asked.join(left, "a").join(right, "b").where(like >= similarity).select("a", "b")
+    comps = connected_components(links.where(sure).select("a", "b").unionAll(verified))
+    named = written(nodes.join(comps, nodes.rep == comps.node, "left").select("fp", F.coalesce("component", "rep").alias("component_id")))
+    return own.join(named, "fp").select("doc_id", "component_id")
+
+
+def keep_one_similar(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5) -> DataFrame:
+    """The rows of docs whose id is the smallest of its group of similar documents, as
+    in `keep_one`."""
+    found = similar_documents(docs, similarity, words_per_shingle).where("doc_id = component_id").select("doc_id").distinct()
+    return _only(docs, written(found))
