@@ -170,15 +170,23 @@ def held_out(id_col: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(id_col).cast("string")) % 4 == 2, F.lit(False))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_rows: int = MAX_TRAINING_ROWS) -> DataFrame:
+def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_rows: int = MAX_TRAINING_ROWS, balanced: bool = False) -> DataFrame:
     """(doc_id, y, text): at most max_rows labelled rows outside the held-out part,
-    smallest hash of the id first.  The chosen labels are few enough to broadcast."""
-    chosen = (
+    smallest hash of the id first; `balanced` takes up to half of them from each label.
+    The chosen labels are few enough to broadcast."""
+    known = (
         labels.select(F.col("doc_id").cast("long"), F.col(label).cast("int").alias("y"))
         .where(F.col("doc_id").isNotNull() & F.col("y").isNotNull() & ~held_out())
         .groupBy("doc_id").agg(F.max("y").alias("y"))
-        .orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
     )
+
+    def first(rows: DataFrame, n: int) -> DataFrame:
+        return rows.orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
+
+    if balanced:
+        chosen = first(known.where("y > 0"), max_rows // 2).unionAll(first(known.where("y <= 0"), max_rows // 2))
+    else:
+        chosen = first(known, max_rows)
     part = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
     return part.join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text")
 

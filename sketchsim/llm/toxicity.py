@@ -18,6 +18,7 @@ from __future__ import annotations
 
 import math
 import re
+import sys
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -31,7 +32,7 @@ from .common import whole_text
 from .gbdt import training_rows
 
 #: Most labelled rows to fit on, grades, and most features kept.
-MAX_TRAINING_ROWS, GRADES, MAX_FEATURES = 20_000, 3, 4_000
+MAX_TRAINING_ROWS, GRADES, MAX_FEATURES = 5_000, 3, 4_000
 WORD = re.compile(r"[^\W\d_]+")
 #: Words that a worker remembers before it starts anew.
 MEMO_WORDS = 500_000
@@ -133,14 +134,14 @@ def fit_ordinal(word_sets: list[set[str]], grades: np.ndarray, grade_count: int
     return OrdinalModel({f: float(weights[i]) for f, i in at.items() if weights[i]}, float(weights[-1]), cuts)
 
 
-def severity_grades(toxic: np.ndarray, word_lists: list[Counter]) -> np.ndarray:
+def severity_grades(toxic: np.ndarray, bags: list[dict[str, int]]) -> np.ndarray:
     """Grades 0, 1, 2 from the two-valued label and the density of marked words."""
     inside, outside = Counter(), Counter()
-    for t, words in zip(toxic, word_lists, strict=True):
-        (inside if t else outside).update(set(words))
+    for t, words in zip(toxic, bags, strict=True):
+        (inside if t else outside).update(words.keys())
     n_in, n_out = max(1, int(toxic.sum())), max(1, int((1 - toxic).sum()))
     marked = {w for w, c in inside.items() if c >= 3 and c / n_in >= 4 * (outside[w] + 0.5) / n_out}
-    density = np.array([sum(c for w, c in words.items() if w in marked) / max(1, sum(words.values())) for words in word_lists])
+    density = np.array([sum(c for w, c in words.items() if w in marked) / max(1, sum(words.values())) for words in bags])
     grades = toxic.astype(np.int64)
     if toxic.any():
         grades[(toxic == 1) & (density > np.median(density[toxic == 1]))] = 2
@@ -148,15 +149,17 @@ def severity_grades(toxic: np.ndarray, word_lists: list[Counter]) -> np.ndarray:
 
 
 def fit_toxicity(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> OrdinalModel:
-    """Fit on `labels.toxic`; the executors return word counts of the sample only."""
+    """Fit on `labels.toxic`, with as many toxic as clean rows where there are enough;
+    the executors return word counts of the sample only."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            bags = [list(Counter(WORD.findall(t.lower())).items()) for t in batch.column(2).to_pylist()]
+            bags = [list(Counter(w for w in WORD.findall(t.lower()) if len(w) <= 64).items()) for t in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(bags, pa.map_(pa.string(), pa.int32()))], names=["doc_id", "y", "bag"])
 
-    rows = training_rows(docs, labels, "toxic", max_rows).mapInArrow(run, "doc_id long, y int, bag map<string,int>")
-    got = sorted(((r[0], r[1], Counter(r[2])) for r in rows.toLocalIterator()), key=lambda r: r[0])
+    rows = training_rows(docs, labels, "toxic", max_rows, balanced=True).mapInArrow(run, "doc_id long, y int, bag map<string,int>")
+    # equal words of different rows share one string
+    got = sorted(((r[0], r[1], {sys.intern(w): c for w, c in r[2].items()}) for r in rows.toLocalIterator()), key=lambda r: r[0])
     toxic = np.array([int(r[1] > 0) for r in got], np.int64)
     bags = [r[2] for r in got]
     if not toxic.any():
