@@ -33,22 +33,27 @@ def _features(grouped):
     return grouped.agg(F.count("*").alias("n"), F.sum("value").alias("total"), F.avg("value").alias("mean"), F.max("value").alias("most"), F.min("value").alias("least"))
 
 
+def _timed(rows: DataFrame, late: str) -> DataFrame:
+    """Streams need a watermark, and that a timestamp with a zone."""
+    return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late) if rows.isStreaming else rows
+
+
 def windowed_vectors(events: DataFrame, length: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
     """(user_id, start, vec) of each user's tumbling or sliding window; rows later than
     the watermark are dropped when streaming."""
     when = F.window("ts", length, slide) if slide else F.window("ts", length)
-    rows = events.withWatermark("ts", late) if events.isStreaming else events
+    rows = _timed(events, late)
     got = _features(rows.groupBy("user_id", when.alias("w")))
     return got.select("user_id", F.col("w.start").alias("start"), F.array(*[F.col(c).cast("double") for c in ("n", "total", "mean", "most", "least")]).alias("vec"))
 
 
 def session_vectors(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """The same features over sessions that end after a gap."""
-    rows = events.withWatermark("ts", late) if events.isStreaming else events
+    rows = _timed(events, late)
     got = _features(rows.groupBy("user_id", F.session_window("ts", gap).alias("w")))
     return got.select("user_id", F.col("w.start").alias("start"), F.array(*[F.col(c).cast("double") for c in ("n", "total", "mean", "most", "least")]).alias("vec"))
 
 
 def new_ids(stream: DataFrame, late: str = "1 hour") -> DataFrame:
     """Drop rows that repeat an id within the watermark."""
-    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["vec_id"])
+    return _timed(stream, late).dropDuplicatesWithinWatermark(["vec_id"])
