@@ -203,8 +203,9 @@ def scored(spark: SparkSession, sf_dir: str, family: Callable) -> DataFrame:
     )
 
 
-def _estimate(family: Callable, column: Column, name: str) -> Callable[[SparkSession, str], DataFrame]:
-    return lambda spark, sf_dir: scored(spark, sf_dir, family).select("query_id", "vec_id", r6(column, name))
+def _estimate(family: Callable, column: Callable[[], Column], name: str) -> Callable[[SparkSession, str], DataFrame]:
+    """The column is made when the query runs; registering needs no session."""
+    return lambda spark, sf_dir: scored(spark, sf_dir, family).select("query_id", "vec_id", r6(column(), name))
 
 
 def pairs_sql(family_sql: str, value: str, name: str) -> str:
@@ -214,14 +215,14 @@ def pairs_sql(family_sql: str, value: str, name: str) -> str:
 C = theory.cos_scale(N)
 for _name in FAMILIES:
     for _kind in ("sym", "asym"):
-        register(f"{_name}_{_kind}", pairs_sql(FAMILY_SQL[_name], _kind, "est"))(_estimate(FAMILIES[_name], F.col(_kind), "est"))
+        register(f"{_name}_{_kind}", pairs_sql(FAMILY_SQL[_name], _kind, "est"))(_estimate(FAMILIES[_name], lambda k=_kind: F.col(k), "est"))
 _mid = f"((1 - {C!r} * asym) + (-1 + {C!r} * (total - asym))) / 2"
 _flip = f"CASE WHEN {_mid} >= 0 THEN 1 - {C!r} * asym ELSE -1 + {C!r} * (total - asym) END"
 _COS = {
-    "cos_sym": (est.halfspace_to_cos("sym", "sym"), "cos(pi() * sym)"),
-    "cos_asym": (est.halfspace_to_cos("asym", "asym", N), f"1 - {C!r} * asym"),
-    "cos_flip": (est.halfspace_to_cos("asym", "asym", N, "total", True), _flip),
-    "cos_mid": (est.halfspace_to_cos("asym", "asym", N, "total", "mid"), _mid),
+    "cos_sym": (lambda: est.halfspace_to_cos("sym", "sym"), "cos(pi() * sym)"),
+    "cos_asym": (lambda: est.halfspace_to_cos("asym", "asym", N), f"1 - {C!r} * asym"),
+    "cos_flip": (lambda: est.halfspace_to_cos("asym", "asym", N, "total", True), _flip),
+    "cos_mid": (lambda: est.halfspace_to_cos("asym", "asym", N, "total", "mid"), _mid),
 }
 _norms = ", nr AS (SELECT vec_id, sqrt(list_dot_product(v, v)) AS nv FROM vecs)"
 for _name, (_col, _sql) in _COS.items():
@@ -231,12 +232,12 @@ for _name, (_col, _sql) in _COS.items():
             f"halfspace_l2_{_name[4:]}",
             f"WITH {o.VECS}, {FAMILY_SQL['halfspace']}, {o.pairs()}{_norms} SELECT query_id, p.vec_id, round(sqrt(greatest(a.nv * a.nv + b.nv * b.nv - 2 * ({_sql}) * a.nv * b.nv, 0)), 6) AS l2 "
             "FROM p_b p JOIN nr a ON a.vec_id = p.vec_id JOIN nr b ON b.vec_id = query_id",
-        )(_estimate(FAMILIES["halfspace"], est.cos_to_l2(_col, "norm", "q_norm"), "l2"))
+        )(_estimate(FAMILIES["halfspace"], lambda c=_col: est.cos_to_l2(c(), "norm", "q_norm"), "l2"))
 for _kind in ("sym", "asym"):
     register(
         f"stripe_l2_{_kind}",
         f"WITH {o.VECS}, {FAMILY_SQL['stripe']}, {o.pairs()}, {o.knots(_kind)}, z AS ({o.interpolated(_kind, 'p_b', _kind, 'query_id, vec_id')}) SELECT query_id, vec_id, round(l2, 6) AS l2 FROM z",
-    )(_estimate(FAMILIES["stripe"], est.stripe_to_l2(_kind, WINDOW, _kind), "l2"))
+    )(_estimate(FAMILIES["stripe"], lambda k=_kind: est.stripe_to_l2(k, WINDOW, k), "l2"))
 
 
 @register(
