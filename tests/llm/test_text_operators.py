@@ -141,9 +141,10 @@ def test_quality_held_out(spark, sf_dir, make_docs):
 def test_ordinal_regression(make_docs):
     rng = random.Random(1)
     sets, grades = [], []
-    for i in range(300):
+    plain = ["".join(rng.choice("etaoin") for _ in range(6)) for _ in range(60)]
+    for i in range(300):  # words are letters only
         g = i % 3
-        sets.append({f"n{rng.randrange(60)}" for _ in range(20)} | {"bad%d" % rng.randrange(4) for _ in range(3 * g)})
+        sets.append({rng.choice(plain) for _ in range(20)} | {"bad" + rng.choice("wxyz") for _ in range(3 * g)})
         grades.append(g)
     model = toxicity.fit_ordinal(sets, np.array(grades))
     assert (np.diff(model.cuts) >= 0).all()
