@@ -550,11 +550,11 @@ TARGETS = (0.5, 0.7, 0.85, 0.9, 0.95)
 @register(
     "min_size_table",
     _curve_sql() + f", g AS (SELECT unnest({list(TARGETS)}) AS target), z AS (SELECT method, mode, target, min(bytes) FILTER (recall >= target) AS bytes FROM curve, g GROUP BY 1, 2, 3), "
-    "w AS (SELECT method, target, max(bytes) FILTER (mode = 'sym') AS sym_bytes, max(bytes) FILTER (mode = 'asym') AS asym_bytes FROM z GROUP BY 1, 2) SELECT method, target::DOUBLE AS target, sym_bytes, asym_bytes, round(1 - asym_bytes / sym_bytes, 6) + 0.0 AS reduction FROM w",
+    "w AS (SELECT method, target, max(bytes) FILTER (mode = 'sym') AS sym_bytes, max(bytes) FILTER (mode = 'asym') AS asym_bytes FROM z GROUP BY 1, 2) SELECT method, target::DOUBLE AS target, sym_bytes::DOUBLE AS sym_bytes, asym_bytes::DOUBLE AS asym_bytes, round(1 - asym_bytes / sym_bytes, 6) + 0.0 AS reduction FROM w",
 )
 def min_size_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     wide = measures.reduction(measures.min_size(_curve(spark, sf_dir), TARGETS))
-    return wide.select("method", "target", "sym_bytes", "asym_bytes", r6("reduction", "reduction"))
+    return wide.select("method", "target", F.col("sym_bytes").cast("double").alias("sym_bytes"), F.col("asym_bytes").cast("double").alias("asym_bytes"), r6("reduction", "reduction"))
 
 
 @register("window_sweep")
