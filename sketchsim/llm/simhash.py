@@ -171,7 +171,8 @@ WIDE_BYTES, SURE_BITS, MAYBE_BITS = 64, 45, 101
 #: the mean, deviation 3.5; unrelated texts share a quarter of one).
 LEAST_SHARED = 6
 #: Share of pairs at the border that the postings may miss, and rows compared at once.
-MISS, BLOCK_ROWS = 0.02, 1_024
+#: Up to so many large postings (12 bytes each) are broadcast.
+MISS, BLOCK_ROWS, BROADCAST_KEYS = 0.02, 1_024, 200_000
 
 
 def shingle_hashes(text: str, words_per_shingle: int = 5) -> np.ndarray:
@@ -277,7 +278,8 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     bare = nodes.mapInArrow(file, "key long, rep long, fp binary").select("key")
     large = written(bare.groupBy("key").count().where(F.col("count") > BLOCK_ROWS).select("key", F.ceil(F.col("count") / BLOCK_ROWS).cast("int").alias("n")))
     row = F.struct("rep", "fp")
-    marked = filed.join(large, "key", "left")
+    # few postings are large; where they are, their list goes along instead of a shuffle of all rows
+    marked = filed.join(F.broadcast(large) if large.count() <= BROADCAST_KEYS else large, "key", "left")
     small = marked.where("n is null").groupBy("key").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
     placed = (
         marked.where("n is not null").withColumn("k", F.pmod(F.xxhash64("rep"), F.col("n")).cast("int"))
