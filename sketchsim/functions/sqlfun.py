@@ -11,7 +11,7 @@ BODIES = {
     "ss_cosine(a ARRAY<DOUBLE>, b ARRAY<DOUBLE>) RETURNS DOUBLE": "try_divide(ss_dot(a, b), sqrt(ss_dot(a, a)) * sqrt(ss_dot(b, b)))",
     "ss_hamming(a ARRAY<BIGINT>, b ARRAY<BIGINT>) RETURNS INT": "aggregate(zip_with(a, b, (x, y) -> bit_count(x ^ y)), 0, (s, x) -> s + x)",
     "ss_weighted_hamming(p ARRAY<INT>, q ARRAY<INT>, w ARRAY<DOUBLE>) RETURNS DOUBLE": (
-        "aggregate(zip_with(p, arrays_zip(q, w), (x, y) -> IF(x <> y.`0`, y.`1`, 0D)), 0D, (s, x) -> s + x)"
+        "aggregate(zip_with(zip_with(p, q, (x, y) -> x <> y), w, (d, z) -> IF(d, z, 0D)), 0D, (s, x) -> s + x)"
     ),
 }
 
