@@ -21,7 +21,7 @@ from itertools import combinations, repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Forest, connected_components, whole_text, written
@@ -173,6 +173,8 @@ LEAST_SHARED = 6
 #: Share of pairs at the border that the postings may miss, and rows compared at once.
 #: Up to so many large postings (12 bytes each) are broadcast.
 MISS, BLOCK_ROWS, BROADCAST_KEYS = 0.02, 1_024, 200_000
+#: Shingles of a block of documents that are compared whole (2 MB of hashes).
+BLOCK_SHINGLES = 250_000
 
 
 def shingle_hashes(text: str, words_per_shingle: int = 5) -> np.ndarray:
@@ -210,12 +212,12 @@ def posting_places(rows: int) -> np.ndarray:
 
 
 def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows (x, y) of posting blocks, a forest of the near pairs in each: every row
+    """From rows (x) of posting blocks, a forest of the near pairs in each: every row
     hangs on the smallest id it is near to, with the number of differing bits."""
     for batch in batches:
         out: list[tuple[int, int, int]] = []
-        for xs, ys in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            rows = sorted({r["rep"]: r["fp"] for r in (xs or []) + (ys or [])}.items())
+        for xs in batch.column(0).to_pylist():
+            rows = sorted({r["rep"]: r["fp"] for r in xs}.items())
             ids = [r[0] for r in rows]
             raw = np.frombuffer(b"".join(r[1] for r in rows), np.uint8).reshape(len(ids), WIDE_BYTES)
             words = raw.view(np.uint64)
@@ -241,14 +243,70 @@ def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b", "bits"])
 
 
+def _similar(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    """From rows (x) of blocks, a forest of the pairs whose sets reach the similarity: a
+    row leaves the search only by a verified link, so no component is cut."""
+    for batch in batches:
+        out: list[tuple[int, int]] = []
+        for xs in batch.column(0).to_pylist():
+            rows = sorted({r["rep"]: r["s"] for r in xs if r["s"]}.items())
+            ids, size = [r[0] for r in rows], np.array([len(r[1]) // 8 for r in rows])
+            if len(ids) < 2:
+                continue
+            values, codes = np.unique(np.frombuffer(b"".join(r[1] for r in rows), np.uint64), return_inverse=True)
+            ends = np.cumsum(size)
+            free, mark = np.ones(len(ids), bool), np.zeros(len(values), bool)
+            for start in range(len(ids)):
+                if not free[start]:
+                    continue
+                free[start], queue = False, [start]
+                while queue and free.any():
+                    i = queue.pop()
+                    mine = codes[ends[i] - size[i] : ends[i]]
+                    mark[mine] = True
+                    shared = np.add.reduceat(mark[codes], ends - size, dtype=np.int64)
+                    mark[mine] = False
+                    near = np.nonzero(free & (shared / (size + size[i] - shared) >= similarity))[0].tolist()
+                    out += [(min(ids[i], ids[j]), max(ids[i], ids[j])) for j in near]
+                    free[near] = False
+                    queue += near
+        cols = list(zip(*out, strict=True)) or [(), ()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b"])
+
+
+def _in_blocks(filed: DataFrame, value: str, weight: Column, most: int) -> DataFrame:
+    """(x): the rows of filed (key, rep, `value`) gathered by key.  Keys that weigh over
+    `most` are cut into blocks, and each two blocks meet in a row of their own."""
+    weighed = filed.select("key", weight.cast("long").alias("w")).groupBy("key").agg(F.sum("w").alias("w"))
+    large = written(weighed.where(F.col("w") > most).select("key", F.ceil(F.col("w") / most).cast("int").alias("n")))
+    row = F.struct("rep", value)
+    # few postings are large; where they are, their list goes along instead of a shuffle of all rows
+    marked = filed.join(F.broadcast(large) if large.count() <= BROADCAST_KEYS else large, "key", "left")
+    small = marked.where("n is null").groupBy("key").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
+    placed = (
+        marked.where("n is not null").withColumn("k", F.pmod(F.xxhash64("rep"), F.col("n")).cast("int"))
+        .select("key", "k", row.alias("row"), F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("o"))
+        .select("key", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "row")
+    )
+    split = placed.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x"))
+    return small.select("x").unionAll(split.select("x"))
+
+
+def _verified(filed: DataFrame, similarity: float) -> DataFrame:
+    """Links (a, b) between rows of filed (key, rep, s) of one key, enough to connect all
+    pairs whose sets s of shingle hashes have the Jaccard similarity."""
+    weight = F.length("s") / F.lit(8) + F.lit(1)
+    return _in_blocks(filed, "s", weight, BLOCK_SHINGLES).mapInArrow(lambda b: _similar(b, similarity), "a long, b long")
+
+
 def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5) -> DataFrame:
     """(doc_id, component_id) for documents linked by a Jaccard similarity of their word
     shingles of at least `similarity` (0.8 or more).
 
     A wide fingerprint per document is filed under a few dozen keys of some positional
     bytes each; documents of a posting tally all their shared positional bytes, those
-    with the least number are compared in bits, and what is near but not surely similar
-    is verified on the shingle sets.  Documents of one fingerprint collapse first.  Large
+    with the least number are compared in bits, and groups in which some are near but not
+    surely similar are compared whole on the shingle sets.  Documents of one fingerprint collapse first.  Large
     postings are cut into blocks, and each two blocks meet in a task of their own."""
     if similarity < 0.8:
         raise ValueError("the fingerprint's limits are laid for a similarity of 0.8 or more")
@@ -275,35 +333,23 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
                     yield pa.RecordBatch.from_arrays([pa.array(key + (band << 32)), part.column(1), part.column(0)], names=["key", "rep", "fp"])
 
     filed = nodes.mapInArrow(file, "key long, rep long, fp binary")
-    bare = nodes.mapInArrow(file, "key long, rep long, fp binary").select("key")
-    large = written(bare.groupBy("key").count().where(F.col("count") > BLOCK_ROWS).select("key", F.ceil(F.col("count") / BLOCK_ROWS).cast("int").alias("n")))
-    row = F.struct("rep", "fp")
-    # few postings are large; where they are, their list goes along instead of a shuffle of all rows
-    marked = filed.join(F.broadcast(large) if large.count() <= BROADCAST_KEYS else large, "key", "left")
-    small = marked.where("n is null").groupBy("key").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
-    placed = (
-        marked.where("n is not null").withColumn("k", F.pmod(F.xxhash64("rep"), F.col("n")).cast("int"))
-        .select("key", "k", row.alias("row"), F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("o"))
-        .select("key", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "row")
-    )
-    split = placed.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x"))
-    none = F.lit(None).cast("array<struct<rep:bigint,fp:binary>>").alias("y")
-    met = small.select("x", none).unionAll(split.select("x", none)).mapInArrow(_linked, "a long, b long, bits long")
+    met = _in_blocks(filed, "fp", F.lit(1), BLOCK_ROWS).mapInArrow(_linked, "a long, b long, bits long")
     links = written(met.groupBy("a", "b").agg(F.min("bits").alias("bits")))
 
+    # a forest of near pairs says which documents may be one group, not which of them are
+    # similar: groups hung together by more than sure links are compared whole
+    sure = F.col("bits") <= SURE_BITS
+    groups = written(connected_components(links.select("a", "b")))
+    asked = links.where(~sure).select(F.col("a").alias("node")).join(groups, "node").select("component").distinct()
+    wanted = groups.join(asked, "component", "left_semi").select(F.col("node").alias("doc_id"), F.col("component").alias("key"))
+
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [shingle_hashes(t, words_per_shingle).view(np.int64) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], names=["doc_id", "s"])
+            found = [shingle_hashes(t, words_per_shingle).tobytes() for t in batch.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(0), pa.array(found, pa.binary())], names=["key", "rep", "s"])
 
-    sure = F.col("bits") <= SURE_BITS
-    asked = links.where(~sure).select("a", "b")
-    wanted = asked.select(F.col("a").alias("doc_id")).unionAll(asked.select(F.col("b").alias("doc_id"))).distinct()
-    found = written(texts.dropDuplicates(["doc_id"]).join(wanted, "doc_id", "left_semi").mapInArrow(sets, "doc_id long, s array<bigint>"))
-    left, right = (found.select(F.col("doc_id").alias(c), F.col("s").alias(f"s{c}")) for c in ("a", "b"))
-    shared = F.size(F.array_intersect("sa", "sb"))
-    like = shared / (F.size("sa") + F.size("sb") - shared)
-    verified = asked.join(left, "a").join(right, "b").where(like >= similarity).select("a", "b")
+    members = texts.dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "key", "text")
+    verified = _verified(written(members.mapInArrow(sets, "key long, rep long, s binary")), similarity)
     comps = connected_components(links.where(sure).select("a", "b").unionAll(verified))
     named = written(nodes.join(comps, nodes.rep == comps.node, "left").select("fp", F.coalesce("component", "rep").alias("component_id")))
     return own.join(named, "fp").select("doc_id", "component_id")

@@ -99,6 +99,20 @@ def test_similar_documents(make_docs):
     assert [r.doc_id for r in simhash.keep_one_similar(docs).orderBy("doc_id").collect()] == [0, 2, 3, 5]
 
 
+def test_similar_documents_around_a_late_center(make_docs):
+    """Variants 0.86 similar to a text of high id and about 0.75 to each other."""
+    rng = random.Random(8)
+    base = ["b%d" % i for i in range(400)]
+    rows = []
+    for i in range(120):
+        own = list(base)
+        for k in rng.sample(range(5, 395), 6):  # 30 of 396 shingles
+            own[k] = "v%d_%d" % (i, k)
+        rows.append((i, " ".join(own)))
+    got = {r.component_id for r in simhash.similar_documents(make_docs([*rows, (900, " ".join(base))])).collect()}
+    assert got == {0}
+
+
 def test_connected_components(spark):
     chain = [(i, i + 1) for i in range(100, 140)]
     hub = [(1, i) for i in range(2, 60)]
