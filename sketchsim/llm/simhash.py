@@ -17,6 +17,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from itertools import combinations, repeat
+from math import ceil, lgamma
 
 import numpy as np
 import pyarrow as pa
@@ -166,10 +167,13 @@ def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
 #: similarity 0.8 differ in 77 of 512 bits on the mean, with a deviation of 8: up to
 #: MAYBE_BITS a pair is verified on its shingles; up to SURE_BITS it is over 0.8 but for
 #: three cases in a hundred thousand at the border, and taken.
-WIDE_BYTES, SURE_BITS, MAYBE_BITS = 64, 45, 101
-#: Least shared positional bytes of a candidate (77 differing bits leave 17 shared on
-#: the mean, deviation 3.5; unrelated texts share a quarter of one).
-LEAST_SHARED = 6
+WIDE_BYTES, SURE_BITS, MAYBE_BITS = 64, 45, 112
+#: Mean differing bits that the postings are laid for; ties make sets of some 33 shingles
+#: differ in up to 79.
+BORDER_BITS = 80
+#: Texts of at most so many shingles are found by the shingles themselves, for a short
+#: text's fingerprint says too little.
+SHORT_SHINGLES = 32
 #: Share of pairs at the border that the postings may miss, and rows compared at once.
 #: Up to so many large postings (12 bytes each) are broadcast.
 MISS, BLOCK_ROWS, BROADCAST_KEYS = 0.02, 1_024, 200_000
@@ -202,13 +206,29 @@ def wide_fingerprint(hashes: np.ndarray) -> bytes:
 
 
 def posting_places(rows: int) -> np.ndarray:
-    """(postings a document, bytes a key) of byte positions: more bytes as rows grow,
-    and as many keys as the allowed miss rate asks for at similarity 0.8."""
-    size = 2 if rows <= 1 << 22 else 3 if rows <= 1 << 30 else 4
-    same = (1 - 77 / 512) ** (8 * size)
-    count = int(np.ceil(np.log(MISS) / np.log(1 - same)))
+    """(postings a document, bits a key) of bit positions: more bits as rows grow, and as
+    many keys as the allowed miss rate asks for at similarity 0.8.
+
+    All keys of a pair see the same differing bits, so their hits are not independent: the
+    miss rate is taken for each number of differing bits, drawn without replacement, and
+    averaged over the binomial spread of that number."""
+    size = 16 if rows <= 1 << 22 else 24 if rows <= 1 << 30 else 32
+    bits = 8 * WIDE_BYTES
+    differ = np.arange(bits - size)
+    ways = np.array([lgamma(bits + 1) - lgamma(d + 1) - lgamma(bits - d + 1) for d in differ.tolist()])
+    weight = np.exp(ways + differ * np.log(BORDER_BITS / bits) + (bits - differ) * np.log1p(-BORDER_BITS / bits))
+    same = np.prod([(bits - differ - k) / (bits - k) for k in range(size)], axis=0)
+    count = 1
+    while 1 - weight.sum() + (weight * (1 - same) ** count).sum() > MISS:
+        count += 1
     rng = np.random.default_rng(17)
-    return np.array([np.sort(rng.choice(WIDE_BYTES, size, replace=False)) for _ in range(count)])
+    return np.array([np.sort(rng.choice(bits, size, replace=False)) for _ in range(count)])
+
+
+def prefix_shingles(hashes: np.ndarray, similarity: float) -> np.ndarray:
+    """The smallest hashes of a set, so many that each set of the given Jaccard similarity
+    has one of them among its own: both hold ceil(similarity * n) shared ones."""
+    return hashes[: len(hashes) - ceil(similarity * len(hashes) - 1e-9) + 1]
 
 
 def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -219,8 +239,7 @@ def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for xs in batch.column(0).to_pylist():
             rows = sorted({r["rep"]: r["fp"] for r in xs}.items())
             ids = [r[0] for r in rows]
-            raw = np.frombuffer(b"".join(r[1] for r in rows), np.uint8).reshape(len(ids), WIDE_BYTES)
-            words = raw.view(np.uint64)
+            words = np.frombuffer(b"".join(r[1] for r in rows), np.uint64).reshape(len(ids), WIDE_BYTES // 8)
             free = np.ones(len(ids), bool)
             for start in range(len(ids)):
                 if not free[start]:
@@ -231,8 +250,6 @@ def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     other = np.nonzero(free)[0]
                     if not len(other):
                         break
-                    # few rows share the least number of positional bytes; only those are verified
-                    other = other[(raw[other] == raw[i]).sum(axis=1) >= LEAST_SHARED]
                     bits = np.bitwise_count(words[other] ^ words[i]).sum(axis=1, dtype=np.int64)
                     near = bits <= MAYBE_BITS
                     for j, b in zip(other[near].tolist(), bits[near].tolist(), strict=True):
@@ -303,36 +320,42 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     """(doc_id, component_id) for documents linked by a Jaccard similarity of their word
     shingles of at least `similarity` (0.8 or more).
 
-    A wide fingerprint per document is filed under a few dozen keys of some positional
-    bytes each; documents of a posting tally all their shared positional bytes, those
-    with the least number are compared in bits, and groups in which some are near but not
-    surely similar are compared whole on the shingle sets.  Documents of one fingerprint collapse first.  Large
-    postings are cut into blocks, and each two blocks meet in a task of their own."""
+    A wide fingerprint per document is filed under some dozens of keys of a few of its
+    bits each; documents of a posting are compared in bits, and groups in which some are
+    near but not surely similar are compared whole on the shingle sets.  Short documents,
+    and those long enough to be similar to one, are filed under the first of their sorted
+    shingles and compared whole in each posting, which misses none.  Documents of one
+    fingerprint collapse first.  Large postings are cut into blocks, and each two blocks
+    meet in a task of their own."""
     if similarity < 0.8:
         raise ValueError("the fingerprint's limits are laid for a similarity of 0.8 or more")
 
+    longest = int(SHORT_SHINGLES / similarity + 1e-9)
+
     def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            fps = [wide_fingerprint(shingle_hashes(t, words_per_shingle)) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.binary())], names=["doc_id", "fp"])
+            sets = [shingle_hashes(t, words_per_shingle) for t in batch.column(1).to_pylist()]
+            fps = pa.array([wide_fingerprint(x) for x in sets], pa.binary())
+            few = pa.array([x.tobytes() if 0 < len(x) <= longest else None for x in sets], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column(0), fps, few], names=["doc_id", "fp", "s"])
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text")).where("doc_id is not null")
-    own = written(texts.mapInArrow(prints, "doc_id long, fp binary"))
-    nodes = written(own.groupBy("fp").agg(F.min("doc_id").alias("rep")))
-    places = posting_places(nodes.count())
+    own = written(texts.mapInArrow(prints, "doc_id long, fp binary, s binary"))
+    nodes = written(own.groupBy("fp").agg(F.min(F.struct("doc_id", "s")).alias("r")).select("fp", F.col("r.doc_id").alias("rep"), "r.s"))
+    wide = nodes.where(f"s is null or length(s) > {8 * SHORT_SHINGLES}").select("fp", "rep")
+    places = posting_places(wide.count())
 
     def file(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, len(batch), 512):
                 part = batch.slice(lo, 512)
                 raw = np.frombuffer(b"".join(part.column(0).to_pylist()), np.uint8).reshape(len(part), WIDE_BYTES)
+                bits = np.unpackbits(raw, axis=1)
                 for band, at in enumerate(places):
-                    key = np.zeros(len(part), np.int64)
-                    for p in at:
-                        key = key * 256 + raw[:, p]
+                    key = bits[:, at].astype(np.int64) @ (1 << np.arange(len(at)))
                     yield pa.RecordBatch.from_arrays([pa.array(key + (band << 32)), part.column(1), part.column(0)], names=["key", "rep", "fp"])
 
-    filed = nodes.mapInArrow(file, "key long, rep long, fp binary")
+    filed = wide.mapInArrow(file, "key long, rep long, fp binary")
     met = _in_blocks(filed, "fp", F.lit(1), BLOCK_ROWS).mapInArrow(_linked, "a long, b long, bits long")
     links = written(met.groupBy("a", "b").agg(F.min("bits").alias("bits")))
 
@@ -350,7 +373,19 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
 
     members = texts.dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "key", "text")
     verified = _verified(written(members.mapInArrow(sets, "key long, rep long, s binary")), similarity)
-    comps = connected_components(links.where(sure).select("a", "b").unionAll(verified))
+
+    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for lo in range(0, len(batch), 512):
+                part = batch.slice(lo, 512)
+                keys = [prefix_shingles(np.frombuffer(x, np.uint64), similarity) for x in part.column(1).to_pylist()]
+                at = pa.array(np.repeat(np.arange(len(keys)), [len(x) for x in keys]))
+                flat = pa.array(np.concatenate(keys).view(np.int64))
+                yield pa.RecordBatch.from_arrays([flat, part.column(0).take(at), part.column(1).take(at)], names=["key", "rep", "s"])
+
+    short = nodes.where("s is not null").select("rep", "s").mapInArrow(prefixes, "key long, rep long, s binary")
+    found = links.where(sure).select("a", "b").unionAll(verified).unionAll(_verified(short, similarity))
+    comps = connected_components(found)
     named = written(nodes.join(comps, nodes.rep == comps.node, "left").select("fp", F.coalesce("component", "rep").alias("component_id")))
     return own.join(named, "fp").select("doc_id", "component_id")
 

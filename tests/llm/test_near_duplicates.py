@@ -113,6 +113,29 @@ def test_similar_documents_around_a_late_center(make_docs):
     assert got == {0}
 
 
+def test_similar_short_documents(make_docs):
+    """Texts of 8 against 9 words share four of five shingles."""
+    rows = []
+    for i in range(60):
+        own = ["s%d_%d" % (i, k) for k in range(9)]
+        rows += [(2 * i, " ".join(own)), (2 * i + 1, " ".join(own[:8]))]
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(make_docs(rows)).collect()}
+    assert got == {i: i - i % 2 for i in range(120)}
+
+
+@pytest.mark.parametrize("rows", [1000, 1 << 23])
+def test_postings_meet_pairs_at_the_border(rows):
+    """Pairs of Jaccard similarity 0.8 with 180 shingles; the two sizes of keys."""
+    rng = np.random.default_rng(4)
+    places, met = simhash.posting_places(rows), 0
+    at = places if places.max() >= simhash.WIDE_BYTES else (8 * places[:, :, None] + np.arange(8)).reshape(len(places), -1)
+    for _ in range(1000):
+        x = rng.integers(0, 2**63, 200, dtype=np.uint64)
+        a, b = (np.unpackbits(np.frombuffer(simhash.wide_fingerprint(y), np.uint8)) for y in (x[:180], x[20:]))
+        met += (a != b).sum() <= simhash.MAYBE_BITS and bool((a[at] == b[at]).all(axis=1).any())
+    assert met >= 970
+
+
 def test_connected_components(spark):
     chain = [(i, i + 1) for i in range(100, 140)]
     hub = [(1, i) for i in range(2, 60)]
