@@ -5,8 +5,10 @@ the current word is written down and a coin tossed by (step, word) decides wheth
 move on; strings a few edits apart fall into step again, so their walks agree in most
 places.  Tables keyed by a few sampled places of several such walks hold the items;
 item-sized windows of a document look their own walks up, and what meets is verified
-by the exact edit distance.  The number of walks is raised until items with the most
-edits allowed, made at random, are found at the target rate.
+by the exact edit distance.  For each class of lengths the number of walks is raised
+until all its items with the most edits allowed, made at random, are found at the target
+rate, for each kind of edits.  Where no number does, and for long items, every window
+laid is verified without walks.
 
 Windows are laid where a match can lie at all: an item within d edits shares at least
 n - q + 1 - q d of its word q-grams with the text, on diagonals at most 2 d apart, so
@@ -41,6 +43,8 @@ BLOCK_CHARS = 16_000_000
 #: Bits of the table that tells most foreign q-grams at one look.
 SIEVE_BITS = 20
 SAMPLED, TABLES_PER_WALK, TARGET_RECALL, MOST_WALKS = 4, 4, 0.98, 64
+#: Least trials of a class of lengths, and the longest items that walks are tried for.
+LEAST_TRIALS, LONGEST_WALKED = 400, 256
 
 
 def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
@@ -107,8 +111,38 @@ def _slot(keys: np.ndarray) -> np.ndarray:
     return ((keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - SIEVE_BITS)).astype(np.int64)
 
 
+def _class(n: int) -> int:
+    """Lengths of one class differ by less than a fifth."""
+    return int(4 * np.log2(n))
+
+
+def _edited(words: list[int], d: int, kind: int, rng: np.random.Generator) -> list[int]:
+    """A copy with d random edits: replaced, inserted, deleted, or (3) any; cut or filled
+    to its old length by foreign words."""
+    own = list(words)
+    for _ in range(d):
+        k, at = kind if kind < 3 else int(rng.integers(3)), int(rng.integers(len(own)))
+        if k == 0:
+            own[at] = -1
+        elif k == 1:
+            own.insert(at, -1)
+        elif len(own) > 1:
+            del own[at]
+    return (own + [-1] * d)[: len(words)]
+
+
 def edit_distance_within(item: list[int], text: list[int]) -> tuple[int, int]:
     """(distance, end): least edits turning `item` into some stretch of `text`."""
+    if len(item) > LONGEST_WALKED:  # the same rows, a row at once
+        own, up = np.array(item), np.arange(len(item) + 1)
+        line = up.copy()
+        best, end = len(item), 0
+        for j, word in enumerate(text, 1):
+            new = np.r_[0, np.minimum(line[1:] + 1, line[:-1] + (own != word))]
+            line = np.minimum.accumulate(new - up) + up
+            if line[-1] < best:
+                best, end = int(line[-1]), j
+        return best, end
     row = list(range(len(item) + 1))
     best, end = row[-1], 0
     for j, word in enumerate(text, 1):
@@ -154,8 +188,12 @@ class Leaks:
             self.sieve[q] = np.zeros(1 << SIEVE_BITS, bool)
             self.sieve[q][_slot(keys)] = True
         self.need = np.array([x[4] for x in self.items], np.int64)
-        self.walks = self._walks_for(target)
-        self.tables = self._tables()
+        classes = defaultdict(list)
+        for i, x in enumerate(self.items):
+            classes[_class(len(x[1]))].append(i)
+        #: For each class the walks of its tables, 0 where all windows are verified.
+        self.walks = {c: self._walks_for(held, target) for c, held in classes.items()}
+        self.tables = {c: self._tables(held, self.walks[c]) for c, held in classes.items()}
 
     def _key(self, gram) -> int:
         x = 0
@@ -163,53 +201,44 @@ class Leaks:
             x = x * self.base + w
         return x
 
-    def _walks_for(self, target: float) -> int:
-        """The fewest walks that find items with all allowed edits at the target rate."""
+    def _walks_for(self, held: list[int], target: float) -> int:
+        """The fewest walks that find a class's items with all allowed edits at the target
+        rate, for each kind of edits; 0 if none does."""
+        longest = max(len(self.items[i][1]) for i in held)
+        if longest > LONGEST_WALKED:
+            return 0
         rng = np.random.default_rng(11)
-        trials = []
-        for _, words, d, _, _ in (self.items * (1 + 400 // max(1, len(self.items))))[:400]:
-            own = list(words)
-            for _ in range(d):
-                k, at = rng.integers(3), int(rng.integers(len(own)))
-                if k == 0:
-                    own[at] = -1
-                elif k == 1:
-                    own.insert(at, -1)
-                elif len(own) > 1:
-                    del own[at]
-            trials.append((words, (own + [-1] * d)[: len(words)]))
-        if not trials:
-            return 1
-        groups = defaultdict(list)
-        for a, b in trials:
-            groups[len(a)].append((a, b))
-        left, total = {n: np.array(v, np.int64) for n, v in groups.items()}, len(trials)
+        tried = held * (1 + (LEAST_TRIALS - 1) // len(held))
+        pairs = np.full((4 * len(tried), 2, longest), -2, np.int64)
+        for row, (kind, i) in zip(pairs, ((kind, i) for kind in range(4) for i in tried), strict=True):
+            _, words, d, _, _ = self.items[i]
+            row[0, : len(words)], row[1, : len(words)] = words, _edited(words, d, kind, rng)
+        sizes = np.array([len(self.items[i][1]) for i in tried] * 4)
+        kinds = np.repeat(np.arange(4), len(tried))
         for seed in range(MOST_WALKS):
-            for n, pairs in left.items():
-                if len(pairs):
-                    out = walk(pairs.reshape(-1, n), seed).reshape(len(pairs), 2, -1)
-                    met = np.zeros(len(pairs), bool)
-                    for places in _places(seed, n):
-                        met |= (out[:, 0, places] == out[:, 1, places]).all(axis=1)
-                    left[n] = pairs[~met]
-            if sum(map(len, left.values())) <= (1 - target) * total:
+            out = walk(pairs.reshape(-1, longest), seed).reshape(len(pairs), 2, -1)
+            met = np.zeros(len(pairs), bool)
+            for n in np.unique(sizes).tolist():
+                rows = np.nonzero(sizes == n)[0]
+                for places in _places(seed, n):
+                    met[rows] |= (out[rows][:, 0, places] == out[rows][:, 1, places]).all(axis=1)
+            pairs, sizes, kinds = pairs[~met], sizes[~met], kinds[~met]
+            if np.bincount(kinds, minlength=4).max() <= (1 - target) * len(tried):
                 return seed + 1
-        return MOST_WALKS
+        return 0
 
-    def _tables(self) -> list[dict[int, list[int]]]:
-        """For each table the items by key; the key knows the size."""
-        if not self.items:
-            return []
-        sizes = np.array([len(x[1]) for x in self.items])
+    def _tables(self, held: list[int], walks: int) -> list[dict[int, list[int]]]:
+        """For each table of a class its items by key; the key knows the size."""
+        sizes = np.array([len(self.items[i][1]) for i in held])
         windows = np.full((len(sizes), sizes.max()), -2, np.int64)
-        for i, x in enumerate(self.items):
-            windows[i, : len(x[1])] = x[1]
+        for row, i in zip(windows, held, strict=True):
+            row[: len(self.items[i][1])] = self.items[i][1]
         tables = []
-        for key in bit_samples(windows, sizes, self.walks):
-            held = defaultdict(list)
-            for i, k in enumerate(key.tolist()):
-                held[k].append(i)
-            tables.append(dict(held))
+        for key in bit_samples(windows, sizes, walks):
+            filed = defaultdict(list)
+            for i, k in zip(held, key.tolist(), strict=True):
+                filed[k].append(i)
+            tables.append(dict(filed))
         return tables
 
     def _hits(self, ids: np.ndarray, offsets: np.ndarray) -> dict[tuple[int, int], list[tuple[int, int]]]:
@@ -274,18 +303,24 @@ class Leaks:
         out: list[list[tuple[int, int, int, int]]] = [[] for _ in texts]
         if not len(got) or not self.items:
             return out
-        laid = {(t, s, len(self.items[i][1])) for (t, i), found in self._hits(ids, offsets).items() for s in self._starts(i, found)}
-        laid = sorted(laid)
+        laid: dict[int, set[tuple[int, int, int]]] = defaultdict(set)
         meets: dict[tuple[int, int], set[int]] = defaultdict(set)
-        for lo in range(0, len(laid), 4096):
-            some = laid[lo : lo + 4096]
+        for (t, i), found in self._hits(ids, offsets).items():
+            n = len(self.items[i][1])
+            starts = self._starts(i, found)
+            if self.walks[_class(n)]:
+                laid[_class(n)].update((t, s, n) for s in starts)
+            elif starts:
+                meets[t, i] = starts
+        chunks = [(c, rows[lo : lo + 4096]) for c, held in laid.items() for rows in [sorted(held)] for lo in range(0, len(rows), 4096)]
+        for c, some in chunks:
             sizes = np.array([n for _, _, n in some])
             windows = np.full((len(some), sizes.max()), -2, np.int64)
             for row, (t, s, n) in zip(windows, some, strict=True):
                 own = parts[t][max(0, s) : min(s + n, len(parts[t]) - 1)]
                 row[:n] = -1
                 row[max(0, -s) : max(0, -s) + len(own)] = own
-            for table, key in zip(self.tables, bit_samples(windows, sizes, self.walks), strict=True):
+            for table, key in zip(self.tables[c], bit_samples(windows, sizes, self.walks[c]), strict=True):
                 for (t, s, _), k in zip(some, key.tolist(), strict=True):
                     for i in table.get(k, ()):
                         meets[t, i].add(s)

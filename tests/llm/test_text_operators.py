@@ -68,6 +68,18 @@ def test_rules_are_mined(spark):
     assert urlrules.mine_rules(spark.createDataFrame([], "url string, label string")).rules == []
 
 
+def test_long_items_after_many_short_ones():
+    """All of the first 400 items are short; long ones lose a fifth of their words."""
+    rng = random.Random(6)
+    items = [(i, " ".join("a%d_%d" % (i, k) for k in range(30))) for i in range(420)]
+    long = [(1000 + i, ["l%d_%d" % (i, k) for k in range(n)]) for i, n in enumerate([200] * 6 + [400] * 6)]
+    leaks = decontaminate.Leaks(items + [(i, " ".join(words)) for i, words in long])
+    for i, words in long:
+        gone = set(rng.sample(range(len(words)), len(words) // 5))
+        text = " ".join(["x"] * 40 + [w for k, w in enumerate(words) if k not in gone] + ["y"] * 40)
+        assert [m[0] for m in leaks.find(text)] == [i]
+
+
 def test_leaks_against_brute_force(make_docs, spark):
     rng = random.Random(2)
     vocab = ["w%d" % i for i in range(400)]
