@@ -368,8 +368,8 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, max_edits: float = MAX_EDI
         def run(batches: Iterator[pa.RecordBatch], leaks=leaks) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 ids, rows = batch.column(0).to_pylist(), []
-                for lo in range(0, len(batch), 256):
-                    found = leaks.find_all(batch.column(1).slice(lo, 256))
+                for lo in range(0, len(batch), 1024):
+                    found = leaks.find_all(batch.column(1).slice(lo, 1024))
                     rows += [(ids[lo + i], *m) for i, ms in enumerate(found) for m in ms]
                 cols = list(zip(*rows, strict=True)) or [()] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "item_id", "first_word", "n_words", "distance"])
@@ -388,8 +388,8 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, max_edits: float = MAX_EDI
 
         def run(batches: Iterator[pa.RecordBatch], leaks=leaks) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for lo in range(0, len(batch), 256):
-                    part = batch.slice(lo, 256)
+                for lo in range(0, len(batch), 1024):
+                    part = batch.slice(lo, 1024)
                     found = leaks.find_all(part.column(at))
                     yield part.filter(pa.array([not f for f in found], pa.bool_()))
 

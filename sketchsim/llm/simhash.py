@@ -334,10 +334,12 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
 
     def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [shingle_hashes(t, words_per_shingle) for t in batch.column(1).to_pylist()]
-            fps = pa.array([wide_fingerprint(x) for x in sets], pa.binary())
-            few = pa.array([x.tobytes() if 0 < len(x) <= longest else None for x in sets], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(0), fps, few], names=["doc_id", "fp", "s"])
+            for lo in range(0, len(batch), 256):  # so that few sets are held at once
+                part = batch.slice(lo, 256)
+                sets = [shingle_hashes(t, words_per_shingle) for t in part.column(1).to_pylist()]
+                fps = pa.array([wide_fingerprint(x) for x in sets], pa.binary())
+                few = pa.array([x.tobytes() if 0 < len(x) <= longest else None for x in sets], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column(0), fps, few], names=["doc_id", "fp", "s"])
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text")).where("doc_id is not null")
     own = written(texts.mapInArrow(prints, "doc_id long, fp binary, s binary"))
@@ -368,8 +370,10 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [shingle_hashes(t, words_per_shingle).tobytes() for t in batch.column(2).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(0), pa.array(found, pa.binary())], names=["key", "rep", "s"])
+            for lo in range(0, len(batch), 256):
+                part = batch.slice(lo, 256)
+                found = [shingle_hashes(t, words_per_shingle).tobytes() for t in part.column(2).to_pylist()]
+                yield pa.RecordBatch.from_arrays([part.column(1), part.column(0), pa.array(found, pa.binary())], names=["key", "rep", "s"])
 
     members = texts.dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "key", "text")
     verified = _verified(written(members.mapInArrow(sets, "key long, rep long, s binary")), similarity)
