@@ -8,27 +8,16 @@ from pyspark.sql import functions as F
 from ..functions import expr
 
 
-#: Up to so many pairs, all are made and ranked.
-FEW_PAIRS = 20_000_000
-
-
 def sample_pairs(df: DataFrame, count: int, seed: str = "pairs", metric: str = "l2", max_distance: float | None = None) -> DataFrame:
     """(id_a, id_b, vec_a, vec_b, d_true): `count` random pairs a < b, or all if fewer.
 
-    Partners are drawn per row by a hash threshold, never by ranking all pairs: ids are
-    spread over a ring of slots, and a row meets the rows of a few drawn slots."""
-    rows = df.count()
-    possible = rows * (rows - 1) / 2
-    share = 1.0 if possible <= FEW_PAIRS else min(1.0, max(4.0 * count, FEW_PAIRS / 4) / possible)
+    All pairs, within the cut-off where one is given, are ranked by a hash, as the SQL of
+    the queries does; each task keeps only its first `count`.  The work is the square of
+    the rows."""
     a = df.select(F.col("vec_id").alias("id_a"), F.col("vec").alias("vec_a"))
     b = df.select(F.col("vec_id").alias("id_b"), F.col("vec").alias("vec_b"))
     order = F.md5(F.concat_ws("|", F.lit(seed), "id_a", "id_b"))
-    if share >= 1.0:  # few rows: all pairs are a bounded number
-        pairs = a.join(b, F.col("id_a") < F.col("id_b"))
-    else:
-        slots = max(2, int(1 / share))
-        mine, theirs = F.pmod(F.xxhash64(F.lit(seed), "id_a"), F.lit(slots)), F.pmod(F.xxhash64(F.lit(seed + "'"), "id_b"), F.lit(slots))
-        pairs = a.withColumn("slot", mine).join(b.withColumn("slot", theirs), "slot").where("id_a < id_b").drop("slot")
+    pairs = a.join(b, F.col("id_a") < F.col("id_b"))
     pairs = pairs.withColumn("d_true", expr.METRICS[metric]("vec_a", "vec_b"))
     if max_distance is not None:
         pairs = pairs.where(F.col("d_true") <= max_distance)

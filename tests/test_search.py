@@ -1,3 +1,5 @@
+import hashlib
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -95,3 +97,11 @@ def test_min_size_and_reduction(spark):
     )
     out = {r.target: (r.sym_bytes, r.asym_bytes, r.reduction) for r in measures.reduction(measures.min_size(curve, (0.8, 0.9, 0.99))).collect()}
     assert out[0.8] == (16, 16, 0.0) and out[0.9] == (32, 16, 0.5) and out[0.99] == (None, None, None)
+
+
+def test_pairs_are_ranked_by_one_rule_at_any_size(spark, monkeypatch):
+    monkeypatch.setattr(measures, "FEW_PAIRS", 100, raising=False)
+    df = spark.createDataFrame([(i, [float(i)]) for i in range(60)], "vec_id long, vec array<double>")
+    got = [(r.id_a, r.id_b) for r in measures.sample_pairs(df, 20, max_distance=1.0).collect()]
+    near = sorted((hashlib.md5(f"pairs|{i}|{i + 1}".encode()).hexdigest(), i, i + 1) for i in range(59))
+    assert got == [x[1:] for x in near[:20]]
