@@ -1,7 +1,8 @@
-"""Shared plumbing: written intermediates, guarded columns, connected components."""
+"""Shared plumbing: written intermediates, joins around hot keys, connected components."""
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -9,16 +10,27 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: A list of ids goes along by broadcast up to so many rows (some 30 bytes each).
+BROADCAST_ROWS = 500_000
+#: A key is hot where it holds over one row in so many: there are at most so many hot keys.
+HOT_KEYS = 10_000
+#: Links that one task holds at once while it contracts them.
+CONTRACT_LINKS = 1_000_000
+
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors see.  It is the session's `spark.checkpoint.dir`;
-    only where that is unset (tests on one machine) a folder under /tmp is chosen."""
+    """The folder all executors see: the session's `spark.checkpoint.dir`.  Only where that
+    is unset and the session runs in one process (tests) is a folder of its own made; on a
+    cluster an unset one is an error."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         have = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = have.get() if have.isDefined() else None
     if not found:
-        found = "file:///tmp/checkpoints"
+        master = spark.sparkContext.master
+        if not master.startswith("local") or master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        found = f"file://{tempfile.mkdtemp(prefix='sketchsim-')}"
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
@@ -45,6 +57,46 @@ def forget(df: DataFrame) -> None:
         p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
+class Scratch:
+    """The intermediates of one operator: all are deleted once its last table is written."""
+
+    def __init__(self) -> None:
+        self.held: list[DataFrame] = []
+
+    def written(self, df: DataFrame) -> DataFrame:
+        return self.hold(written(df))
+
+    def hold(self, df: DataFrame) -> DataFrame:
+        self.held.append(df)
+        return df
+
+    def last(self, df: DataFrame) -> DataFrame:
+        """Write the result and delete the rest; the caller may `forget` the result."""
+        out = written(df)
+        for x in self.held:
+            forget(x)
+        self.held = []
+        return out
+
+
+def sent_along(df: DataFrame) -> DataFrame:
+    """A written frame of ids, marked for broadcast where it has few rows; else it is
+    shuffled like any other."""
+    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+
+
+def join_named(rows: DataFrame, named: DataFrame, key: str) -> DataFrame:
+    """rows joined with named (key, n, ...), both written, n being the key's rows.
+
+    Keys with over one row in HOT_KEYS are at most HOT_KEYS in number, whatever the
+    input: they go along by broadcast, so no task of the shuffled join gets a hot key."""
+    total = named.agg(F.sum("n")).first()[0] or 0
+    hot = named.where(F.col("n") * HOT_KEYS > F.lit(total))
+    cold = named.where(F.col("n") * HOT_KEYS <= F.lit(total))
+    rest = rows.join(F.broadcast(hot.select(key)), key, "left_anti").join(cold, key)
+    return rows.join(F.broadcast(hot), key).unionByName(rest)
+
+
 def whole_text(col: str = "text"):
     """The text of a row; null counts as empty."""
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
@@ -78,29 +130,34 @@ class Forest:
 
 
 def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Replace the links of one partition by a star around each local component."""
+    """Replace links of one partition, some at a time, by a star around each local component."""
     forest = Forest()
+
+    def stars() -> Iterator[pa.RecordBatch]:
+        pairs = [(n, r) for n in forest.up if (r := forest.root(n)) != n]
+        for i in range(0, len(pairs), 65536):
+            part = pairs[i : i + 65536]
+            yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in part], pa.int64()), pa.array([p[1] for p in part], pa.int64())], names=["a", "b"])
+
     for batch in batches:
         for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             forest.join(a, b)
-    pairs = [(n, r) for n in forest.up if (r := forest.root(n)) != n]
-    for i in range(0, len(pairs), 65536):
-        part = pairs[i : i + 65536]
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([p[0] for p in part], pa.int64()), pa.array([p[1] for p in part], pa.int64())],
-            names=["a", "b"],
-        )
+        if len(forest.up) > CONTRACT_LINKS:
+            yield from stars()
+            forest = Forest()
+    yield from stars()
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame) -> DataFrame:
     """Components of an undirected graph given as rows (a long, b long).
 
     Returns (node, component), one row per node that has a link to another node;
-    component is its smallest reachable id.  Alternates two star operations: hang
-    every larger neighbour on a node's smallest neighbour, then every smaller one.
-    Each round ends in a written table, so lineage stays one step long.  The smallest
-    neighbour is a partial aggregate written before the join, so a hub's rows can be
-    split over tasks by the skew handling of the join.
+    component is its smallest reachable id.  Alternates two star operations until
+    nothing changes: hang every larger neighbour on a node's smallest neighbour, then
+    every smaller one.  Each round ends in a written table, so lineage stays one step
+    long.  The smallest neighbour is a partial aggregate written before the join, so a
+    hub's rows can be split over tasks by the skew handling of the join.  `forget` of
+    the result deletes its table.
     """
     links = (
         edges.select(F.col("a").cast("long"), F.col("b").cast("long"))
@@ -109,7 +166,7 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         .distinct()
     )
     now, seen = written(links), None
-    for _ in range(max_rounds):
+    while True:
         mark = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if mark[0] == 0 or mark == seen:
             break
@@ -134,4 +191,6 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         forget(least)
     hung = now.select(F.col("a").alias("node"), F.col("b").alias("component"))
     tops = now.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct()
-    return hung.unionAll(tops)
+    out = hung.unionAll(tops)
+    out._sketchsim_path = now._sketchsim_path
+    return out

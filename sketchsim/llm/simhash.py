@@ -1,23 +1,27 @@
-"""Near-duplicates by 64-bit similarity fingerprints.
+"""Near-duplicates by similarity fingerprints and count-filtered inverted indexes.
 
-Candidates come from an inverted index over byte positions.  Two fingerprints that
-differ in at most `max_bits` bits share at least 8 - max_bits of their eight
-positional bytes, so a posting is keyed by that many positions and their bytes:
-every linking pair meets in a posting, and a posting holds at most 256**max_bits
-different fingerprints whatever the input size.  Within a posting the shared
-positional bytes of a pair are tallied, pairs under the guaranteed minimum fall,
-and the rest are verified by counting differing bits.  (Postings of single bytes
-would hold a 256th of all rows and pair them quadratically.)
+Fingerprints of 64 bits.  Two that differ in at most `max_bits` bits share at least
+8 - max_bits of their eight positional bytes.  The index files a fingerprint under the
+bytes of some of four pairs of positions: `max_bits` differing positions touch at most
+as many pairs, so every linking pair meets under the pairs left whole.  Within a posting
+the shared positional bytes of each pair are tallied, pairs under the guaranteed minimum
+fall, and the rest are verified by counting differing bits.  A posting over HOT_ROWS rows
+is split by the bytes of further positions, under the same guarantee, and then holds at
+most 256**max_bits fingerprints.  (Postings of single bytes would hold a 256th of all
+rows and pair them quadratically.)
+
+Documents by the similarity of their shingle sets: see `similar_documents`.
 
 Null text counts as empty.  Texts without words have fingerprint zero.  Repeated
-rows and rows with a null id are kept; an empty table gives no rows.
+rows and rows with a null id are kept; an empty table gives no rows; other columns,
+whatever their names, are ignored or passed on.  Texts are read whole, however long.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 from itertools import combinations, repeat
-from math import ceil, lgamma
+from math import ceil
 
 import numpy as np
 import pyarrow as pa
@@ -25,9 +29,11 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Forest, connected_components, whole_text, written
+from .common import Forest, Scratch, connected_components, join_named, sent_along, whole_text
 
 HASH_SEED = 42
+#: Rows of a posting over which it is split by further byte positions.
+HOT_ROWS = 4_096
 
 
 def fingerprint(text: str, words_per_shingle: int = 3) -> int:
@@ -60,69 +66,73 @@ def fingerprints(docs: DataFrame, words_per_shingle: int = 3, id_col: str = "doc
     return part.mapInArrow(run, "doc_id long, fp long")
 
 
-def _posting_links(fps: np.ndarray, ids: list[int], max_bits: int, free_bits: list[int]) -> list[tuple[int, int]]:
-    """A spanning forest of the links inside one posting.
-
-    Small postings compare all pairs in one numpy block.  In a large one, two
-    fingerprints within two bits meet at a value at most one bit from either, so
-    hanging each on the first holder of such a value joins exactly the same sets."""
-    forest, out, n = Forest(), [], len(fps)
-    if n <= 256 or max_bits != 2:
-        for lo in range(0, n, 256):
-            part = fps[lo : lo + 256]
-            x = part[:, None] ^ fps[None, :]
-            shared = (x.view(np.uint8).reshape(len(part), n, 8) == 0).sum(axis=2)
-            ok = (shared >= 8 - max_bits) & (np.bitwise_count(x) <= max_bits)
-            for i, j in zip(*np.nonzero(ok), strict=True):
-                if lo + i < j and forest.join(int(lo + i), int(j)):
-                    out.append((ids[lo + i], ids[j]))
-        return out
-    steps = np.array([0, *(1 << b for b in free_bits)], np.uint64)
-    around = (fps[:, None] ^ steps[None, :]).ravel()
-    owner = np.repeat(np.arange(n), len(steps))
-    order = np.argsort(around, kind="stable")
-    value, owner = around[order], owner[order]
-    first = np.r_[True, value[1:] != value[:-1]]
-    head = owner[np.maximum.accumulate(np.where(first, np.arange(len(value)), 0))]
-    meet = ~first & (head != owner)
-    for i, j in zip(head[meet].tolist(), owner[meet].tolist(), strict=True):
-        if int(fps[i] ^ fps[j]).bit_count() <= max_bits and forest.join(i, j):
-            out.append((ids[i], ids[j]))
+def _posting_links(fps: np.ndarray, ids: list[int], max_bits: int) -> list[tuple[int, int]]:
+    """A spanning forest of the links inside one posting: shared positional bytes are
+    tallied for each pair, and pairs with the guaranteed minimum verified in bits."""
+    forest, out = Forest(), []
+    low = np.uint64(0x0101010101010101)
+    for lo in range(0, len(fps), 256):
+        x = fps[lo : lo + 256, None] ^ fps[None, lo:]
+        spread = x | x >> np.uint64(4)  # the lowest bit of each byte gathers its others
+        spread |= spread >> np.uint64(2)
+        spread |= spread >> np.uint64(1)
+        shared = 8 - np.bitwise_count(spread & low)
+        i, j = np.nonzero(shared >= 8 - max_bits)
+        ok = (i < j) & (np.bitwise_count(x[i, j]) <= max_bits)
+        for a, b in zip((lo + i[ok]).tolist(), (lo + j[ok]).tolist(), strict=True):
+            if forest.join(a, b):
+                out.append((ids[a], ids[b]))
+    return out
+
+
+def _mask(positions) -> int:
+    """The bytes at these positions, as a signed 64-bit mask."""
+    mask = sum(0xFF << (8 * p) for p in positions)
+    return mask - (1 << 64) if mask >> 63 else mask
+
+
+def index_masks(max_bits: int) -> list[tuple[int, list[int]]]:
+    """(mask of a posting's key, masks that split it where it is hot)."""
+    out = []
+    for pairs in combinations(range(4), 4 - max_bits):
+        own = [p for k in pairs for p in (2 * k, 2 * k + 1)]
+        rest = [p for p in range(8) if p not in own]
+        out.append((_mask(own), [_mask([*own, *more]) for more in combinations(rest, len(rest) - max_bits)]))
     return out
 
 
 def link_fingerprints(nodes: DataFrame, max_bits: int = 2) -> DataFrame:
     """Links (a, b) between rows of nodes (fp, rep), fp distinct, enough to connect
-    every two fingerprints within `max_bits` differing bits."""
+    every two fingerprints within `max_bits` differing bits (0 to 3)."""
     if not 0 <= max_bits <= 3:
-        raise ValueError("max_bits is 0 to 3: a posting must keep most positions")
-    keys, free = [], []
-    for kept in combinations(range(8), 8 - max_bits):
-        mask = sum(0xFF << (8 * p) for p in kept)
-        keys.append(mask - (1 << 64) if mask >> 63 else mask)
-        free.append([8 * p + b for p in range(8) if p not in kept for b in range(8)])
+        raise ValueError("max_bits is 0 to 3: a posting must keep some positions")
+    masks = index_masks(max_bits)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             links = []
-            for combo, rows in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for rows in batch.column(0).to_pylist():
                 rows.sort(key=lambda r: (r["rep"], r["fp"]))
                 fps = np.array([r["fp"] for r in rows], np.int64).view(np.uint64)
-                links += _posting_links(fps, [r["rep"] for r in rows], max_bits, free[combo])
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([x[0] for x in links], pa.int64()), pa.array([x[1] for x in links], pa.int64())], names=["a", "b"]
-            )
-
-    index = nodes.where("rep is not null").select(
-        "fp", "rep", F.posexplode(F.array(*[F.col("fp").bitwiseAND(F.lit(k)) for k in keys])).alias("combo", "bytes")
-    )
-    postings = (
-        index.groupBy("combo", "bytes")
-        .agg(F.collect_list(F.struct("fp", "rep")).alias("rows"))
-        .where(F.size("rows") > 1)
-        .select("combo", "rows")
-    )
-    return postings.mapInArrow(run, "a long, b long")
+                links += _posting_links(fps, [r["rep"] for r in rows], max_bits)
+            cols = list(zip(*links, strict=True)) or [(), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b"])
+
+    def keyed(mask: Column) -> Column:
+        return F.col("fp").bitwiseAND(mask)
+
+    index = nodes.where("rep is not null").select("fp", "rep", F.posexplode(F.array(*[keyed(F.lit(m)) for m, _ in masks])).alias("combo", "bytes"))
+    index = index.withColumn("part", F.lit(-1))
+    hot = index.groupBy("combo", "bytes").count().where(F.col("count") > HOT_ROWS).select("combo", "bytes", F.lit(True).alias("hot"))
+    scratch = Scratch()
+    hot = scratch.written(hot)
+    if not hot.isEmpty():
+        marked = index.join(sent_along(hot), ["combo", "bytes"], "left")
+        split = F.array(*[F.array(*[keyed(F.lit(m)) for m in more]) for _, more in masks])
+        finer = marked.where("hot").select("combo", "fp", "rep", F.posexplode(split[F.col("combo")]).alias("part", "bytes"))
+        index = marked.where("hot is null").drop("hot").unionByName(finer)
+    postings = index.groupBy("combo", "part", "bytes").agg(F.collect_list(F.struct("fp", "rep")).alias("rows")).where(F.size("rows") > 1)
+    return scratch.last(postings.select("rows").mapInArrow(run, "a long, b long"))
 
 
 def near_duplicates(docs: DataFrame, max_bits: int = 2, words_per_shingle: int = 3) -> DataFrame:
@@ -130,16 +140,13 @@ def near_duplicates(docs: DataFrame, max_bits: int = 2, words_per_shingle: int =
 
     Equal fingerprints collapse by a partial aggregate before any candidate search,
     so groups of exact copies cost one row each."""
-    prints = written(fingerprints(docs, words_per_shingle))
-    nodes = written(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")))
-    comps = connected_components(link_fingerprints(nodes, max_bits))
-    named = written(
-        nodes.join(comps, nodes.rep == comps.node, "left").select(
-            "fp", F.coalesce("component", "rep").alias("component_id")
-        )
-    )
-    return prints.join(named, "fp").select(
-        "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"
+    scratch = Scratch()
+    prints = scratch.written(fingerprints(docs, words_per_shingle))
+    nodes = scratch.written(prints.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("n")))
+    comps = scratch.hold(connected_components(scratch.hold(link_fingerprints(nodes, max_bits))))
+    named = scratch.written(nodes.join(comps, nodes.rep == comps.node, "left").select("fp", "n", F.coalesce("component", "rep").alias("component_id")))
+    return scratch.last(
+        join_named(prints, named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
     )
 
 
@@ -147,38 +154,41 @@ def keep_one(docs: DataFrame, max_bits: int = 2, words_per_shingle: int = 3) ->
     """The rows of docs whose id is the smallest of its component; other columns pass.
 
     Of rows that repeat an id, one stays.  Rows with a null id all stay."""
-    found = near_duplicates(docs, max_bits, words_per_shingle).where("doc_id = component_id").select("doc_id").distinct()
-    return _only(docs, written(found))
-
-
-def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """Rows of docs with an id in ids, one for each; rows with a null id all stay."""
-    cols = docs.columns
-    once = docs.join(ids, "doc_id", "left_semi")
-    repeated = written(docs.groupBy("doc_id").agg(F.count("*").alias("n")).where("doc_id is not null and n > 1").select("doc_id"))
-    lone = once.join(repeated, "doc_id", "left_anti").select(*cols)
-    merged = once.join(repeated, "doc_id", "left_semi").groupBy("doc_id").agg(F.min(F.struct(*cols)).alias("r")).select("r.*")
-    return lone.unionByName(merged.select(*cols)).unionByName(docs.where("doc_id is null"))
+    return _without(docs, near_duplicates(docs, max_bits, words_per_shingle))
+
+
+def _without(docs: DataFrame, decided: DataFrame) -> DataFrame:
+    """docs less the rows whose id is no component of decided (doc_id, component_id), one
+    row for each id; rows with a null id all stay."""
+    scratch, cols = Scratch(), docs.columns
+    scratch.hold(decided)
+    own = F.max((F.col("doc_id") == F.col("component_id")).cast("int")).alias("own")
+    odd = scratch.last(decided.where("doc_id is not null").groupBy("doc_id").agg(own, F.count("*").alias("n")).where("own = 0 or n > 1"))
+    once = docs.join(sent_along(odd.where("own = 0").select("doc_id")), "doc_id", "left_anti").select(*cols)
+    repeated = odd.where("own = 1").select("doc_id")
+    if not repeated.isEmpty():
+        row = F.struct(*cols)
+        merged = once.join(sent_along(repeated), "doc_id", "left_semi").groupBy("doc_id").agg(F.min_by(row, F.to_json(row)).alias("r")).select("r.*")
+        once = once.join(sent_along(repeated), "doc_id", "left_anti").select(*cols).unionByName(merged.select(*cols))
+    once._sketchsim_path = odd._sketchsim_path
+    return once
 
 
 # -- near-duplicates by shingle similarity ------------------------------------------------
 
-#: Bytes of a wide fingerprint, and its limits in differing bits.  Two sets of Jaccard
-#: similarity 0.8 differ in 77 of 512 bits on the mean, with a deviation of 8: up to
-#: MAYBE_BITS a pair is verified on its shingles; up to SURE_BITS it is over 0.8 but for
-#: three cases in a hundred thousand at the border, and taken.
-WIDE_BYTES, SURE_BITS, MAYBE_BITS = 64, 45, 112
-#: Mean differing bits that the postings are laid for; ties make sets of some 33 shingles
-#: differ in up to 79.
-BORDER_BITS = 80
-#: Texts of at most so many shingles are found by the shingles themselves, for a short
+#: Bytes of a wide fingerprint, and the differing bits over which two documents of an
+#: index posting are not compared on their sets.  Sets of Jaccard similarity 0.8 differ in
+#: 77 of 512 bits on the mean with a deviation of 8, unrelated ones in 256.
+WIDE_BYTES, MAYBE_BITS = 64, 136
+#: Texts of at most so many shingles are compared on their sets at once, for a short
 #: text's fingerprint says too little.
 SHORT_SHINGLES = 32
-#: Share of pairs at the border that the postings may miss, and rows compared at once.
-#: Up to so many large postings (12 bytes each) are broadcast.
-MISS, BLOCK_ROWS, BROADCAST_KEYS = 0.02, 1_024, 200_000
-#: Shingles of a block of documents that are compared whole (2 MB of hashes).
-BLOCK_SHINGLES = 250_000
+#: Rows of a posting that are compared in one task, and shingles of a block of documents
+#: that are compared whole (8 MB of hashes).
+BLOCK_ROWS, BLOCK_SHINGLES = 16_384, 1_000_000
+#: The most frequent shingles that the order of the index puts last, how often one is seen
+#: among CHUNK_SHINGLES in a row to be counted, and contents a task knows as filed.
+FREQUENT, LEAST_SEEN, CHUNK_SHINGLES, KNOWN = 50_000, 4, 1_000_000, 500_000
 
 
 def shingle_hashes(text: str, words_per_shingle: int = 5) -> np.ndarray:
@@ -205,197 +215,238 @@ def wide_fingerprint(hashes: np.ndarray) -> bytes:
     return np.packbits(total * 2 > len(hashes), bitorder="little").tobytes()
 
 
-def posting_places(rows: int) -> np.ndarray:
-    """(postings a document, bits a key) of bit positions: more bits as rows grow, and as
-    many keys as the allowed miss rate asks for at similarity 0.8.
-
-    All keys of a pair see the same differing bits, so their hits are not independent: the
-    miss rate is taken for each number of differing bits, drawn without replacement, and
-    averaged over the binomial spread of that number."""
-    size = 16 if rows <= 1 << 22 else 24 if rows <= 1 << 30 else 32
-    bits = 8 * WIDE_BYTES
-    differ = np.arange(bits - size)
-    ways = np.array([lgamma(bits + 1) - lgamma(d + 1) - lgamma(bits - d + 1) for d in differ.tolist()])
-    weight = np.exp(ways + differ * np.log(BORDER_BITS / bits) + (bits - differ) * np.log1p(-BORDER_BITS / bits))
-    same = np.prod([(bits - differ - k) / (bits - k) for k in range(size)], axis=0)
-    count = 1
-    while 1 - weight.sum() + (weight * (1 - same) ** count).sum() > MISS:
-        count += 1
-    rng = np.random.default_rng(17)
-    return np.array([np.sort(rng.choice(bits, size, replace=False)) for _ in range(count)])
+def _content(hashes: np.ndarray) -> tuple[int, int]:
+    """Two independent signed hashes of a set: the second tells sets apart that share the first."""
+    data = hashes.tobytes()
+    return tuple(x - (1 << 64) if x >> 63 else x for x in (xxhash.xxh64_intdigest(data, 1), xxhash.xxh64_intdigest(data, 2)))
+
+
+class ShingleOrder:
+    """One order of all shingles: by hash, but the frequent ones last and rarest first.
+    Which shingles count as frequent changes the work, never the pairs found."""
+
+    def __init__(self, frequent: list[int]) -> None:
+        """frequent: most frequent first."""
+        keys = np.array(frequent, np.int64).view(np.uint64)
+        self.rank = np.argsort(keys)
+        self.keys = keys[self.rank]
+
+    def prefix(self, hashes: np.ndarray, similarity: float) -> np.ndarray:
+        """The first shingles of a set, so many that each set of the given Jaccard
+        similarity has one of them among its own first: both hold ceil(similarity * n)
+        shared ones."""
+        most = len(hashes) - ceil(similarity * len(hashes) - 1e-9) + 1
+        if not len(self.keys) or not len(hashes):
+            return hashes[:most]
+        at = np.minimum(np.searchsorted(self.keys, hashes), len(self.keys) - 1)
+        often = self.keys[at] == hashes
+        rare = hashes[~often]
+        if len(rare) >= most:
+            return rare[:most]
+        late = hashes[often][np.argsort(-self.rank[at[often]], kind="stable")]
+        return np.concatenate([rare, late[: most - len(rare)]])
+
+
+def _shared(codes: np.ndarray, ends: np.ndarray, size: np.ndarray, mark: np.ndarray, i: int) -> np.ndarray:
+    """How many codes each set shares with set i; sets lie in a row in codes, none empty."""
+    mine = codes[ends[i] - size[i] : ends[i]]
+    mark[mine] = True
+    out = np.add.reduceat(mark[codes], ends - size, dtype=np.int64)
+    mark[mine] = False
+    return out
 
 
-def prefix_shingles(hashes: np.ndarray, similarity: float) -> np.ndarray:
-    """The smallest hashes of a set, so many that each set of the given Jaccard similarity
-    has one of them among its own: both hold ceil(similarity * n) shared ones."""
-    return hashes[: len(hashes) - ceil(similarity * len(hashes) - 1e-9) + 1]
+def _forest(count: int, near) -> list[tuple[int, int]]:
+    """Pairs (i, j) that connect what `near(i, others)` links: a row leaves the search only
+    by a link, so no component is cut, and linked rows are not compared again."""
+    free, out = np.ones(count, bool), []
+    for start in range(count):
+        if not free[start]:
+            continue
+        free[start], queue = False, [start]
+        while queue:
+            other = np.nonzero(free)[0]
+            if not len(other):
+                return out
+            i = queue.pop()
+            hit = other[near(i, other)]
+            out += [(i, j) for j in hit.tolist()]
+            free[hit] = False
+            queue += hit.tolist()
+    return out
 
 
-def _linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows (x) of posting blocks, a forest of the near pairs in each: every row
-    hangs on the smallest id it is near to, with the number of differing bits."""
+def _maybe(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    """From rows (x) of postings, a forest of the pairs that may be similar: by the bits
+    of the wide fingerprints, and for short texts by the sets themselves."""
     for batch in batches:
-        out: list[tuple[int, int, int]] = []
+        out: list[tuple[int, int]] = []
         for xs in batch.column(0).to_pylist():
-            rows = sorted({r["rep"]: r["fp"] for r in xs}.items())
-            ids = [r[0] for r in rows]
-            words = np.frombuffer(b"".join(r[1] for r in rows), np.uint64).reshape(len(ids), WIDE_BYTES // 8)
-            free = np.ones(len(ids), bool)
-            for start in range(len(ids)):
-                if not free[start]:
-                    continue
-                free[start], queue = False, [start]
-                while queue:
-                    i = queue.pop(0)
-                    other = np.nonzero(free)[0]
-                    if not len(other):
-                        break
-                    bits = np.bitwise_count(words[other] ^ words[i]).sum(axis=1, dtype=np.int64)
-                    near = bits <= MAYBE_BITS
-                    for j, b in zip(other[near].tolist(), bits[near].tolist(), strict=True):
-                        out.append((min(ids[i], ids[j]), max(ids[i], ids[j]), b))
-                        queue.append(j)
-                    free[other[near]] = False
-        cols = list(zip(*out, strict=True)) or [(), (), ()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b", "bits"])
+            rows = sorted({r["h"]: r for r in xs}.values(), key=lambda r: r["h"])
+            words = np.frombuffer(b"".join(r["fp"] for r in rows), np.uint64).reshape(len(rows), WIDE_BYTES // 8)
+            n = np.array([r["n"] for r in rows])
+            small = np.nonzero([r["s"] is not None for r in rows])[0]
+            place = np.full(len(rows), -1)
+            place[small] = np.arange(len(small))
+            if len(small):
+                values, codes = np.unique(np.frombuffer(b"".join(rows[k]["s"] for k in small), np.uint64), return_inverse=True)
+                size, mark = n[small], np.zeros(len(values), bool)
+                ends = np.cumsum(size)
+
+            def near(i: int, other: np.ndarray) -> np.ndarray:
+                least, most = np.minimum(n[other], n[i]), np.maximum(n[other], n[i])
+                ok = least >= similarity * most - 1e-9
+                ok &= np.bitwise_count(words[other] ^ words[i]).sum(axis=1, dtype=np.int64) <= MAYBE_BITS
+                if place[i] >= 0:  # pairs with a short text have both sets at hand
+                    both = np.zeros(len(rows), np.int64)
+                    both[small] = _shared(codes, ends, size, mark, place[i])
+                    whole = (place[other] >= 0) & (least <= SHORT_SHINGLES)
+                    ok = np.where(whole, both[other] >= similarity * (n[other] + n[i] - both[other]), ok)
+                return ok
+
+            out += [(rows[i]["h"], rows[j]["h"]) for i, j in _forest(len(rows), near)]
+        cols = list(zip(*out, strict=True)) or [(), ()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b"])
 
 
 def _similar(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
-    """From rows (x) of blocks, a forest of the pairs whose sets reach the similarity: a
-    row leaves the search only by a verified link, so no component is cut."""
+    """From rows (x) of blocks, a forest of the pairs whose sets reach the similarity."""
     for batch in batches:
         out: list[tuple[int, int]] = []
         for xs in batch.column(0).to_pylist():
-            rows = sorted({r["rep"]: r["s"] for r in xs if r["s"]}.items())
+            rows = sorted({(r["rep"], r["s"]) for r in xs})
             ids, size = [r[0] for r in rows], np.array([len(r[1]) // 8 for r in rows])
             if len(ids) < 2:
                 continue
             values, codes = np.unique(np.frombuffer(b"".join(r[1] for r in rows), np.uint64), return_inverse=True)
-            ends = np.cumsum(size)
-            free, mark = np.ones(len(ids), bool), np.zeros(len(values), bool)
-            for start in range(len(ids)):
-                if not free[start]:
-                    continue
-                free[start], queue = False, [start]
-                while queue and free.any():
-                    i = queue.pop()
-                    mine = codes[ends[i] - size[i] : ends[i]]
-                    mark[mine] = True
-                    shared = np.add.reduceat(mark[codes], ends - size, dtype=np.int64)
-                    mark[mine] = False
-                    near = np.nonzero(free & (shared / (size + size[i] - shared) >= similarity))[0].tolist()
-                    out += [(min(ids[i], ids[j]), max(ids[i], ids[j])) for j in near]
-                    free[near] = False
-                    queue += near
-        cols = list(zip(*out, strict=True)) or [(), ()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b"])
+            ends, mark = np.cumsum(size), np.zeros(len(values), bool)
 
+            def near(i: int, other: np.ndarray) -> np.ndarray:
+                both = _shared(codes, ends, size, mark, i)[other]
+                return both >= similarity * (size[other] + size[i] - both) - 1e-9
 
-def _in_blocks(filed: DataFrame, value: str, weight: Column, most: int) -> DataFrame:
-    """(x): the rows of filed (key, rep, `value`) gathered by key.  Keys that weigh over
-    `most` are cut into blocks, and each two blocks meet in a row of their own."""
-    weighed = filed.select("key", weight.cast("long").alias("w")).groupBy("key").agg(F.sum("w").alias("w"))
-    large = written(weighed.where(F.col("w") > most).select("key", F.ceil(F.col("w") / most).cast("int").alias("n")))
-    row = F.struct("rep", value)
-    # few postings are large; where they are, their list goes along instead of a shuffle of all rows
-    marked = filed.join(F.broadcast(large) if large.count() <= BROADCAST_KEYS else large, "key", "left")
-    small = marked.where("n is null").groupBy("key").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
-    placed = (
-        marked.where("n is not null").withColumn("k", F.pmod(F.xxhash64("rep"), F.col("n")).cast("int"))
-        .select("key", "k", row.alias("row"), F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("o"))
-        .select("key", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "row")
-    )
-    split = placed.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x"))
-    return small.select("x").unionAll(split.select("x"))
+            out += [(ids[i], ids[j]) for i, j in _forest(len(ids), near)]
+        cols = list(zip(*out, strict=True)) or [(), ()]
+        yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["a", "b"])
 
 
-def _verified(filed: DataFrame, similarity: float) -> DataFrame:
-    """Links (a, b) between rows of filed (key, rep, s) of one key, enough to connect all
-    pairs whose sets s of shingle hashes have the Jaccard similarity."""
-    weight = F.length("s") / F.lit(8) + F.lit(1)
-    return _in_blocks(filed, "s", weight, BLOCK_SHINGLES).mapInArrow(lambda b: _similar(b, similarity), "a long, b long")
+def _in_blocks(filed: DataFrame, sized: DataFrame, row: Column, by: str) -> DataFrame:
+    """filed (key, ...) joined with sized (key, blocks): rows (key, i, j, row).  Rows of a
+    key are dealt to its blocks by the hash of `by`, and each two blocks meet."""
+    dealt = F.pmod(F.xxhash64(by), F.col("blocks")).cast("int").alias("k")
+    other = F.explode(F.sequence(F.lit(0), F.col("blocks").cast("int") - 1)).alias("o")
+    placed = filed.join(sized, "key").select("key", row.alias("row"), dealt, other)
+    return placed.select("key", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "row")
 
 
 def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5) -> DataFrame:
     """(doc_id, component_id) for documents linked by a Jaccard similarity of their word
-    shingles of at least `similarity` (0.8 or more).
-
-    A wide fingerprint per document is filed under some dozens of keys of a few of its
-    bits each; documents of a posting are compared in bits, and groups in which some are
-    near but not surely similar are compared whole on the shingle sets.  Short documents,
-    and those long enough to be similar to one, are filed under the first of their sorted
-    shingles and compared whole in each posting, which misses none.  Documents of one
-    fingerprint collapse first.  Large postings are cut into blocks, and each two blocks
-    meet in a task of their own."""
-    if similarity < 0.8:
+    shingles of at least `similarity` (0.8 or more).  Rows with a null id are left out.
+
+    Fingerprints of some bits guarantee no shared byte at this similarity, so the index is
+    laid over the shingles themselves: two similar sets have a shingle in common among the
+    first fifth of each, in one order of all shingles.  Documents that meet in a posting
+    are filtered by wide fingerprints (by their sets, where short); groups that hang
+    together so are compared whole on their sets, and every link is verified.
+
+    Documents of one shingle set collapse first.  Index rows hold a shingle and a content
+    hash only; shingles of one holder fall in a partial aggregate.  Equal postings are
+    compared once, and postings and groups over a bound in blocks."""
+    if not 0.8 <= similarity <= 1:
         raise ValueError("the fingerprint's limits are laid for a similarity of 0.8 or more")
+    scratch, longest = Scratch(), int(SHORT_SHINGLES / similarity + 1e-9)
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text")).where("doc_id is not null")
+
+    def sets(col: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
+        for at, text in enumerate(col):
+            yield at, shingle_hashes(text.as_py(), words_per_shingle)
 
-    longest = int(SHORT_SHINGLES / similarity + 1e-9)
+    def often(held: list[np.ndarray]) -> pa.RecordBatch:
+        values, counts = np.unique(np.concatenate(held), return_counts=True)
+        values, counts = values[counts >= LEAST_SEEN], counts[counts >= LEAST_SEEN]
+        none = pa.nulls(len(values))
+        cols = [none.cast(pa.int64()), pa.array(values.view(np.int64)), pa.array(counts, pa.int64()), none.cast(pa.int32()), none.cast(pa.binary()), none.cast(pa.binary())]
+        return pa.RecordBatch.from_arrays(cols, names=["doc_id", "h", "c", "n", "fp", "s"])
 
-    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def seen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A row for each document; those without an id are counts of frequent shingles."""
+        held, size = [], 0
         for batch in batches:
             for lo in range(0, len(batch), 256):  # so that few sets are held at once
-                part = batch.slice(lo, 256)
-                sets = [shingle_hashes(t, words_per_shingle) for t in part.column(1).to_pylist()]
-                fps = pa.array([wide_fingerprint(x) for x in sets], pa.binary())
-                few = pa.array([x.tobytes() if 0 < len(x) <= longest else None for x in sets], pa.binary())
-                yield pa.RecordBatch.from_arrays([part.column(0), fps, few], names=["doc_id", "fp", "s"])
-
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text")).where("doc_id is not null")
-    own = written(texts.mapInArrow(prints, "doc_id long, fp binary, s binary"))
-    nodes = written(own.groupBy("fp").agg(F.min(F.struct("doc_id", "s")).alias("r")).select("fp", F.col("r.doc_id").alias("rep"), "r.s"))
-    wide = nodes.where(f"s is null or length(s) > {8 * SHORT_SHINGLES}").select("fp", "rep")
-    places = posting_places(wide.count())
+                part, rows = batch.slice(lo, 256), []
+                for _, x in sets(part.column(1)):
+                    rows.append((*_content(x), len(x), wide_fingerprint(x), x.tobytes() if len(x) <= longest else None))
+                    held.append(x)
+                    size += len(x)
+                    if size >= CHUNK_SHINGLES:
+                        yield often(held)
+                        held, size = [], 0
+                h, c, n, fp, s = zip(*rows, strict=True)
+                cols = [part.column(0), pa.array(h, pa.int64()), pa.array(c, pa.int64()), pa.array(n, pa.int32()), pa.array(fp, pa.binary()), pa.array(s, pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "h", "c", "n", "fp", "s"])
+        if held:
+            yield often(held)
+
+    own = scratch.written(texts.mapInArrow(seen, "doc_id long, h long, c long, n int, fp binary, s binary"))
+    counted = own.where("doc_id is null").groupBy("h").agg(F.sum("c").alias("c"))
+    order = ShingleOrder([r[0] for r in counted.orderBy(F.desc("c"), "h").limit(FREQUENT).select("h").collect()])
+    own = own.where("doc_id is not null")
+    nodes = scratch.written(
+        own.groupBy("h").agg(F.min("doc_id").alias("rep"), F.count("*").alias("rows"), F.min("c").alias("c"), F.min("n").alias("n"), F.first("fp").alias("fp"), F.first("s").alias("s"))
+    )
 
-    def file(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known: set[int] = set()
         for batch in batches:
-            for lo in range(0, len(batch), 512):
-                part = batch.slice(lo, 512)
-                raw = np.frombuffer(b"".join(part.column(0).to_pylist()), np.uint8).reshape(len(part), WIDE_BYTES)
-                bits = np.unpackbits(raw, axis=1)
-                for band, at in enumerate(places):
-                    key = bits[:, at].astype(np.int64) @ (1 << np.arange(len(at)))
-                    yield pa.RecordBatch.from_arrays([pa.array(key + (band << 32)), part.column(1), part.column(0)], names=["key", "rep", "fp"])
-
-    filed = wide.mapInArrow(file, "key long, rep long, fp binary")
-    met = _in_blocks(filed, "fp", F.lit(1), BLOCK_ROWS).mapInArrow(_linked, "a long, b long, bits long")
-    links = written(met.groupBy("a", "b").agg(F.min("bits").alias("bits")))
-
-    # a forest of near pairs says which documents may be one group, not which of them are
-    # similar: groups hung together by more than sure links are compared whole
-    sure = F.col("bits") <= SURE_BITS
-    groups = written(connected_components(links.select("a", "b")))
-    asked = links.where(~sure).select(F.col("a").alias("node")).join(groups, "node").select("component").distinct()
-    wanted = groups.join(asked, "component", "left_semi").select(F.col("node").alias("doc_id"), F.col("component").alias("key"))
-
-    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for lo in range(0, len(batch), 256):
+                keys, owner = [], []
+                for _, x in sets(batch.column(1).slice(lo, 256)):
+                    h = _content(x)[0]
+                    if h in known or not len(x):
+                        continue
+                    if len(known) >= KNOWN:
+                        known.clear()
+                    known.add(h)
+                    keys.append(order.prefix(x, similarity))
+                    owner.append(h)
+                if keys:
+                    flat = pa.array(np.concatenate(keys).view(np.int64))
+                    yield pa.RecordBatch.from_arrays([flat, pa.array(np.repeat(np.array(owner, np.int64), [len(k) for k in keys]))], names=["key", "h"])
+
+    filed = scratch.written(texts.mapInArrow(prefixes, "key long, h long"))
+    held = filed.groupBy("key").agg(F.count("*").alias("n"), F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
+    sized = scratch.written(held.select("key", F.ceil(F.col("n") / BLOCK_ROWS).alias("blocks")))
+    met = _in_blocks(filed, sized, F.col("h"), "h").groupBy("key", "i", "j").agg(F.sort_array(F.collect_set("row")).alias("hs")).where(F.size("hs") > 1)
+    # many shingles have the same holders; one posting of them is enough
+    postings = scratch.written(met.select("hs").distinct().select(F.xxhash64("hs").alias("pid"), F.explode("hs").alias("h")))
+    row = F.struct("h", "n", "fp", "s")
+    joined = postings.join(nodes.select("h", "n", "fp", "s"), "h").groupBy("pid").agg(F.collect_list(row).alias("x"))
+    maybe = joined.select("x").mapInArrow(lambda b: _maybe(b, similarity), "a long, b long")
+    groups = scratch.hold(connected_components(maybe))
+
+    wanted = groups.join(nodes.select("h", "rep", "n"), groups.node == F.col("h")).select(F.col("rep").alias("doc_id"), "h", F.col("component").alias("key"), "n")
+    wanted = scratch.written(wanted)
+
+    def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo in range(0, len(batch), 256):
                 part = batch.slice(lo, 256)
-                found = [shingle_hashes(t, words_per_shingle).tobytes() for t in part.column(2).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(1), part.column(0), pa.array(found, pa.binary())], names=["key", "rep", "s"])
-
-    members = texts.dropDuplicates(["doc_id"]).join(wanted, "doc_id").select("doc_id", "key", "text")
-    verified = _verified(written(members.mapInArrow(sets, "key long, rep long, s binary")), similarity)
-
-    def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for lo in range(0, len(batch), 512):
-                part = batch.slice(lo, 512)
-                keys = [prefix_shingles(np.frombuffer(x, np.uint64), similarity) for x in part.column(1).to_pylist()]
-                at = pa.array(np.repeat(np.arange(len(keys)), [len(x) for x in keys]))
-                flat = pa.array(np.concatenate(keys).view(np.int64))
-                yield pa.RecordBatch.from_arrays([flat, part.column(0).take(at), part.column(1).take(at)], names=["key", "rep", "s"])
+                got = [(k, r, x.tobytes()) for (_, x), k, r, h in zip(sets(part.column(0)), *(part.column(c).to_pylist() for c in (1, 2, 3)), strict=True) if _content(x)[0] == h]
+                cols = list(zip(*got, strict=True)) or [(), (), ()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["key", "rep", "s"])
 
-    short = nodes.where("s is not null").select("rep", "s").mapInArrow(prefixes, "key long, rep long, s binary")
-    found = links.where(sure).select("a", "b").unionAll(verified).unionAll(_verified(short, similarity))
-    comps = connected_components(found)
-    named = written(nodes.join(comps, nodes.rep == comps.node, "left").select("fp", F.coalesce("component", "rep").alias("component_id")))
-    return own.join(named, "fp").select("doc_id", "component_id")
+    members = texts.join(sent_along(wanted.select("doc_id", "h", "key")), "doc_id").select("text", "key", "doc_id", "h")
+    blocks = wanted.groupBy("key").agg(F.ceil(F.sum(F.col("n") + F.lit(1)) / BLOCK_SHINGLES).alias("blocks"))
+    compared = _in_blocks(members.mapInArrow(whole, "key long, rep long, s binary"), sent_along(scratch.written(blocks)), F.struct("rep", "s"), "rep")
+    found = compared.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x")).select("x").mapInArrow(lambda b: _similar(b, similarity), "a long, b long")
+    comps = scratch.hold(connected_components(found))
+    named = nodes.join(comps, nodes.rep == comps.node, "left").select("h", F.col("rows").alias("n"), F.col("c").alias("first"), F.coalesce("component", "rep").alias("component"))
+    # a set that shares its content hash with another's is no copy of it
+    same = F.when(F.col("c") == F.col("first"), F.col("component")).otherwise(F.col("doc_id"))
+    return scratch.last(join_named(own.select("doc_id", "h", "c"), scratch.written(named), "h").select("doc_id", same.alias("component_id")))
 
 
 def keep_one_similar(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5) -> DataFrame:
     """The rows of docs whose id is the smallest of its group of similar documents, as
     in `keep_one`."""
-    found = similar_documents(docs, similarity, words_per_shingle).where("doc_id = component_id").select("doc_id").distinct()
-    return _only(docs, written(found))
+    return _without(docs, similar_documents(docs, similarity, words_per_shingle))

@@ -54,20 +54,49 @@ def test_fingerprint_equals_spark_hash(spark):
 
 @pytest.mark.parametrize("size", [40, 700])
 def test_postings_lose_no_component(size):
-    """Random balls, the larger over the switch to meeting values."""
     rng = random.Random(size)
     base = rng.getrandbits(64)
     fps = {base}
     while len(fps) < size:
-        fps.add(base ^ (1 << rng.randrange(16)) ^ (1 << rng.randrange(16)) ^ (1 << rng.randrange(16)))
+        fps.add(base ^ (1 << rng.randrange(64)) ^ (1 << rng.randrange(16)) ^ (1 << rng.randrange(16)))
         if len(fps) % 50 == 0 or len(fps) > 500:
             fps.add(base ^ rng.getrandbits(16))
     fps = sorted(fps)
-    links = simhash._posting_links(np.array(fps, np.uint64), list(range(len(fps))), 2, list(range(16)))
+    links = simhash._posting_links(np.array(fps, np.uint64), list(range(len(fps))), 2)
     near = {frozenset(x) for x in links}
     assert components(len(fps), lambda a, b: frozenset((a, b)) in near) == components(len(fps), lambda a, b: (fps[a] ^ fps[b]).bit_count() <= 2)
 
 
+@pytest.mark.parametrize("max_bits", [0, 1, 2, 3])
+def test_every_link_meets_and_the_count_filter_rejects(max_bits):
+    rng = random.Random(max_bits)
+    masks = simhash.index_masks(max_bits)
+    fell = 0
+    for _ in range(300):
+        a = rng.getrandbits(64)
+        b = a
+        for bit in rng.sample(range(64), max_bits):
+            b ^= 1 << bit
+        met = [m for m, _ in masks if (a ^ b) & m == 0]
+        assert met and all(any((a ^ b) & x == 0 for x in more) for m, more in masks if m in met)
+        c = a ^ sum(rng.randrange(1, 256) << (8 * p) for p in rng.sample(range(8), 4))  # shares four bytes
+        if max_bits == 2 and any((a ^ c) & m == 0 for m, _ in masks):
+            fell += 1
+            assert simhash._posting_links(np.array([a, c], np.uint64), [1, 2], 2) == []
+    assert fell > 10 or max_bits != 2
+
+
+def test_hot_postings_are_split(spark, monkeypatch):
+    """Many fingerprints that share four bytes; the split keeps the components."""
+    monkeypatch.setattr(simhash, "HOT_ROWS", 20)
+    rng = random.Random(5)
+    fps = sorted({(rng.getrandbits(6) << 40 | rng.getrandbits(3) << 9 | rng.getrandbits(2)) for _ in range(300)})
+    nodes = spark.createDataFrame([(f, i) for i, f in enumerate(fps)], "fp long, rep long")
+    links = {frozenset((r.a, r.b)) for r in simhash.link_fingerprints(nodes).collect()}
+    assert all((fps[min(x)] ^ fps[max(x)]).bit_count() <= 2 for x in links)
+    assert components(len(fps), lambda a, b: frozenset((a, b)) in links) == components(len(fps), lambda a, b: (fps[a] ^ fps[b]).bit_count() <= 2)
+
+
 def test_near_duplicates(spark, sf_dir, make_docs):
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     texts = {r.doc_id: r.text for r in docs.collect()}
@@ -123,17 +152,75 @@ def test_similar_short_documents(make_docs):
     assert got == {i: i - i % 2 for i in range(120)}
 
 
-@pytest.mark.parametrize("rows", [1000, 1 << 23])
-def test_postings_meet_pairs_at_the_border(rows):
-    """Pairs of Jaccard similarity 0.8 with 180 shingles; the two sizes of keys."""
+def test_prefixes_meet_whatever_is_frequent():
+    """Sets of similarity 0.8 or more share a shingle of their first ones in any order."""
     rng = np.random.default_rng(4)
-    places, met = simhash.posting_places(rows), 0
-    at = places if places.max() >= simhash.WIDE_BYTES else (8 * places[:, :, None] + np.arange(8)).reshape(len(places), -1)
-    for _ in range(1000):
-        x = rng.integers(0, 2**63, 200, dtype=np.uint64)
-        a, b = (np.unpackbits(np.frombuffer(simhash.wide_fingerprint(y), np.uint8)) for y in (x[:180], x[20:]))
-        met += (a != b).sum() <= simhash.MAYBE_BITS and bool((a[at] == b[at]).all(axis=1).any())
-    assert met >= 970
+    for _ in range(300):
+        n = int(rng.integers(1, 200))
+        x = rng.integers(0, 2**63, 2 * n, dtype=np.uint64)
+        often = rng.permutation(x)[: rng.integers(0, 2 * n)]
+        order = simhash.ShingleOrder(often.view(np.int64).tolist())
+        a = np.unique(x[:n])
+        k = int(rng.integers(0, n // 8 + 1))
+        b = np.unique(np.r_[x[k:n], x[n : n + k]])
+        both = len(np.intersect1d(a, b))
+        if both >= 0.8 * (len(a) + len(b) - both):
+            assert np.isin(order.prefix(a, 0.8), order.prefix(b, 0.8)).any()
+
+
+def test_wide_fingerprints_pass_pairs_at_the_border():
+    rng, most = np.random.default_rng(4), 0
+    for n in (36, 60, 180, 900):
+        for _ in range(400):
+            x = rng.integers(0, 2**63, n + n // 9, dtype=np.uint64)
+            a, b = (np.unpackbits(np.frombuffer(simhash.wide_fingerprint(y), np.uint8)) for y in (x[:n], x[n // 9 :]))
+            most = max(most, int((a != b).sum()))
+    assert most <= simhash.MAYBE_BITS - 16
+
+
+def test_recall_of_similar_documents_is_whole(spark):
+    """Every pair at 0.8 or more in the given documents is linked, and none below."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    sets = {r.doc_id: set(simhash.shingle_hashes(r.text).tolist()) for r in docs.collect()}
+    ids, holders = sorted(sets), {}
+    for d in ids:
+        for s in sets[d]:
+            holders.setdefault(s, []).append(d)
+    tally = {}
+    for held in holders.values():
+        for i, b in enumerate(held):
+            for a in held[:i]:
+                tally[a, b] = tally.get((a, b), 0) + 1
+    linked = {k for k, both in tally.items() if both >= 0.8 * (len(sets[k[0]]) + len(sets[k[1]]) - both)}
+    empty = [d for d in ids if not sets[d]]
+    linked |= set(zip(empty, empty[1:]))
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(docs).collect()}
+    up = {d: d for d in ids}
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a, b in linked:
+        x, y = sorted((root(a), root(b)))
+        up[y] = x
+    assert len(linked) > 20 and got == {d: root(d) for d in ids}
+
+
+def test_groups_and_postings_in_blocks(spark, make_docs, monkeypatch):
+    """The results are the same where postings and groups are cut into blocks."""
+    rng = random.Random(6)
+    base = ["b%d" % i for i in range(120)]
+    rows = []
+    for i in range(40):
+        own = list(base)
+        own[rng.randrange(120)] = "v%d" % i
+        rows.append(" ".join(own if i % 4 else own + ["tail"] * 60))
+    whole = sorted(map(tuple, simhash.similar_documents(make_docs(rows)).collect()))
+    monkeypatch.setattr(simhash, "BLOCK_ROWS", 5)
+    monkeypatch.setattr(simhash, "BLOCK_SHINGLES", 700)
+    assert sorted(map(tuple, simhash.similar_documents(make_docs(rows)).collect())) == whole
 
 
 def test_connected_components(spark):
