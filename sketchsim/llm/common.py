@@ -129,7 +129,7 @@ class Forest:
         return True
 
 
-def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def contracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Replace links of one partition, some at a time, by a star around each local component."""
     forest = Forest()
 
@@ -148,8 +148,9 @@ def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield from stars()
 
 
-def connected_components(edges: DataFrame) -> DataFrame:
-    """Components of an undirected graph given as rows (a long, b long).
+def connected_components(edges: DataFrame, stars: bool = False) -> DataFrame:
+    """Components of an undirected graph given as rows (a long, b long); stars says that
+    they come from `contracted`, which then needs no Python worker of its own.
 
     Returns (node, component), one row per node that has a link to another node;
     component is its smallest reachable id.  Alternates two star operations until
@@ -159,13 +160,8 @@ def connected_components(edges: DataFrame) -> DataFrame:
     hub's rows can be split over tasks by the skew handling of the join.  `forget` of
     the result deletes its table.
     """
-    links = (
-        edges.select(F.col("a").cast("long"), F.col("b").cast("long"))
-        .where("a is not null and b is not null and a <> b")
-        .mapInArrow(_contract, "a long, b long")
-        .distinct()
-    )
-    now, seen = written(links), None
+    links = edges.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a is not null and b is not null and a <> b")
+    now, seen = written((links if stars else links.mapInArrow(contracted, "a long, b long")).distinct()), None
     while True:
         mark = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if mark[0] == 0 or mark == seen:

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Forest, Scratch, connected_components, join_named, sent_along, whole_text
+from .common import Forest, Scratch, connected_components, contracted, join_named, sent_along, whole_text
 
 HASH_SEED = 42
 #: Rows of a posting over which it is split by further byte positions.
@@ -184,8 +184,8 @@ WIDE_BYTES, MAYBE_BITS = 64, 136
 #: text's fingerprint says too little.
 SHORT_SHINGLES = 32
 #: Rows of a posting that are compared in one task, and shingles of a block of documents
-#: that are compared whole (8 MB of hashes).
-BLOCK_ROWS, BLOCK_SHINGLES = 16_384, 1_000_000
+#: that are compared whole (4 MB of hashes).
+BLOCK_ROWS, BLOCK_SHINGLES = 16_384, 500_000
 #: The most frequent shingles that the order of the index puts last, how often one is seen
 #: among CHUNK_SHINGLES in a row to be counted, and contents a task knows as filed.
 FREQUENT, LEAST_SEEN, CHUNK_SHINGLES, KNOWN = 50_000, 4, 1_000_000, 500_000
@@ -281,8 +281,8 @@ def _maybe(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.
     of the wide fingerprints, and for short texts by the sets themselves."""
     for batch in batches:
         out: list[tuple[int, int]] = []
-        for xs in batch.column(0).to_pylist():
-            rows = sorted({r["h"]: r for r in xs}.values(), key=lambda r: r["h"])
+        for xs in batch.column(0):  # one at a time
+            rows = sorted({r["h"]: r for r in xs.as_py()}.values(), key=lambda r: r["h"])
             words = np.frombuffer(b"".join(r["fp"] for r in rows), np.uint64).reshape(len(rows), WIDE_BYTES // 8)
             n = np.array([r["n"] for r in rows])
             small = np.nonzero([r["s"] is not None for r in rows])[0]
@@ -313,8 +313,8 @@ def _similar(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[p
     """From rows (x) of blocks, a forest of the pairs whose sets reach the similarity."""
     for batch in batches:
         out: list[tuple[int, int]] = []
-        for xs in batch.column(0).to_pylist():
-            rows = sorted({(r["rep"], r["s"]) for r in xs})
+        for xs in batch.column(0):  # one at a time
+            rows = sorted({(r["rep"], r["s"]) for r in xs.as_py()})
             ids, size = [r[0] for r in rows], np.array([len(r[1]) // 8 for r in rows])
             if len(ids) < 2:
                 continue
@@ -421,8 +421,8 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     postings = scratch.written(met.select("hs").distinct().select(F.xxhash64("hs").alias("pid"), F.explode("hs").alias("h")))
     row = F.struct("h", "n", "fp", "s")
     joined = postings.join(nodes.select("h", "n", "fp", "s"), "h").groupBy("pid").agg(F.collect_list(row).alias("x"))
-    maybe = joined.select("x").mapInArrow(lambda b: _maybe(b, similarity), "a long, b long")
-    groups = scratch.hold(connected_components(maybe))
+    maybe = joined.select("x").mapInArrow(lambda b: contracted(_maybe(b, similarity)), "a long, b long")
+    groups = scratch.hold(connected_components(maybe, stars=True))
 
     wanted = groups.join(nodes.select("h", "rep", "n"), groups.node == F.col("h")).select(F.col("rep").alias("doc_id"), "h", F.col("component").alias("key"), "n")
     wanted = scratch.written(wanted)
@@ -438,8 +438,8 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     members = texts.join(sent_along(wanted.select("doc_id", "h", "key")), "doc_id").select("text", "key", "doc_id", "h")
     blocks = wanted.groupBy("key").agg(F.ceil(F.sum(F.col("n") + F.lit(1)) / BLOCK_SHINGLES).alias("blocks"))
     compared = _in_blocks(members.mapInArrow(whole, "key long, rep long, s binary"), sent_along(scratch.written(blocks)), F.struct("rep", "s"), "rep")
-    found = compared.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x")).select("x").mapInArrow(lambda b: _similar(b, similarity), "a long, b long")
-    comps = scratch.hold(connected_components(found))
+    found = compared.groupBy("key", "i", "j").agg(F.collect_list("row").alias("x")).select("x")
+    comps = scratch.hold(connected_components(found.mapInArrow(lambda b: contracted(_similar(b, similarity)), "a long, b long"), stars=True))
     named = nodes.join(comps, nodes.rep == comps.node, "left").select("h", F.col("rows").alias("n"), F.col("c").alias("first"), F.coalesce("component", "rep").alias("component"))
     # a set that shares its content hash with another's is no copy of it
     same = F.when(F.col("c") == F.col("first"), F.col("component")).otherwise(F.col("doc_id"))
