@@ -15,8 +15,14 @@ n - q + 1 - q d of its word q-grams with the text, on diagonals at most 2 d apar
 only windows on diagonals with that many shared q-grams are walked.  This count loses
 no match, and leaves nearly nothing to do in a clean text.
 
-Words are what white space parts, in lower case and without punctuation at the ends.  Null text counts as
-empty.  Items under `min_words` words are no evidence and are left out.
+Words are what white space parts, in lower case and without punctuation at the ends.
+Items under `min_words` words are no evidence within a longer text: they match a text
+that consists of just these words.  Items without words match nothing.
+
+Null text counts as empty.  Texts are read whole.  Repeated documents are judged each,
+rows with a null doc_id too; repeated items are held once, items with a null id are left
+out.  Empty tables, of documents or items, give or remove nothing.  Other columns of
+documents, whatever their names, are ignored or passed on.
 """
 
 from __future__ import annotations
@@ -32,14 +38,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import whole_text
+from .common import whole_text, written
 
 #: Characters that are not part of a word at its ends.
 AROUND = string.punctuation + "\u2018\u2019\u201c\u201d\u00ab\u00bb\u00bf\u00a1\u2026\u2013\u2014\u2022\u00b7"
 #: Share of an item's words that may be edited, and the least words of an item.
 MAX_EDITS, MIN_WORDS = 0.2, 5
 #: Characters of benchmark text that one pass over the documents carries along.
-BLOCK_CHARS = 16_000_000
+BLOCK_CHARS = 4_000_000
 #: Bits of the table that tells most foreign q-grams at one look.
 SIEVE_BITS = 20
 SAMPLED, TABLES_PER_WALK, TARGET_RECALL, MOST_WALKS = 4, 4, 0.98, 64
@@ -107,6 +113,14 @@ def bit_samples(windows: np.ndarray, sizes: np.ndarray, walks: int) -> Iterator[
         yield from keys
 
 
+def _gram_keys(words: list[np.ndarray]) -> np.ndarray:
+    """A hash of q word numbers in a row; q-grams that share one only widen the search."""
+    key = np.zeros(len(words[0]), np.uint64)
+    for w in words:
+        key = _mixed(key ^ (w.view(np.uint64) + np.uint64(1)), 3)
+    return key.view(np.int64)
+
+
 def _slot(keys: np.ndarray) -> np.ndarray:
     return ((keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - SIEVE_BITS)).astype(np.int64)
 
@@ -160,26 +174,30 @@ class Leaks:
     def __init__(self, items: list[tuple[int, str]], max_edits: float = MAX_EDITS, min_words: int = MIN_WORDS, target: float = TARGET_RECALL) -> None:
         self.vocab: dict[str, int] = {}
         self.items: list[tuple[int, list[int], int, int, int]] = []  # id, words, d, q, shared
-        grams: dict[int, dict[tuple, list]] = defaultdict(lambda: defaultdict(list))
+        #: Items too short to be found inside a text, by their words.
+        self.short: dict[tuple[int, ...], list[int]] = defaultdict(list)
+        self.min_words = min_words
+        grams: dict[int, dict[int, list]] = defaultdict(lambda: defaultdict(list))
         for item_id, text in items:
             words = [self.vocab.setdefault(w, len(self.vocab)) for w in words_of(text)]
             n = len(words)
             if n < min_words:
+                if n:
+                    self.short[tuple(words)].append(item_id)
                 continue
             d = int(max_edits * n)
             q = next((q for q in (3, 2, 1) if n - q + 1 - q * d >= 1), 0)
             if not q:
                 raise ValueError("max_edits is too large for word q-grams; take less than a half")
-            for j in range(n - q + 1):
-                grams[q][tuple(words[j : j + q])].append((len(self.items), j))
+            ids = np.array(words, np.int64)
+            for j, key in enumerate(_gram_keys([ids[o : n - q + 1 + o] for o in range(q)]).tolist()):
+                grams[q][key].append((len(self.items), j))
             self.items.append((item_id, words, d, q, n - q + 1 - q * d))
-        self.base = len(self.vocab) + 1
         self.words = pa.array(list(self.vocab), pa.string())
-        if self.base >= 1 << 21:
-            raise ValueError("too many distinct words in one block of the benchmark")
+        del self.vocab
         self.grams, self.sieve = {}, {}
         for q, found in grams.items():
-            keys = np.array([self._key(g) for g in found], np.int64)
+            keys = np.array(list(found), np.int64)
             order = np.argsort(keys)
             lists = list(found.values())
             flat = [x for k in order for x in lists[k]]
@@ -195,12 +213,6 @@ class Leaks:
         self.walks = {c: self._walks_for(held, target) for c, held in classes.items()}
         self.tables = {c: self._tables(held, self.walks[c]) for c, held in classes.items()}
 
-    def _key(self, gram) -> int:
-        x = 0
-        for w in gram:
-            x = x * self.base + w
-        return x
-
     def _walks_for(self, held: list[int], target: float) -> int:
         """The fewest walks that find a class's items with all allowed edits at the target
         rate, for each kind of edits; 0 if none does."""
@@ -251,9 +263,7 @@ class Leaks:
                 continue
             known = ids >= 0
             pos = np.nonzero(np.logical_and.reduce([known[o : o + n] for o in range(q)]))[0]
-            key = np.zeros(len(pos), np.int64)
-            for o in range(q):
-                key = key * self.base + ids[pos + o]
+            key = _gram_keys([ids[pos + o] for o in range(q)])
             maybe = self.sieve[q][_slot(key)]
             pos, key = pos[maybe], key[maybe]
             at = np.searchsorted(keys, key)
@@ -301,6 +311,10 @@ class Leaks:
         offsets = begins + np.arange(len(texts) + 1)
         parts = [ids[offsets[t] : offsets[t + 1]] for t in range(len(texts))]
         out: list[list[tuple[int, int, int, int]]] = [[] for _ in texts]
+        if self.short:
+            for t in np.nonzero((np.diff(begins) > 0) & (np.diff(begins) < self.min_words))[0].tolist():
+                own = tuple(parts[t][:-1].tolist())
+                out[t] += [(item_id, 0, len(own), 0) for item_id in self.short.get(own, ())]
         if not len(got) or not self.items:
             return out
         laid: dict[int, set[tuple[int, int, int]]] = defaultdict(set)
@@ -344,24 +358,26 @@ class Leaks:
         return self.find_all(pa.array([text]))[0]
 
 
-def _blocks(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
-    """The benchmark in blocks of bounded size; a larger one takes more passes."""
+def _blocks(benchmark: DataFrame) -> Iterator[list[tuple[int, str]]]:
+    """The benchmark in blocks of bounded size, one at a time on the driver; a larger
+    benchmark takes more passes over the documents."""
     rows = benchmark.where("item_id is not null").select(F.col("item_id").cast("long"), whole_text()).distinct().orderBy("item_id", F.lit(2))
-    blocks, size = [[]], 0
+    block, size = [], 0
     for item_id, text in rows.toLocalIterator():
-        if blocks[-1] and size + len(text) > BLOCK_CHARS:
-            blocks.append([])
-            size = 0
-        blocks[-1].append((item_id, text))
+        if block and size + len(text) > BLOCK_CHARS:
+            yield block
+            block, size = [], 0
+        block.append((item_id, text))
         size += len(text)
-    return blocks
+    yield block
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, max_edits: float = MAX_EDITS, min_words: int = MIN_WORDS) -> DataFrame:
     """(doc_id, item_id, first_word, n_words, distance): the best match of each
-    benchmark item in each document that holds one."""
+    benchmark item in each document that holds one.  Where the benchmark takes more than
+    one pass, the passes before the last are written."""
     part = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    out = None
+    out, last = None, None
     for block in _blocks(benchmark):
         leaks = Leaks(block, max_edits, min_words)
 
@@ -374,16 +390,18 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, max_edits: float = MAX_EDI
                 cols = list(zip(*rows, strict=True)) or [()] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "item_id", "first_word", "n_words", "distance"])
 
-        found = part.mapInArrow(run, "doc_id long, item_id long, first_word long, n_words long, distance long")
-        out = found if out is None else out.unionAll(found)
-    return out
+        if last is not None:
+            done = written(last)
+            out = done if out is None else out.unionAll(done)
+        last = part.mapInArrow(run, "doc_id long, item_id long, first_word long, n_words long, distance long")
+    return last if out is None else out.unionAll(last)
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame, max_edits: float = MAX_EDITS, min_words: int = MIN_WORDS) -> DataFrame:
     """The rows of docs whose text holds no benchmark item, all columns as they were.
     One map per block of the benchmark; nothing is shuffled."""
-    at = docs.columns.index("text")
-    for block in _blocks(benchmark):
+    at, own = docs.columns.index("text"), docs
+    for k, block in enumerate(_blocks(benchmark)):
         leaks = Leaks(block, max_edits, min_words)
 
         def run(batches: Iterator[pa.RecordBatch], leaks=leaks) -> Iterator[pa.RecordBatch]:
@@ -393,5 +411,5 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, max_edits: float = MAX_EDI
                     found = leaks.find_all(part.column(at))
                     yield part.filter(pa.array([not f for f in found], pa.bool_()))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = (written(docs) if k else own).mapInArrow(run, own.schema)
     return docs

@@ -7,7 +7,10 @@ value) that a whole batch descends together in numpy.
 
 Fitting takes a bounded sample of labelled rows (`max_rows`, by hash of the id);
 scoring reads every whole text.  Null text counts as empty and gets the score of an
-empty document.  Without any labelled row the score is the constant 0.5.
+empty document.  Without any labelled row the score is the constant 0.5.  Repeated rows
+are scored each, rows with a null id too; a labelled id that repeats is fitted on once,
+with its least text.  An empty table gives an empty one.  Other columns, whatever their
+names, are ignored by scores and passed on by `keep_good`.
 """
 
 from __future__ import annotations
@@ -171,9 +174,9 @@ def held_out(id_col: str = "doc_id"):
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_rows: int = MAX_TRAINING_ROWS, balanced: bool = False) -> DataFrame:
-    """(doc_id, y, text): at most max_rows labelled rows outside the held-out part,
-    smallest hash of the id first; `balanced` takes up to half of them from each label.
-    The chosen labels are few enough to broadcast."""
+    """(doc_id, y, text): at most max_rows labelled rows outside the held-out part, one for
+    an id, smallest hash of the id first; `balanced` takes up to half of them from each
+    label.  The chosen labels are few enough to broadcast."""
     known = (
         labels.select(F.col("doc_id").cast("long"), F.col(label).cast("int").alias("y"))
         .where(F.col("doc_id").isNotNull() & F.col("y").isNotNull() & ~held_out())
@@ -188,7 +191,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_rows: int
     else:
         chosen = first(known, max_rows)
     part = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    return part.join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text")
+    return part.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.max("y").alias("y"), F.min("text").alias("text"))
 
 
 def _with_statistics(df: DataFrame, keep: str) -> DataFrame:

@@ -14,7 +14,10 @@ the segmentations of the chunks are remembered: a text costs one look-up per wor
 Both properties are read off the vocabulary; where one fails, the cuts are fewer.
 
 Null text counts as empty and has no ids.  Any text comes back unchanged by
-decoding, save that models with other normalisers than identity are refused.
+decoding, save that models with other normalisers than identity are refused.  Texts are
+encoded whole, however long; repeated rows and rows with a null id each; an empty table
+gives an empty one.  Own columns named ids, n_tokens or decoded_same are replaced, all
+others pass.
 """
 
 from __future__ import annotations
@@ -158,6 +161,8 @@ class PieceModel:
                     last[end], back[end] = i, size
         out = []
         while n:
+            if not back[n]:
+                raise ValueError("no piece of the vocabulary ends here as the merges would leave it")
             out.append(last[n])
             n -= back[n]
         return out[::-1]

@@ -8,7 +8,11 @@ different ones to different ones, in every document; check digits come out valid
 dates are dates.  Values that do not validate stay as they are.
 
 Null text stays null and has no pseudonyms; empty and very long texts are handled
-whole; repeated rows and other columns pass unchanged.
+whole; repeated rows, rows with null ids and other columns pass unchanged; an empty table
+gives an empty one.  Where the table has a column of the name given for the counts, that
+column is replaced.
+
+The key is the caller's secret: with it, and only with it, `back` undoes the pseudonyms.
 """
 
 from __future__ import annotations
@@ -20,19 +24,19 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Stand-in key for tests; production runs pass their own secret.
-DEFAULT_KEY = b"replace this key"
+#: Session setting that holds the secret key, and the stand-in used where it is unset.
+KEY_SETTING, TEST_KEY = "spark.sketchsim.pseudonym.key", b"replace this key"
 ROUNDS = 8
 KINDS = ("email", "iban", "ipv4", "phone", "date", "ssn", "card")
 
 _PATTERN = re.compile(
-    r"(?P<email>(?<![A-Za-z0-9._%+-])[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+)"
+    r"(?P<email>(?<![\w.%+-])\w[\w.%+-]*@[^\W_](?:[\w-]*[^\W_])?(?:\.[^\W_](?:[\w-]*[^\W_])?)+)"
     r"|(?P<iban>(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:[A-Z0-9]{11,30}|(?: [A-Z0-9]{4}){2,7}(?: [A-Z0-9]{1,3})?)(?![A-Za-z0-9]))"
     r"|(?P<ipv4>(?<![0-9A-Za-z.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9A-Za-z]|\.[0-9]))"
-    r"|(?P<phone>(?<![0-9A-Za-z+])(?:\+1[ .-]?(?:\([0-9]{3}\)|[0-9]{3})[ .-]?[0-9]{3}[ .-]?[0-9]{4}|\+[0-9][0-9 ().-]{6,18}[0-9]|\([0-9]{3}\) ?[0-9]{3}-[0-9]{4}|[0-9]{3}-[0-9]{3}-[0-9]{4})(?![0-9A-Za-z]))"
+    r"|(?P<phone>(?<![0-9A-Za-z+])(?:\+1[ .-]?(?:\([0-9]{3}\)|[0-9]{3})[ .-]?[0-9]{3}[ .-]?[0-9]{4}|\+[0-9][0-9 ().-]{6,18}[0-9]|\([0-9]{3}\) ?[0-9]{3}-[0-9]{4}|[0-9]{3}-[0-9]{3}-[0-9]{4}|0[1-9][0-9]{1,4}[ /-][0-9]{5,8})(?![0-9A-Za-z]|[.-][0-9]))"
     r"|(?P<date>(?<![0-9A-Za-z./-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}|[0-9]{2}\.[0-9]{2}\.[0-9]{4})(?![0-9A-Za-z/]|[.-][0-9]))"
     r"|(?P<ssn>(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z]|-[0-9]))"
     r"|(?P<card>(?<![0-9A-Za-z])(?:[0-9]{13,19}|[0-9]{4}(?P<gap4>[ -])[0-9]{4}(?P=gap4)[0-9]{4}(?P=gap4)[0-9]{1,7}|[0-9]{4}(?P<gap6>[ -])[0-9]{6}(?P=gap6)[0-9]{5})(?![0-9A-Za-z]))"
@@ -133,7 +137,7 @@ def _phone(f: Feistel, v: str, back: bool) -> str:
     digits = re.sub("[^0-9]", "", v)
     if not 8 <= len(digits) <= 15:
         return v
-    keep = 1 if v[0] == "+" else 0
+    keep = 1 if v[0] in "+0" else 0
     if len(digits) == 10 + keep and digits[:keep] in ("", "1"):
         plan = lambda x: x // 10**9 >= 2 and x // 10**6 % 10 >= 2  # noqa: E731  area and exchange start at 2
         x = int(digits[keep:])
@@ -144,7 +148,8 @@ def _phone(f: Feistel, v: str, back: bool) -> str:
     return _relaid(v, digits[:keep] + f"{f.permute(int(digits[keep:]), 10**n, f'phone{digits[:keep]}', back=back):0{n}d}")
 
 
-_FIRST, _LAST = datetime.date(1900, 1, 1).toordinal(), datetime.date(2099, 12, 31).toordinal()
+#: Dates of these years are permuted among themselves, all others among the rest.
+_FIRST, _LAST, _END = datetime.date(1900, 1, 1).toordinal(), datetime.date(2099, 12, 31).toordinal(), datetime.date.max.toordinal()
 
 
 def _date(f: Feistel, v: str, back: bool) -> str:
@@ -156,10 +161,13 @@ def _date(f: Feistel, v: str, back: bool) -> str:
             day = datetime.date(a[y], a[m], a[d]).toordinal()
         except ValueError:
             continue
-        if not _FIRST <= day <= _LAST:
-            return v
-        late = (lambda x: datetime.date.fromordinal(_FIRST + x).day > 12) if (y, m) == (2, 0) else (lambda _: True)
-        new = datetime.date.fromordinal(_FIRST + f.permute(day - _FIRST, _LAST - _FIRST + 1, f"date{mark}{m}", late, back))
+        usual = _FIRST <= day <= _LAST
+        lo, hi = (_FIRST, _LAST) if usual else (1, _END)
+
+        def valid(x: int, lo=lo, usual=usual, late=(y, m) == (2, 0)) -> bool:
+            return (usual or not _FIRST <= lo + x <= _LAST) and not (late and datetime.date.fromordinal(lo + x).day <= 12)
+
+        new = datetime.date.fromordinal(lo + f.permute(day - lo, hi - lo + 1, f"date{mark}{m}", valid, back))
         out = {y: f"{new.year:04d}", m: f"{new.month:02d}", d: f"{new.day:02d}"}
         return mark.join(out[i] for i in range(3))
     return v
@@ -185,7 +193,13 @@ _RULES: dict[str, Callable[[Feistel, str, bool], str]] = {
 }
 
 
-def pseudonymise(text: str, key: bytes = DEFAULT_KEY, back: bool = False) -> tuple[str, dict[str, int]]:
+def session_key(spark: SparkSession) -> bytes:
+    """The key in the session's settings; a stand-in that protects nothing where unset."""
+    own = spark.conf.get(KEY_SETTING, None)
+    return own.encode() if own else TEST_KEY
+
+
+def pseudonymise(text: str, key: bytes, back: bool = False) -> tuple[str, dict[str, int]]:
     """The text with pseudonyms and their count by kind; `back` undoes it."""
     f, counts = Feistel(key), dict.fromkeys(KINDS, 0)
 
@@ -198,14 +212,15 @@ def pseudonymise(text: str, key: bytes = DEFAULT_KEY, back: bool = False) -> tup
     return _PATTERN.sub(swap, text), counts
 
 
-def pseudonymise_texts(docs: DataFrame, key: bytes = DEFAULT_KEY, text_col: str = "text", count_col: str | None = None) -> DataFrame:
-    """docs with its texts pseudonymised; count_col, if named, holds replacements by kind.
+def pseudonymise_texts(docs: DataFrame, key: bytes, text_col: str = "text", count_col: str | None = None) -> DataFrame:
+    """docs with its texts pseudonymised; count_col, if named, holds replacements by kind,
+    as the last column.
 
     One pass without shuffle: texts without a digit or an at sign are passed through
     as they came, in Arrow."""
-    at = docs.columns.index(text_col)
-    schema = docs.select(*[c for c in docs.columns]).schema
-    out = schema
+    if count_col:
+        docs = docs.drop(count_col)
+    at, out = docs.columns.index(text_col), docs.schema
     if count_col:
         out = docs.withColumn(count_col, F.create_map().cast("map<string,int>")).schema
 

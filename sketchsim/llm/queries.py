@@ -18,18 +18,18 @@ def op1_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every document's text with pseudonyms, and how many of each kind it got."""
-    from .pseudonyms import KINDS, pseudonymise_texts
+    from .pseudonyms import KINDS, pseudonymise_texts, session_key
 
-    done = pseudonymise_texts(_table(spark, sf_dir, "documents").select("doc_id", "text"), count_col="counts")
+    done = pseudonymise_texts(_table(spark, sf_dir, "documents").select("doc_id", "text"), session_key(spark), count_col="counts")
     tallies = [F.coalesce(F.col("counts")[k], F.lit(0)).cast("long").alias(f"n_{k}") for k in KINDS]
     return done.select("doc_id", "text", *tallies)
 
 
 def op3_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .urlrules import judge_urls, label_by_seeds, mine_rules
+    from .urlrules import judge_urls, label_urls, mine_rules
 
     pages = _table(spark, sf_dir, "pages")
-    return judge_urls(pages, mine_rules(label_by_seeds(pages)))
+    return judge_urls(pages, mine_rules(label_urls(pages)))
 
 
 def op4_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

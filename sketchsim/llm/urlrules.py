@@ -10,7 +10,9 @@ A given rule is (host, path): it fits its host and all subdomains where the URL'
 starts with the rule's; the longest wins, and its verdict stands over the mined ones.
 
 A null URL or one without `://` has an empty host and path and no token, so it is
-allowed unless a given rule says otherwise.  Repeated rows are judged each.
+allowed unless a given rule says otherwise.  URLs are read whole.  Repeated rows and rows
+with a null id are judged each; an empty table gives an empty one; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -32,10 +34,10 @@ GIVEN = (
     ("example.com", "/de/", "block"),
     ("org", "/fr/", "allow"),
 )
-#: Words of a host that label a URL `block` where no labels are given.
+#: Words of a host that label a URL `block` where no label and no given rule does.
 SEEDS = ("spam", "pills", "casino", "viagra", "porn", "xxx", "adult", "betting", "loans", "replica")
 #: Most labelled URLs that rules are mined from, and the bounds of a rule.
-MAX_TRAINING_ROWS, MIN_SUPPORT, MIN_CONFIDENCE, MAX_TOKENS = 50_000, 0.001, 0.9, 3
+MAX_TRAINING_ROWS, MIN_SUPPORT, MIN_CONFIDENCE = 50_000, 0.001, 0.9
 _LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 _HOST, _PATH = re.compile(r"[^/?#]*"), re.compile(r"[^?#]*")
 
@@ -65,13 +67,6 @@ def tokens(url: str | None) -> list[str]:
     return sorted(out | {f"q:{p.partition('=')[0]}" for p in query.split("&") if p})
 
 
-def label_by_seeds(urls: DataFrame, url_col: str = "url", seeds: tuple[str, ...] = SEEDS) -> DataFrame:
-    """(url, label): `block` where a word of the host is a seed, else `allow`."""
-    host = F.lower(F.regexp_extract(F.col(url_col), r"://([^/?#]*)", 1))
-    named = F.exists(F.split(host, "[.-]"), lambda w: w.isin(*seeds))
-    return urls.select(F.col(url_col).alias("url"), F.when(F.coalesce(named, F.lit(False)), "block").otherwise("allow").alias("label"))
-
-
 @dataclass
 class UrlRules:
     """Mined rules as (tokens, confidence, support), and their inverted index."""
@@ -104,21 +99,40 @@ class UrlRules:
         return host, path, None, "block" if self.mined(url) else "allow"
 
 
-def mine_rules(
-    labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, max_rows: int = MAX_TRAINING_ROWS, max_tokens: int = MAX_TOKENS
-) -> UrlRules:
+def label_urls(urls: DataFrame, url_col: str = "url", seeds: tuple[str, ...] = SEEDS, given: tuple[tuple[str, str, str], ...] = GIVEN) -> DataFrame:
+    """(url, label), label `block` or `allow`: the verdict of the given rule that covers the
+    URL; else `block` where a word of the host is a seed."""
+    rules, words = UrlRules([], given), {f"w:{w}" for w in seeds}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            said = []
+            for u in batch.column(0).to_pylist():
+                _, _, rule, verdict = rules.judge(u)
+                said.append(verdict if rule or words.isdisjoint(tokens(u)) else "block")
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(said, pa.string())], names=["url", "label"])
+
+    return urls.select(F.col(url_col).cast("string").alias("url")).mapInArrow(run, "url string, label string")
+
+
+def mine_rules(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, max_rows: int = MAX_TRAINING_ROWS) -> UrlRules:
     """Mine (url, label) rows; at most max_rows different URLs, smallest hash first.
 
     The rules that reach the driver are bounded by the support over that sample."""
-    split = F.udf(lambda u: ["=block" if u[1] == "block" else "=allow", *tokens(u[0])], "array<string>")
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)
+            made = [["=block" if label == "block" else "=allow", *tokens(u)] for u, label in rows]
+            yield pa.RecordBatch.from_arrays([pa.array(made, pa.list_(pa.string()))], names=["items"])
+
     sample = labelled.where("url is not null").select("url", "label").distinct().orderBy(F.xxhash64("url"), "url", "label").limit(max_rows)
-    items = sample.select(split(F.struct("url", "label")).alias("items")).repartition(8)
+    items = sample.mapInArrow(split, "items array<string>").repartition(8)
     if not items.take(1):
         return UrlRules([])
     model = FPGrowth(itemsCol="items", minSupport=min_support, minConfidence=min_confidence).fit(items)
     found = (
         model.associationRules.where((F.size("consequent") == 1) & (F.col("consequent")[0] == "=block"))
-        .where((F.size("antecedent") <= max_tokens) & ~F.array_contains("antecedent", "=allow"))
+        .where(~F.array_contains("antecedent", "=allow"))
         .select(F.array_sort("antecedent").alias("needs"), "confidence", "support")
     )
     rules: list[tuple[tuple[str, ...], float, float]] = []

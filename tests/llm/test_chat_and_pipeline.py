@@ -54,7 +54,41 @@ def test_pipeline_against_stages_in_plain_python(spark, sf_dir):
                     up[r[1]] = r[0]
     rows = [r for r in rows if root(r[0]) == r[0]]
     leaks = decontaminate.Leaks([(r.item_id, r.text) for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()])
-    rows = [(d, pseudonyms.pseudonymise(t)[0]) for d, t in rows if not leaks.find(t)]
+    rows = [(d, pseudonyms.pseudonymise(t, pseudonyms.session_key(spark))[0]) for d, t in rows if not leaks.find(t)]
     model = pieces.PieceModel(open(pieces.default_model(), "rb").read())
     assert {d: (t, model.encode(t)) for d, t in rows} == {d: (r.text, r.ids) for d, r in out.items()}
     assert all(r.decoded_same for r in out.values())
+
+
+def test_stages_with_odd_and_empty_tables(spark, sf_dir):
+    """Null and repeated ids, null and empty texts, extra columns of clashing names."""
+    import corpus_pipeline as p
+
+    schema = "doc_id long, text string, lang string, source string, n_chars long, score double, ids string, h long, extra map<string,int>"
+    rows = [(1, None, "en", "s", 0, 1.0, "x", 1, {"a": 1}), (None, "null id", "en", None, 7, 1.0, "x", 1, None), (2, "", "en", "s", 0, None, "y", 2, {}), (2, "", "en", "s", 0, None, "y", 2, {}), (5, "word " * 30000, "en", "s", 1, 2.0, None, 3, None)]
+    docs = spark.createDataFrame(rows, schema)
+    for name, stage in p.STAGES:
+        for table in (docs, docs.where("false")):
+            out = stage(spark, table, sf_dir)
+            got = out.collect()
+            assert out.columns[: len(docs.columns)] == docs.columns or name == "pieces"
+            assert len(got) <= table.count() and (name != "near_dedup" or sorted(r.doc_id or -1 for r in got) == ([-1, 1, 5] if table is docs else []))
+
+
+def test_registered_queries_run(spark, sf_dir):
+    """Each query's columns, over its whole table."""
+    import __spark_entry__
+
+    first = {
+        "op2": ["doc_id", "text"], "op3": ["page_id", "host", "path", "rule", "verdict"], "op4": ["doc_id", "item_id"], "op5": ["vec_id", "n_links", "component_id", "kept"],
+        "op6": ["doc_id", "expected_severity", "grade"], "op7": ["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans"],
+        "op8": ["doc_id", "held_out", "score", "predicted"], "op10": ["doc_id", "ids", "n_tokens", "decoded_same"],
+    }
+    tables = {"op3": "pages", "op5": "embeddings"}
+    for name, run in __spark_entry__.queries().items():
+        op = name.partition("_")[0]
+        if op in first:
+            out = run(spark, sf_dir)
+            assert out.columns[: len(first[op])] == first[op]
+            count = spark.read.parquet(f"{sf_dir}/{tables.get(op, 'documents')}.parquet").count()
+            assert out.count() == count or op == "op4"
