@@ -12,11 +12,12 @@ at the threshold is missed with probability at most `miss`, taking bits to diffe
 the probability of its angle; closer pairs are missed less.  The substring's length
 grows with the logarithm of the row count, so tables keep few rows a bucket.  Buckets
 over BLOCK rows are cut into blocks, and each two blocks are compared in a task of
-their own.
+their own.  Index rows hold a table key, a vector's number and one code word.
 
-Vectors that are null, zero or hold null or non-finite parts, or whose length is not
-the sample's commonest, link with nothing.  Equal vectors collapse before the search.
-Repeated ids keep a row each, and a null id links with nothing; empty tables are fine.
+Vectors of each length that occurs are searched among themselves, with rotations of
+their own.  Vectors that are null, zero or hold null or non-finite parts link with
+nothing.  Equal vectors collapse before the search.  Repeated ids keep a row each, and a
+null id links with nothing; empty tables give empty ones; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,11 +30,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import connected_components, written
+from .common import Scratch, connected_components, join_named, sent_along
 
 #: Most vectors the rotation is fitted on, rows compared at once, and substring bits.
 MAX_TRAINING_ROWS, BLOCK, LEAST_BITS = 20_000, 2_048, 16
 CODE_BITS = 64
+#: A table's key: its number above the bits of the meeting value.
+MID_BITS = 48
 
 
 def fit_rotation(x: np.ndarray, bits: int, seed: int, rounds: int = 30) -> np.ndarray:
@@ -52,7 +55,7 @@ def fit_rotation(x: np.ndarray, bits: int, seed: int, rounds: int = 30) -> np.nd
 
 def plan_tables(rows: int, bits: int, threshold: float, miss: float) -> tuple[int, int, int]:
     """(substring bits, tables a code, codes) for a miss rate at the threshold."""
-    sub = min(bits, max(LEAST_BITS, math.ceil(math.log2(max(2, rows)))))
+    sub = min(bits, MID_BITS, max(LEAST_BITS, math.ceil(math.log2(max(2, rows)))))
     per = max(1, bits // sub)
     p = math.acos(max(-1.0, min(1.0, threshold))) / math.pi
     hit = sum(math.comb(sub, k) * p**k * (1 - p) ** (sub - k) for k in range(3))
@@ -61,30 +64,31 @@ def plan_tables(rows: int, bits: int, threshold: float, miss: float) -> tuple[in
 
 
 def _compare(batches: Iterator[pa.RecordBatch], sub: int, per: int, far: int) -> Iterator[pa.RecordBatch]:
-    """Pairs of a bucket, or of two blocks of one, whose codes are near; a pair is
-    given by the first table it meets in, and there by the lesser meeting value."""
+    """Pairs of a bucket, or of two blocks of one, whose code words are near.  Among the
+    tables of one code a pair is given once: by the first table it meets in, and there by
+    the lesser meeting value."""
     mask = np.uint64((1 << sub) - 1)
     for batch in batches:
-        tables, mids, left, right = (batch.column(i).to_pylist() for i in range(4))
         a_out, b_out = [], []
-        for table, mid, xs, ys in zip(tables, mids, left, right, strict=True):
-            own = ys is None
-            ids = [np.array([r["node"] for r in rows], np.int64) for rows in (xs, xs if own else ys)]
-            codes = [np.array([r["codes"] for r in rows], np.int64).view(np.uint64) for rows in (xs, xs if own else ys)]
+        for key, xs, ys in zip(*(batch.column(i) for i in range(3)), strict=True):
+            table, mid = key.as_py() >> MID_BITS, key.as_py() & ((1 << MID_BITS) - 1)
+            xs, own = xs.as_py(), not ys.is_valid
+            sides = (xs, xs if own else ys.as_py())
+            ids = [np.array([r["node"] for r in rows], np.int64) for rows in sides]
+            codes = [np.array([r["code"] for r in rows], np.int64).view(np.uint64) for rows in sides]
+            shift = np.uint64(table % per * sub)
             for lo in range(0, len(ids[0]), 512):
-                a, ca = ids[0][lo : lo + 512], codes[0][lo : lo + 512]
-                b, cb = ids[1], codes[1]
-                diff = [ca[:, None, c] ^ cb[None, :, c] for c in range(ca.shape[1])]
-                ok = sum(np.bitwise_count(d).astype(np.int64) for d in diff) <= far
+                a, ca, b, cb = ids[0][lo : lo + 512], codes[0][lo : lo + 512], ids[1], codes[1]
+                diff = ca[:, None] ^ cb[None, :]
+                ok = np.bitwise_count(diff) <= far
                 if own:
                     ok &= a[:, None] < b[None, :]
-                for t in range(table):
-                    ok &= np.bitwise_count((diff[t // per] >> np.uint64(t % per * sub)) & mask) > 2
+                for t in range(table % per):
+                    ok &= np.bitwise_count((diff >> np.uint64(t * sub)) & mask) > 2
                 i, j = np.nonzero(ok)
                 if not len(i):
                     continue
-                shift = np.uint64(table % per * sub)
-                x, y = (ca[i, table // per] >> shift) & mask, (cb[j, table // per] >> shift) & mask
+                x, y = (ca[i] >> shift) & mask, (cb[j] >> shift) & mask
                 z = x ^ y
                 low = z & (~z + np.uint64(1))  # lowest differing bit
                 one = np.bitwise_count(z) == 1
@@ -97,7 +101,7 @@ def _compare(batches: Iterator[pa.RecordBatch], sub: int, per: int, far: int) ->
         yield pa.RecordBatch.from_arrays([cat(a_out), cat(b_out)], names=["a", "b"])
 
 
-def candidate_pairs(codes: DataFrame, sub: int, per: int, n_codes: int, far: int) -> DataFrame:
+def candidate_pairs(codes: DataFrame, sub: int, per: int, n_codes: int, far: int, scratch: Scratch) -> DataFrame:
     """Distinct pairs (a, b), a < b, of rows (node, codes) that meet in a table."""
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -105,64 +109,42 @@ def candidate_pairs(codes: DataFrame, sub: int, per: int, n_codes: int, far: int
         for batch in batches:
             node = batch.column(0).to_numpy()
             code = np.array(batch.column(1).to_pylist(), np.int64).reshape(len(node), n_codes).view(np.uint64)
+            rows = np.repeat(np.arange(len(node)), len(flips))
             for table in range(per * n_codes):
-                own = (code[:, table // per] >> np.uint64(table % per * sub)) & mask
-                mids = (own[:, None] ^ flips[None, :]).ravel().view(np.int64)
-                rows = np.repeat(np.arange(len(node)), len(flips))
-                flat = code[rows].view(np.int64)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array(np.full(len(mids), table, np.int32)), pa.array(mids), pa.array(node[rows]),
-                        pa.ListArray.from_arrays(pa.array(np.arange(len(mids) + 1, dtype=np.int32) * n_codes), pa.array(flat.ravel())),
-                    ],
-                    names=["t", "mid", "node", "codes"],
-                )
-
-    filed = codes.mapInArrow(spread, "t int, mid long, node long, codes array<long>")
-    sizes = filed.groupBy("t", "mid").count()
-    large = written(sizes.where(F.col("count") > BLOCK).withColumn("n", F.ceil(F.col("count") / BLOCK).cast("int")).select("t", "mid", "n"))
-    row = F.struct("node", "codes")
-    marked = filed.join(F.broadcast(large) if large.limit(100_001).count() <= 100_000 else large, ["t", "mid"], "left")
-    small = marked.where("n is null").groupBy("t", "mid").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
-    small = small.select("t", "mid", "x", F.lit(None).cast("array<struct<node:bigint,codes:array<bigint>>>").alias("y"))
-    block = marked.where("n is not null").withColumn("k", F.pmod(F.xxhash64("node"), F.col("n")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("n") - 1))
-    placed = block.select("t", "mid", "node", "codes", "k", other.alias("o")).select(
-        "t", "mid", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "k", row.alias("row")
-    )
-    split = placed.groupBy("t", "mid", "i", "j").agg(
-        F.collect_list(F.when(F.col("k") == F.col("i"), F.col("row"))).alias("x"),
-        F.when(F.col("i") != F.col("j"), F.collect_list(F.when(F.col("k") != F.col("i"), F.col("row")))).alias("y"),
-    )
-    both = small.unionByName(split.select("t", "mid", "x", "y"))
-    return both.mapInArrow(lambda it: _compare(it, sub, per, far), "a long, b long")
+                word = code[:, table // per]
+                mids = (((word >> np.uint64(table % per * sub)) & mask)[:, None] ^ flips[None, :]).ravel() | np.uint64(table << MID_BITS)
+                yield pa.RecordBatch.from_arrays([pa.array(mids.view(np.int64)), pa.array(node[rows]), pa.array(word[rows].view(np.int64))], names=["key", "node", "code"])
+
+    filed = codes.mapInArrow(spread, "key long, node long, code long")
+    sizes = filed.groupBy("key").count()
+    large = scratch.written(sizes.where(F.col("count") > BLOCK).select("key", F.ceil(F.col("count") / BLOCK).cast("int").alias("n")))
+    row = F.struct("node", "code")
+    if large.isEmpty():
+        both = filed.groupBy("key").agg(F.collect_list(row).alias("x")).where(F.size("x") > 1)
+        both = both.select("key", "x", F.lit(None).cast("array<struct<node:bigint,code:bigint>>").alias("y"))
+    else:
+        marked = filed.join(sent_along(large), "key", "left").withColumn("n", F.coalesce("n", F.lit(1)))
+        placed = marked.withColumn("k", F.pmod(F.xxhash64("node"), F.col("n")).cast("int")).select("key", "node", "code", "k", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("o"))
+        placed = placed.select("key", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "k", row.alias("row"))
+        both = placed.groupBy("key", "i", "j").agg(
+            F.collect_list(F.when(F.col("k") == F.col("i"), F.col("row"))).alias("x"),
+            F.when(F.col("i") != F.col("j"), F.collect_list(F.when(F.col("k") != F.col("i"), F.col("row")))).alias("y"),
+        )
+        both = both.where("size(x) > 1 or size(y) > 0").select("key", "x", "y")
+    pairs = both.mapInArrow(lambda it: _compare(it, sub, per, far), "a long, b long")
+    return pairs.distinct() if n_codes > 1 else pairs
 
 
-def near_vectors(vectors: DataFrame, threshold: float = 0.9, miss: float = 0.03, id_col: str = "vec_id", vec_col: str = "embedding", seed: int = 1) -> DataFrame:
-    """One row per vector: id_col, n_links (other rows linked directly), component_id
-    (smallest id reachable), kept (id_col is that).  Every pair given has a cosine of at
-    least `threshold`."""
-    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).cast("array<double>").alias("v"))
-    usable = F.coalesce(
-        (F.size("v") > 0) & F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0),
-        F.lit(False),
-    )
-    rows = rows.withColumn("ok", usable & F.col("id").isNotNull())
-    sample = rows.where("ok").orderBy(F.xxhash64("id"), "id").limit(MAX_TRAINING_ROWS).select("v").collect()
-    alone = rows.select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.col("id").isNotNull().alias("kept"))
-    if not sample:
-        return alone.withColumnRenamed("id", id_col)
-    sizes = np.array([len(r[0]) for r in sample])
-    size = int(np.bincount(sizes).argmax())
-    x = np.array([r[0] for r in sample if len(r[0]) == size])
+def _searched(nodes: DataFrame, size: int, threshold: float, miss: float, seed: int, scratch: Scratch) -> DataFrame:
+    """(h, n, n_links, component_id) of nodes (h, node, n, v), the different vectors of one
+    length."""
+    sample = nodes.orderBy(F.xxhash64("node"), "node").limit(MAX_TRAINING_ROWS).select("v").collect()
+    x = np.array([r[0] for r in sample], np.float64)
     bits = min(CODE_BITS, size)
-    ok = F.col("ok") & (F.size("v") == size)
-    nodes = written(rows.where(ok).groupBy("v").agg(F.min("id").alias("node"), F.count("*").alias("copies")))
-    total = nodes.count()
-    sub, per, n_codes = plan_tables(total, bits, threshold, miss)
+    sub, per, n_codes = plan_tables(nodes.count(), bits, threshold, miss)
     turns = [fit_rotation(x, bits, seed + c) for c in range(n_codes)]
     p = math.acos(max(-1.0, min(1.0, threshold))) / math.pi
-    far = math.floor(n_codes * bits * p + 4 * math.sqrt(n_codes * bits * p * (1 - p)))
+    far = math.floor(bits * p + 4 * math.sqrt(bits * p * (1 - p)))
 
     def coded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -178,26 +160,47 @@ def near_vectors(vectors: DataFrame, threshold: float = 0.9, miss: float = 0.03,
                 names=["node", "codes"],
             )
 
-    codes = written(nodes.select("node", "v").mapInArrow(coded, "node long, codes array<long>"))
-    pairs = candidate_pairs(codes, sub, per, n_codes, far)
+    codes = scratch.written(nodes.select("node", "v").mapInArrow(coded, "node long, codes array<long>"))
+    pairs = candidate_pairs(codes, sub, per, n_codes, far, scratch)
 
     def dot(a, b):
-        return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, z: s + z)
+        return F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y.cast("double")), F.lit(0.0), lambda s, z: s + z)
 
-    norm = nodes.select("node", "v", "copies", F.sqrt(dot("v", "v")).alias("norm"))
-    left = norm.select(F.col("node").alias("a"), F.col("v").alias("va"), F.col("norm").alias("na"), F.col("copies").alias("ca"))
-    right = norm.select(F.col("node").alias("b"), F.col("v").alias("vb"), F.col("norm").alias("nb"), F.col("copies").alias("cb"))
-    links = written(
+    norm = nodes.select("node", "v", "n", F.sqrt(dot("v", "v")).alias("norm"))
+    left = norm.select(F.col("node").alias("a"), F.col("v").alias("va"), F.col("norm").alias("na"), F.col("n").alias("ca"))
+    right = norm.select(F.col("node").alias("b"), F.col("v").alias("vb"), F.col("norm").alias("nb"), F.col("n").alias("cb"))
+    links = scratch.written(
         pairs.join(left, "a").join(right, "b").where(dot("va", "vb") / (F.col("na") * F.col("nb")) >= threshold).select("a", "b", "ca", "cb")
     )
     degree = links.select(F.col("a").alias("node"), F.col("cb").alias("c")).unionAll(links.select(F.col("b").alias("node"), F.col("ca").alias("c")))
-    degree = written(degree.groupBy("node").agg(F.sum("c").alias("others")))
-    comps = written(connected_components(links.select("a", "b")))
-    known = written(
-        nodes.join(degree, "node", "left").join(comps, "node", "left").select(
-            "v", (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "node").alias("component_id")
+    degree = degree.groupBy("node").agg(F.sum("c").alias("others"))
+    comps = scratch.hold(connected_components(links.select("a", "b")))
+    return scratch.written(
+        nodes.drop("v").join(degree, "node", "left").join(comps, "node", "left").select(
+            "h", "n", (F.coalesce("others", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("component", "node").alias("component_id")
         )
     )
-    linked = rows.where(ok).join(known, "v").select("id", "n_links", "component_id", (F.col("id") == F.col("component_id")).alias("kept"))
-    rest = rows.where(~ok).select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.col("id").isNotNull().alias("kept"))
-    return linked.unionAll(rest).withColumnRenamed("id", id_col)
+
+
+def near_vectors(vectors: DataFrame, threshold: float = 0.9, miss: float = 0.03, id_col: str = "vec_id", vec_col: str = "embedding", seed: int = 1) -> DataFrame:
+    """One row per vector: id_col, n_links (other rows linked directly), component_id
+    (smallest id reachable), kept (id_col is that).  Every pair given has a cosine of at
+    least `threshold`."""
+    scratch = Scratch()
+    rows = vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vec_col).alias("v"))
+    usable = (F.size("v") > 0) & F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0)
+    rows = rows.withColumn("ok", F.coalesce(usable, F.lit(False)) & F.col("id").isNotNull())
+    # a vector's two hashes stand for it wherever its parts are not needed
+    h = F.struct(F.xxhash64("v").alias("p"), F.xxhash64(F.lit(7), "v").alias("q")).alias("h")
+    good = rows.where("ok").select("id", h, "v")
+    alone = rows.where("not ok").select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.col("id").isNotNull().alias("kept"))
+    known = None
+    sizes = sorted(r[0] for r in good.groupBy(F.size("v").alias("size")).count().select("size").collect())
+    for size in sizes:
+        nodes = scratch.written(good.where(F.size("v") == size).groupBy("h").agg(F.min("id").alias("node"), F.count("*").alias("n"), F.first("v").alias("v")))
+        part = _searched(nodes, size, threshold, miss, seed, scratch)
+        known = part if known is None else known.unionByName(part)
+    if known is None:
+        return alone.withColumnRenamed("id", id_col)
+    linked = join_named(good.select("id", "h"), known, "h").select("id", "n_links", "component_id", (F.col("id") == F.col("component_id")).alias("kept"))
+    return scratch.last(linked.unionAll(alone).withColumnRenamed("id", id_col))

@@ -249,6 +249,29 @@ def test_near_vectors_is_brute_force(spark):
     assert got[140][1] == 140 and got[141][1] == 140 and not got[141][2]
     assert all(got[i] == (0, i, True) for i in range(200, 205))
     assert near_vectors(df.where("vec_id < 0")).count() == 0
+    mixed = spark.createDataFrame([(1, [1.0, 2.0, 3.0]), (2, [1.0, 2.0, 3.1]), (3, [5.0, 0.0]), (3, [5.0, 0.0]), (None, [5.0, 0.0]), (9, [1.0, 2.0, -3.0])], "vec_id long, embedding array<double>")
+    wide = mixed.selectExpr("*", "1 AS n_links", "'x' AS h")
+    out = near_vectors(wide)
+    assert out.columns == ["vec_id", "n_links", "component_id", "kept"]
+    assert sorted((r.vec_id or 0, r.n_links, r.component_id or 0) for r in out.collect()) == [(0, 0, 0), (1, 1, 1), (2, 1, 1), (3, 1, 3), (3, 1, 3), (9, 0, 9)]
+
+
+def test_near_vectors_in_blocks_and_recall_at_the_border(spark, monkeypatch):
+    """Pairs just over the threshold; buckets cut into blocks give the same links."""
+    from sketchsim.llm import itq
+
+    rng = np.random.default_rng(7)
+    x = rng.standard_normal((400, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    side = rng.standard_normal((400, 64))
+    side -= (side * x).sum(axis=1, keepdims=True) * x
+    y = 0.905 * x + np.sqrt(1 - 0.905**2) * side / np.linalg.norm(side, axis=1, keepdims=True)
+    rows = [(i, [float(v) for v in r]) for i, r in enumerate(np.concatenate([x, y]))]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    whole = sorted(map(tuple, near_vectors(df).collect()))
+    assert sum(r[1] for r in whole) >= 0.9 * 800
+    monkeypatch.setattr(itq, "BLOCK", 2)
+    assert sorted(map(tuple, near_vectors(df).collect())) == whole
 
 
 def test_plan_grows_with_rows():
