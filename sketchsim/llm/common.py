@@ -97,6 +97,13 @@ def join_named(rows: DataFrame, named: DataFrame, key: str) -> DataFrame:
     return rows.join(F.broadcast(hot), key).unionByName(rest)
 
 
+def slices(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """The batches in short slices, so that few rows are Python objects at a time."""
+    for batch in batches:
+        for lo in range(0, len(batch), rows):
+            yield batch.slice(lo, rows)
+
+
 def whole_text(col: str = "text"):
     """The text of a row; null counts as empty."""
     return F.coalesce(F.col(col).cast("string"), F.lit(""))

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import whole_text
+from .common import slices, whole_text
 
 #: Most labelled rows that a model is fitted on.
 MAX_TRAINING_ROWS = 20_000
@@ -196,7 +196,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_rows: int
 
 def _with_statistics(df: DataFrame, keep: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             rows = [statistics(t) for t in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(rows, pa.list_(pa.float64()))], names=["doc_id", keep, "x"])
 
@@ -214,7 +214,7 @@ def score_quality(docs: DataFrame, trees: Trees, id_col: str = "doc_id", text_co
     """(id_col, score) of every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             x = np.array([statistics(t) for t in batch.column(1).to_pylist()]).reshape(len(batch), len(NAMES))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(trees.score(x))], names=["id", "score"])
 
@@ -228,7 +228,7 @@ def keep_good(docs: DataFrame, trees: Trees, least: float = 0.7) -> DataFrame:
     at = cols.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             texts = batch.column(at).to_pylist()
             x = np.array([statistics(t or "") for t in texts]).reshape(len(texts), len(NAMES))
             yield batch.filter(pa.array(trees.score(x) >= least))

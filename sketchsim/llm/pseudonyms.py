@@ -27,6 +27,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import slices
+
 #: Session setting that holds the secret key, and the stand-in used where it is unset.
 KEY_SETTING, TEST_KEY = "spark.sketchsim.pseudonym.key", b"replace this key"
 ROUNDS = 8
@@ -225,7 +227,7 @@ def pseudonymise_texts(docs: DataFrame, key: bytes, text_col: str = "text", coun
         out = docs.withColumn(count_col, F.create_map().cast("map<string,int>")).schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, 512):
             col = batch.column(at)
             might = pc.fill_null(pc.match_substring_regex(col, "[0-9@]"), False).to_pylist()
             texts, tallies = col.to_pylist() if any(might) else None, [{}] * len(col)

@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import whole_text
+from .common import slices, whole_text
 
 KINDS = ("assign", "access", "hex", "markov")
 #: The base patterns and their least lengths.
@@ -170,7 +170,7 @@ def fit_secrets(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING
     part = part.groupBy("doc_id").agg(F.min("text").alias("text")).select("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, 512):
             secrets, words = set(), set()
             for text in batch.column(0).to_pylist():
                 spans = base_spans(text)
@@ -206,7 +206,7 @@ def scan_secrets(docs: DataFrame, pair: MarkovPair, id_col: str = "doc_id", text
     span = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, 512):
             col = batch.column(1)
             # what no pattern and no token can match is settled in Arrow
             might = pc.or_(

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Forest, Scratch, connected_components, contracted, join_named, sent_along, whole_text
+from .common import Forest, Scratch, connected_components, contracted, join_named, sent_along, slices, whole_text
 
 HASH_SEED = 42
 #: Rows of a posting over which it is split by further byte positions.
@@ -58,7 +58,7 @@ def fingerprints(docs: DataFrame, words_per_shingle: int = 3, id_col: str = "doc
     """(doc_id, fp): fp is the fingerprint as a signed long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             fps = np.array([fingerprint(t, words_per_shingle) for t in batch.column(1).to_pylist()], np.uint64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps.view(np.int64))], names=["doc_id", "fp"])
 
@@ -371,19 +371,18 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     def seen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """A row for each document; those without an id are counts of frequent shingles."""
         held, size = [], 0
-        for batch in batches:
-            for lo in range(0, len(batch), 256):  # so that few sets are held at once
-                part, rows = batch.slice(lo, 256), []
-                for _, x in sets(part.column(1)):
-                    rows.append((*_content(x), len(x), wide_fingerprint(x), x.tobytes() if len(x) <= longest else None))
-                    held.append(x)
-                    size += len(x)
-                    if size >= CHUNK_SHINGLES:
-                        yield often(held)
-                        held, size = [], 0
-                h, c, n, fp, s = zip(*rows, strict=True)
-                cols = [part.column(0), pa.array(h, pa.int64()), pa.array(c, pa.int64()), pa.array(n, pa.int32()), pa.array(fp, pa.binary()), pa.array(s, pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "h", "c", "n", "fp", "s"])
+        for part in slices(batches):
+            rows = []
+            for _, x in sets(part.column(1)):
+                rows.append((*_content(x), len(x), wide_fingerprint(x), x.tobytes() if len(x) <= longest else None))
+                held.append(x)
+                size += len(x)
+                if size >= CHUNK_SHINGLES:
+                    yield often(held)
+                    held, size = [], 0
+            h, c, n, fp, s = zip(*rows, strict=True)
+            cols = [part.column(0), pa.array(h, pa.int64()), pa.array(c, pa.int64()), pa.array(n, pa.int32()), pa.array(fp, pa.binary()), pa.array(s, pa.binary())]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "h", "c", "n", "fp", "s"])
         if held:
             yield often(held)
 
@@ -397,21 +396,20 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
 
     def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: set[int] = set()
-        for batch in batches:
-            for lo in range(0, len(batch), 256):
-                keys, owner = [], []
-                for _, x in sets(batch.column(1).slice(lo, 256)):
-                    h = _content(x)[0]
-                    if h in known or not len(x):
-                        continue
-                    if len(known) >= KNOWN:
-                        known.clear()
-                    known.add(h)
-                    keys.append(order.prefix(x, similarity))
-                    owner.append(h)
-                if keys:
-                    flat = pa.array(np.concatenate(keys).view(np.int64))
-                    yield pa.RecordBatch.from_arrays([flat, pa.array(np.repeat(np.array(owner, np.int64), [len(k) for k in keys]))], names=["key", "h"])
+        for part in slices(batches):
+            keys, owner = [], []
+            for _, x in sets(part.column(1)):
+                h = _content(x)[0]
+                if h in known or not len(x):
+                    continue
+                if len(known) >= KNOWN:
+                    known.clear()
+                known.add(h)
+                keys.append(order.prefix(x, similarity))
+                owner.append(h)
+            if keys:
+                flat = pa.array(np.concatenate(keys).view(np.int64))
+                yield pa.RecordBatch.from_arrays([flat, pa.array(np.repeat(np.array(owner, np.int64), [len(k) for k in keys]))], names=["key", "h"])
 
     filed = scratch.written(texts.mapInArrow(prefixes, "key long, h long"))
     held = filed.groupBy("key").agg(F.count("*").alias("n"), F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
@@ -428,12 +426,10 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     wanted = scratch.written(wanted)
 
     def whole(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for lo in range(0, len(batch), 256):
-                part = batch.slice(lo, 256)
-                got = [(k, r, x.tobytes()) for (_, x), k, r, h in zip(sets(part.column(0)), *(part.column(c).to_pylist() for c in (1, 2, 3)), strict=True) if _content(x)[0] == h]
-                cols = list(zip(*got, strict=True)) or [(), (), ()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["key", "rep", "s"])
+        for part in slices(batches):
+            got = [(k, r, x.tobytes()) for (_, x), k, r, h in zip(sets(part.column(0)), *(part.column(c).to_pylist() for c in (1, 2, 3)), strict=True) if _content(x)[0] == h]
+            cols = list(zip(*got, strict=True)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.binary()), strict=True)], names=["key", "rep", "s"])
 
     members = texts.join(sent_along(wanted.select("doc_id", "h", "key")), "doc_id").select("text", "key", "doc_id", "h")
     blocks = wanted.groupBy("key").agg(F.ceil(F.sum(F.col("n") + F.lit(1)) / BLOCK_SHINGLES).alias("blocks"))

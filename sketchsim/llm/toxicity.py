@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import whole_text
+from .common import slices, whole_text
 from .gbdt import training_rows
 
 #: Most labelled rows to fit on, grades, and most features kept.
@@ -201,7 +201,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAININ
     executors return word counts of the sample only, and the driver keeps word numbers."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             bags = [Counter(WORD.findall(t.lower())) for t in batch.column(2).to_pylist()]
             words, counts = pa.array([" ".join(b) for b in bags], pa.string()), pa.array([list(b.values()) for b in bags], pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), words, counts], names=["doc_id", "y", "words", "counts"])
@@ -225,7 +225,7 @@ def score_toxicity(docs: DataFrame, model: OrdinalModel, id_col: str = "doc_id",
     the likeliest side of each threshold counted up, and whether that is over zero."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches):
             over = np.array([model.exceed(t) for t in batch.column(1).to_pylist()]).reshape(len(batch), -1)
             grade = (over >= 0.5).sum(axis=1)
             yield pa.RecordBatch.from_arrays(
