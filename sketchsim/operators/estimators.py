@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -94,11 +92,3 @@ def xor_to_l1(est: Column | str, width: float, b: int = 1) -> Column:
     """L1 from xor-threshold estimates; from one half on it is the saturated value."""
     e = F.least(expr.col(est), F.lit(0.5))
     return F.lit(float(width)) * (1 - F.pow(1 - 2 * e, F.lit(1.0 / b))) / 2 if b > 1 else F.lit(float(width)) * expr.col(est)
-
-
-def cos_scale(n: int) -> float:
-    return theory.cos_scale(n)
-
-
-def angle(c: float) -> float:
-    return math.acos(max(-1.0, min(1.0, c)))

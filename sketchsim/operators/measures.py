@@ -2,26 +2,41 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import expr
 
 
+#: Vectors among which pairs are drawn, on the mean; of a larger set, those of small hash.
+NODES = 20_000
+
+
+def _share(*parts) -> Column:
+    """Uniform in (0, 1): thirteen hex digits of an md5."""
+    return (F.conv(F.substring(F.md5(F.concat_ws("|", *parts)), 1, 13), 16, 10).cast("bigint") + F.lit(0.5)) / F.lit(2.0**52)
+
+
 def sample_pairs(df: DataFrame, count: int, seed: str = "pairs", metric: str = "l2", max_distance: float | None = None) -> DataFrame:
-    """(id_a, id_b, vec_a, vec_b, d_true): `count` random pairs a < b, or all if fewer.
-
-    All pairs, within the cut-off where one is given, are ranked by a hash, as the SQL of
-    the queries does; each task keeps only its first `count`.  The work is the square of
-    the rows."""
-    a = df.select(F.col("vec_id").alias("id_a"), F.col("vec").alias("vec_a"))
-    b = df.select(F.col("vec_id").alias("id_b"), F.col("vec").alias("vec_b"))
-    order = F.md5(F.concat_ws("|", F.lit(seed), "id_a", "id_b"))
-    pairs = a.join(b, F.col("id_a") < F.col("id_b"))
-    pairs = pairs.withColumn("d_true", expr.METRICS[metric]("vec_a", "vec_b"))
-    if max_distance is not None:
-        pairs = pairs.where(F.col("d_true") <= max_distance)
-    return pairs.orderBy(order, "id_a", "id_b").limit(count)
+    """(id_a, id_b, vec_a, vec_b, d_true): about `count` random pairs a < b, or with
+    max_distance the first `count` pairs within it by hash.
+
+    One rule at every size, as the SQL of the queries says: vectors whose hash is below
+    NODES / rows, and of their pairs those whose hash is below count / pairs.  A pair is
+    drawn by its ids alone; vectors are joined to the drawn pairs only, unless a cut-off
+    asks for the distance first."""
+    rows = df.count()
+    held = df.where(_share(F.lit(f"{seed}-node"), F.col("vec_id").cast("string")) < F.lit(NODES / max(1, rows)))
+    drawn = held.count()
+    a = held.select(F.col("vec_id").alias("id_a"), F.col("vec").alias("vec_a"))
+    b = held.select(F.col("vec_id").alias("id_b"), F.col("vec").alias("vec_b"))
+    ids = (F.lit(seed), F.col("id_a").cast("string"), F.col("id_b").cast("string"))
+    if max_distance is None:
+        rate = count / max(1.0, drawn * (drawn - 1) / 2)
+        pairs = a.select("id_a").join(b.select("id_b"), F.col("id_a") < F.col("id_b")).where(_share(*ids) < F.lit(rate))
+        return pairs.join(a, "id_a").join(b, "id_b").withColumn("d_true", expr.METRICS[metric]("vec_a", "vec_b"))
+    pairs = a.join(b, F.col("id_a") < F.col("id_b")).withColumn("d_true", expr.METRICS[metric]("vec_a", "vec_b"))
+    return pairs.where(F.col("d_true") <= max_distance).orderBy(F.md5(F.concat_ws("|", *ids)), "id_a", "id_b").limit(count)
 
 
 def mse_by_bin(estimates: DataFrame, width: float) -> DataFrame:

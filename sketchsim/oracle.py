@@ -12,6 +12,10 @@ def u(key: str, i: str, j: str) -> str:
     return f"((('0x' || substr(md5('{key}|' || {i} || '|' || {j}), 1, 13))::BIGINT + 0.5) / 4503599627370496.0)"
 
 
+def u1(key: str, i: str) -> str:
+    return f"((('0x' || substr(md5('{key}|' || {i}), 1, 13))::BIGINT + 0.5) / 4503599627370496.0)"
+
+
 def gauss(key: str, i: str = "i", j: str = "j") -> str:
     return f"round(sqrt(-2 * ln({u(key + 'a', i, j)})) * cos(2 * pi() * {u(key + 'b', i, j)}), 9)"
 
@@ -19,17 +23,17 @@ def gauss(key: str, i: str = "i", j: str = "j") -> str:
 VECS = "vecs AS (SELECT vec_id, embedding::DOUBLE[] AS v FROM embeddings)"
 
 
-def stripe(m: int = M, window: float = WINDOW, key: str = "stripe", name: str = "b") -> str:
+def stripe(m: int = M, window: float | str = WINDOW, key: str = "stripe", name: str = "b", n: int = N) -> str:
     return f"""
   f_{name} AS (SELECT i, list(g ORDER BY j) AS a, any_value(ph) AS ph FROM (
-    SELECT i, j, {gauss(key)} AS g, round({window} * {u(key + '-phase', 'i', '0')}, 9) AS ph FROM range({m}) r(i), range({N}) s(j)) GROUP BY i),
+    SELECT i, j, {gauss(key)} AS g, round({window} * {u(key + '-phase', 'i', '0')}, 9) AS ph FROM range({m}) r(i), range({n}) s(j)) GROUP BY i),
   g_{name} AS (SELECT vec_id, i, (list_dot_product(a, v) + ph) / {window} AS g FROM vecs, f_{name}),
   {name} AS (SELECT vec_id, i, ((floor(g)::BIGINT % 2) + 2) % 2 AS bt, least(ceil(g) - g, g - floor(g)) AS w FROM g_{name})"""
 
 
-def half(m: int = M, key: str = "half", name: str = "b") -> str:
+def half(m: int = M, key: str = "half", name: str = "b", n: int = N) -> str:
     return f"""
-  r_{name} AS (SELECT i, j, {gauss(key)} AS g FROM range({m}) r(i), range({N}) s(j)),
+  r_{name} AS (SELECT i, j, {gauss(key)} AS g FROM range({m}) r(i), range({n}) s(j)),
   f_{name} AS (SELECT i, list(g ORDER BY j) AS a, sqrt(sum(g * g)) AS size FROM r_{name} GROUP BY i),
   {name} AS (SELECT vec_id, i, (list_dot_product(a, v) >= 0)::INT AS bt,
     abs(list_dot_product(a, v)) / size / sqrt(list_dot_product(v, v)) AS w FROM vecs, f_{name})"""

@@ -1,22 +1,26 @@
 """Nearest neighbours by exact scan and by staged filtering.
 
-Queries are a stated, small set: they travel to the data in broadcast blocks whose size
-is checked, and every data row meets every query once.  The first stage keeps a
-candidate list per query.  For integer Hamming distances it never ranks all rows: a
-first pass counts rows by (query, distance), at most m + 1 counters a query and task,
-the least sufficient radius follows, and a second pass lets only rows within it on.
+Queries are a stated set: they travel to the data in blocks whose size is checked, and
+every data row meets every query once.  `filter_search` scans packed sketches in numpy,
+with byte tables for the asymmetric stage, and each task emits at most its list of each
+query (see scan.py).  `filter_native` says the same in expressions: for integer Hamming
+distances it first counts rows by (query, distance), at most m + 1 counters a query and
+task, the least sufficient radius follows, and a second pass lets only rows within it on.
 Ties are broken by id everywhere.  A query's own row is not its neighbour.
 """
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import expr
 from ..operators import estimators as est
+from . import scan
 
 #: Queries sent along at once, and the bytes that a block of them may take.
 QUERY_BLOCK, BLOCK_BYTES = 500, 64_000_000
@@ -68,7 +72,24 @@ def blocks(queries: DataFrame, dims: int) -> list[DataFrame]:
     n = -(-count // size)
     if n <= 1:
         return [queries]
-    return [queries.where(F.pmod(F.xxhash64("query_id"), F.lit(2 * n)) == i) for i in range(2 * n)]
+    dealt = [queries.where(F.pmod(F.xxhash64("query_id"), F.lit(2 * n)) == i) for i in range(2 * n)]
+    if max(x.count() for x in dealt) > size:  # the hash deals unevenly: cut by rank instead
+        ranked = queries.withColumn("block", F.floor((F.row_number().over(Window.orderBy("query_id")) - 1) / size))
+        return [ranked.where(F.col("block") == i).drop("block") for i in range(n)]
+    return dealt
+
+
+def held_blocks(queries: DataFrame, bytes_each: int) -> Iterator[tuple[list[int], np.ndarray]]:
+    """(ids, vectors) of queries (query_id, vec), a block of bounded size at a time."""
+    size, ids, rows = max(1, min(QUERY_BLOCK, BLOCK_BYTES // max(1, bytes_each))), [], []
+    for r in queries.select("query_id", "vec").orderBy("query_id").toLocalIterator():
+        ids.append(r[0])
+        rows.append(r[1])
+        if len(ids) == size:
+            yield ids, np.array(rows, np.float64)
+            ids, rows = [], []
+    if ids:
+        yield ids, np.array(rows, np.float64)
 
 
 def _meet(data: DataFrame, queries: DataFrame) -> DataFrame:
@@ -108,23 +129,80 @@ def within_radius(scored: DataFrame, keep: int) -> DataFrame:
 
 def filter_search(
     vectors: DataFrame, sketches: DataFrame, queries: DataFrame, family, k: int = 100, t: int = 20, t2: int = 10,
-    mode: str = "sym_asym", metric: str = "l2", reranked: bool = True, estimate: Column | None = None,
+    mode: str = "sym_asym", metric: str = "l2", reranked: bool = True,
 ) -> DataFrame:
     """Two-step (`sym`, `asym_full`) or three-step (`sym_asym`) search.
 
-    vectors: (vec_id, vec); sketches: (vec_id, words) and what else; queries:
-    (query_id, vec).  Only `words` of the sketch store is scanned; vectors are looked up
-    for the shortlist.  `estimate` may replace the ranking value of the last filter by
-    an expression over est, weight_total, norm and q_norm.  With reranked=False, the
-    result is the order of the sketch distances (column d)."""
+    vectors: (vec_id, vec); sketches: (vec_id, sketch), packed, with vec_bucket where it is
+    a store; queries: (query_id, vec).  Only `sketch` of the sketch store is scanned;
+    vectors are looked up for the shortlist.  With reranked=False, the result is the order
+    of the sketch distances (column d)."""
+    if mode not in MODES:
+        raise ValueError(f"mode is one of {MODES}")
+    last, out = t * k if reranked else k, None
+    for ids, x in held_blocks(queries, 256 * family.m // 8 * 8):
+        bits = family.numpy_bits(x)
+        if mode == "asym_full":
+            short = scan.scan_top(sketches, "sketch", ids, scan.table_scorer(est.byte_tables(x, family)), last)
+            short = short.withColumnRenamed("value", "d")
+        else:
+            first = t2 * t * k if mode == "sym_asym" else last
+            short = scan.scan_top(sketches, "sketch", ids, scan.hamming_scorer(bits), first, mode == "sym_asym")
+            short = short.withColumn("d", F.col("value") / F.lit(float(family.m)))
+            if mode == "sym_asym":
+                short = top(_asym_of(short, est.byte_tables(x, family), ids), "d", last)
+        if reranked:
+            block = queries.sparkSession.createDataFrame([(i, v.tolist()) for i, v in zip(ids, x, strict=True)], "query_id long, vec array<double>")
+            short = rerank(_bucketed(short, vectors), vectors, block, k, metric)
+        short = short.select("query_id", "vec_id", "d", "rk")
+        out = short if out is None else out.unionAll(short)
+    return queries.sparkSession.createDataFrame([], "query_id long, vec_id long, d double, rk int") if out is None else out
+
+
+def _asym_of(candidates: DataFrame, tables: np.ndarray, ids: list[int]) -> DataFrame:
+    """(query_id, vec_id, d): each candidate's sketch against its own query's tables."""
+    place = {q: i for i, q in enumerate(ids)}
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            if not len(batch):
+                continue
+            x = scan.packed(batch.column(2))
+            q = np.array([place[i] for i in batch.column(0).to_pylist()])
+            d = np.zeros(len(x))
+            for k in range(x.shape[1]):
+                d += tables[q, k, x[:, k]]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(d)], names=["query_id", "vec_id", "d"])
+
+    return candidates.select("query_id", "vec_id", "sketch").mapInArrow(run, "query_id long, vec_id long, d double")
+
+
+def _bucketed(candidates: DataFrame, vectors: DataFrame) -> DataFrame:
+    """Candidates with the bucket of their id where the vector store is cut by it, so that
+    dynamic pruning leaves whole buckets unread."""
+    from ..sources.store import bucket
+
+    n = getattr(vectors, "_sketchsim_buckets", None)
+    return candidates.select("query_id", "vec_id", bucket(n)) if n else candidates
+
+
+def filter_native(
+    vectors: DataFrame, sketches: DataFrame, queries: DataFrame, family, k: int = 100, t: int = 20, t2: int = 10,
+    mode: str = "sym_asym", metric: str = "l2", reranked: bool = True, estimate: Column | None = None,
+) -> DataFrame:
+    """`filter_search` in expressions, over sketches (vec_id, words) and what else.
+
+    `estimate` may replace the ranking value of the last filter by an expression over est,
+    weight_total, norm and q_norm."""
     q = est.query_table(queries, family).drop("table")
     if "q_norm" not in q.columns:
         q = q.withColumn("q_norm", expr.norm("vec"))
-    q = q.drop("vec")
     steps = plan(sketches.count(), 0, k, t, t2, mode)
     out = None
     for part in blocks(q, 16 * family.m):
-        pairs = _meet(sketches, part)
+        pairs = _meet(sketches, part.drop("vec"))
         if mode in ("sym", "sym_asym"):
             pairs = pairs.withColumn("ham", expr.hamming("words", "q_words"))
             pairs = within_radius(pairs, steps.first).drop("rk")
@@ -134,19 +212,18 @@ def filter_search(
         if estimate is not None:
             pairs = pairs.withColumn("est", estimate)
         short = top(pairs, "est", steps.second if reranked else k)
+        short = rerank(short.drop("rk"), vectors, part, k, metric) if reranked else short.select("query_id", "vec_id", F.col("est").alias("d"), "rk")
         out = short if out is None else out.unionByName(short)
-    if not reranked:
-        return out.select("query_id", "vec_id", F.col("est").alias("d"), "rk")
-    return rerank(out.drop("rk"), vectors, queries, k, metric)
+    return out
 
 
 def projection_search(vectors: DataFrame, queries: DataFrame, projection, k: int = 100, t: int = 20, metric: str = "l2") -> DataFrame:
     """Filtering by distances of projected vectors, then exact reranking."""
     data = vectors.select("vec_id", projection.column("vec").alias("proj"))
-    q = queries.select("query_id", projection.column("vec").alias("q_proj"))
     keep = plan(vectors.count(), 0, k, t, 1, "proj").second
     out = None
-    for part in blocks(q, projection.d):
-        short = top(_meet(data, part).select("query_id", "vec_id", expr.l2("proj", "q_proj").alias("est")), "est", keep)
+    for part in blocks(queries, 4 * projection.d):
+        near = _meet(data, part.select("query_id", projection.column("vec").alias("q_proj"))).select("query_id", "vec_id", expr.l2("proj", "q_proj").alias("est"))
+        short = rerank(top(near, "est", keep), vectors, part, k, metric)
         out = short if out is None else out.unionAll(short)
-    return rerank(out, vectors, queries, k, metric)
+    return out

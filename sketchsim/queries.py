@@ -10,20 +10,20 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import curves
 from . import experiments as ex
 from . import oracle as o
 from .families import HalfspaceFamily, StripeFamily, XorThresholdFamily
 from .functions import expr, theory
 from .operators import estimators as est
 from .operators import measures, projections
-from .plans.search import exact_knn, filter_search, projection_search
+from .plans.search import _meet, exact_knn, filter_native, filter_search, projection_search
 from .sketching import sketch
 from .sources import features, store
 from .streaming import session_vectors, windowed_vectors
 
 M, N, WINDOW = o.M, o.N, o.WINDOW
 K, T, T2 = o.K, o.T, o.T2
-SIZES = (8, 16, 24, 32, 48, 64)
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
 
@@ -191,8 +191,6 @@ def sketch_collisions(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def scored(spark: SparkSession, sf_dir: str, family: Callable) -> DataFrame:
     """(query_id, vec_id, sym, asym, total, norms) of every query against every other row."""
-    from .plans.search import _meet
-
     v, q = _emb(spark, sf_dir)
     fam = family(v)
     table = est.query_table(q, fam).select("query_id", "q_words", "q_bits", "weights", "weight_total", expr.norm("vec").alias("q_norm"))
@@ -253,8 +251,6 @@ def xor_l1_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("asym_from_table", pairs_sql(FAMILY_SQL["stripe"], "asym", "est"))
 def asym_from_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same estimates from the two-values-a-bit table."""
-    from .plans.search import _meet
-
     v, q = _emb(spark, sf_dir)
     fam = stripe_family()
     pairs = _meet(sketch(v, fam, encoding="bits").select("vec_id", "bits"), est.query_table(q, fam).select("query_id", "table"))
@@ -276,12 +272,15 @@ for _metric in ("l2", "l1", "cos"):
 STEPS = {"two_step": "sym", "three_step": "sym_asym", "asym_full": "asym_full"}
 
 
+def packed(vectors: DataFrame, family) -> DataFrame:
+    return sketch(vectors, family, encoding="packed", engine="arrow").select("vec_id", "sketch")
+
+
 def _search(family: str, mode: str) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         v, q = _emb(spark, sf_dir)
         fam = FAMILIES[family](v)
-        sk = sketch(v, fam).select("vec_id", "words")
-        return _near(filter_search(v, sk, q, fam, K, T, T2, mode, METRIC[family]))
+        return _near(filter_search(v, packed(v, fam), q, fam, K, T, T2, mode, METRIC[family]))
 
     return run
 
@@ -300,7 +299,7 @@ for _family in FAMILIES:
 def estimate_only_stripe(spark: SparkSession, sf_dir: str) -> DataFrame:
     v, q = _emb(spark, sf_dir)
     fam = stripe_family()
-    return _near(filter_search(v, sketch(v, fam).select("vec_id", "words"), q, fam, K, T, T2, "asym_full", "l2", reranked=False))
+    return _near(filter_search(v, packed(v, fam), q, fam, K, T, T2, "asym_full", "l2", reranked=False))
 
 
 _l2_by_norm = f"sqrt(greatest(a.nv * a.nv + b.nv * b.nv - 2 * ({_flip}) * a.nv * b.nv, 0))"
@@ -317,7 +316,29 @@ def filter_halfspace_l2(spark: SparkSession, sf_dir: str) -> DataFrame:
     fam = half_family()
     sk = sketch(v, fam).select("vec_id", "words", expr.norm("vec").alias("norm"))
     value = est.cos_to_l2(est.halfspace_to_cos("est", "asym", N, "weight_total", True), "norm", "q_norm")
-    return _near(filter_search(v, sk, q, fam, K, T, T2, "asym_full", "l2", estimate=value))
+    return _near(filter_native(v, sk, q, fam, K, T, T2, "asym_full", "l2", estimate=value))
+
+
+@register("filter_native_stripe", search_sql("stripe", "sym_asym") + f" {NEAR_SQL} res")
+def filter_native_stripe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three-step search in expressions, the candidates cut by a radius."""
+    v, q = _emb(spark, sf_dir)
+    fam = stripe_family()
+    return _near(filter_native(v, sketch(v, fam).select("vec_id", "words"), q, fam, K, T, T2, "sym_asym", "l2"))
+
+
+def _stored(mode: str) -> Callable[[SparkSession, str], DataFrame]:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        v, q = _emb(spark, sf_dir)
+        fam, path = stripe_family(), store.shared_folder(spark)
+        store.write_stores(v, fam, path)
+        return _near(filter_search(*store.read_stores(spark, path), q, fam, K, T, T2, mode, "l2"))
+
+    return run
+
+
+for _step, _mode in STEPS.items():
+    register(f"stored_{_step}_stripe", search_sql("stripe", _mode) + f" {NEAR_SQL} res")(_stored(_mode))
 
 
 RP_D = 16
@@ -444,9 +465,13 @@ ALL_PAIRS = f"(SELECT a.vec_id AS id_a, b.vec_id AS id_b, {o.DISTANCE['l2'].repl
 MOST_PAIRS, BIN, CUTOFF = 100_000, 0.1, 1.35
 
 
-def pair_sql(cutoff: float | None = None, count: int = MOST_PAIRS) -> str:
-    near = f" WHERE d_true <= {cutoff}" if cutoff else ""
-    return f"pr AS (SELECT * FROM {ALL_PAIRS}{near} ORDER BY md5('pairs|' || id_a || '|' || id_b), id_a, id_b LIMIT {count})"
+def pair_sql(cutoff: float | str | None = None, count: int = MOST_PAIRS) -> str:
+    """CTE `pr`, by the rule of measures.sample_pairs."""
+    held = f"held AS (SELECT * FROM vecs WHERE {o.u1('pairs-node', 'vec_id')} < {measures.NODES}.0 / (SELECT count(*) FROM vecs))"
+    pairs = ALL_PAIRS.replace("FROM vecs a JOIN vecs b", "FROM held a JOIN held b")
+    if cutoff:
+        return f"{held}, pr AS (SELECT * FROM {pairs} WHERE d_true <= {cutoff} ORDER BY md5('pairs|' || id_a || '|' || id_b), id_a, id_b LIMIT {count})"
+    return f"{held}, pr AS (SELECT * FROM {pairs} WHERE {o.u('pairs', 'id_a', 'id_b')} < (SELECT {count}.0 / greatest(1.0, count(*) * (count(*) - 1) / 2) FROM held))"
 
 
 def _pairs(spark: SparkSession, sf_dir: str, cutoff: float | None = None, count: int = MOST_PAIRS) -> DataFrame:
@@ -506,55 +531,7 @@ def projection_bias(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ex.projection_bias(v, _pairs(spark, sf_dir), N, 8, BIN).select("method", "bin", "n", r6("mse", "mse"), r6("bias", "bias"))
 
 
-def _curve(spark: SparkSession, sf_dir: str) -> DataFrame:
-    v, q = _emb(spark, sf_dir)
-    truth = exact_knn(v, q, K)
-    out = None
-    for name, family in (("stripe", stripe_family(8 * SIZES[-1])), ("halfspace", half_family(8 * SIZES[-1]))):
-        part = ex.recall_curve(v, q, family, truth, SIZES, K, T).withColumn("method", F.lit(name))
-        out = part if out is None else out.unionByName(part)
-    return out.select("method", "mode", "bytes", F.round("recall", 6).alias("recall"))
-
-
-def _curve_sql() -> str:
-    m = 8 * SIZES[-1]
-    ctes = [o.VECS, o.exact("l2"), _truth, "sizes AS (SELECT unnest([" + ", ".join(map(str, SIZES)) + "]) AS bytes)"]
-    arms = []
-    for name, own in (("stripe", o.stripe(m, name="sb")), ("halfspace", o.half(m, name="hb"))):
-        b = "sb" if name == "stripe" else "hb"
-        ctes += [
-            own,
-            f"z_{b} AS (SELECT q.vec_id AS qid, d.vec_id AS vec_id, bytes, sum((q.bt <> d.bt)::INT) / (8.0 * bytes) AS sym, sum(CASE WHEN q.bt <> d.bt THEN q.w ELSE 0 END) / (8.0 * bytes) AS asym "
-            f"FROM {b} q JOIN {b} d ON q.i = d.i AND q.vec_id % 100 = 0 AND q.vec_id <> d.vec_id JOIN sizes ON q.i < 8 * bytes GROUP BY 1, 2, 3)",
-        ]
-        for mode in ("sym", "asym"):
-            arms.append(
-                f"SELECT '{name}' AS method, '{mode}' AS mode, bytes, qid AS query_id, vec_id FROM z_{b} QUALIFY row_number() OVER (PARTITION BY qid, bytes ORDER BY {mode}, vec_id) <= {T * K}"
-            )
-    ctes += [
-        f"sh AS ({' UNION ALL '.join(f'({a})' for a in arms)})",
-        f"best AS (SELECT method, mode, bytes, query_id, vec_id FROM sh JOIN e USING (query_id, vec_id) QUALIFY row_number() OVER (PARTITION BY method, mode, bytes, query_id ORDER BY d, vec_id) <= {K})",
-        "curve AS (SELECT method, mode, bytes::INT AS bytes, round(count(truth.rk) / (SELECT count(*) FROM truth), 6) AS recall FROM best LEFT JOIN truth USING (query_id, vec_id) GROUP BY 1, 2, 3)",
-    ]
-    return "WITH " + ", ".join(ctes)
-
-
-@register("recall_curve_l2", _curve_sql() + " SELECT method, mode, bytes, recall FROM curve")
-def recall_curve_l2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _curve(spark, sf_dir)
-
-
-TARGETS = (0.5, 0.7, 0.85, 0.9, 0.95)
-
-
-@register(
-    "min_size_table",
-    _curve_sql() + f", g AS (SELECT unnest({list(TARGETS)}) AS target), z AS (SELECT method, mode, target, min(bytes) FILTER (recall >= target) AS bytes FROM curve, g GROUP BY 1, 2, 3), "
-    "w AS (SELECT method, target, max(bytes) FILTER (mode = 'sym') AS sym_bytes, max(bytes) FILTER (mode = 'asym') AS asym_bytes FROM z GROUP BY 1, 2) SELECT method, target::DOUBLE AS target, sym_bytes::DOUBLE AS sym_bytes, asym_bytes::DOUBLE AS asym_bytes, round(1 - asym_bytes / sym_bytes, 6) + 0.0 AS reduction FROM w",
-)
-def min_size_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    wide = measures.reduction(measures.min_size(_curve(spark, sf_dir), TARGETS))
-    return wide.select("method", "target", F.col("sym_bytes").cast("double").alias("sym_bytes"), F.col("asym_bytes").cast("double").alias("asym_bytes"), r6("reduction", "reduction"))
+curves.register_all(register)
 
 
 @register("window_sweep")
@@ -566,7 +543,7 @@ def window_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _sweep(spark: SparkSession, sf_dir: str, name: str, options: list[tuple], mode: str) -> DataFrame:
     v, q = _emb(spark, sf_dir)
     fam, truth, out = stripe_family(), exact_knn(v, q, K), None
-    sk = sketch(v, fam).select("vec_id", "words")
+    sk = packed(v, fam)
     for t, t2 in options:
         got = measures.recall(filter_search(v, sk, q, fam, K, t, t2, mode), truth, K)
         part = got.select(F.lit(t if name == "t" else t2).alias(name), F.lit(mode).alias("mode"), r6("recall", "recall"))
@@ -585,17 +562,6 @@ def three_step_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _sweep(spark, sf_dir, "t2", [(T, t2) for t2 in (1, 2, 4, 10)], "sym_asym").unionAll(full)
 
 
-@register("recall_curve_l1")
-def recall_curve_l1(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Xor-threshold recall by size for b of 1, 2 and 4."""
-    v, q = _emb(spark, sf_dir)
-    truth, out = exact_knn(v, q, K, "l1"), None
-    for b in (1, 2, 4):
-        part = ex.recall_curve(v, q, xor_family(v, b, 8 * SIZES[-1]), truth, SIZES, K, T, "l1").withColumn("b", F.lit(b))
-        out = part if out is None else out.unionByName(part)
-    return out.select("b", "mode", "bytes", r6("recall", "recall"))
-
-
 # -- theory -----------------------------------------------------------------------------------
 
 
@@ -614,7 +580,8 @@ def theory_cos_mse(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("stripe_curve_measured", f"WITH {o.VECS}, {FAMILY_SQL['stripe']}, {o.pairs()}, {o.exact('l2')} SELECT floor(d / 0.1)::INT AS bin, count(*)::BIGINT AS n, round(avg(sym), 6) AS sym, round(avg(asym), 6) AS asym FROM p_b JOIN e USING (query_id, vec_id) GROUP BY 1")
 def stripe_curve_measured(spark: SparkSession, sf_dir: str) -> DataFrame:
     v, q = _emb(spark, sf_dir)
-    true = exact_knn(v, q, 1 << 30).select("query_id", "vec_id", "d")
+    near = _meet(v, q.select("query_id", F.col("vec").alias("q_vec")))  # the distance of each pair, none ranked
+    true = near.select("query_id", "vec_id", expr.l2("vec", "q_vec").alias("d"))
     rows = scored(spark, sf_dir, FAMILIES["stripe"]).join(true, ["query_id", "vec_id"])
     return rows.groupBy(F.floor(F.col("d") / 0.1).cast("int").alias("bin")).agg(F.count("*").alias("n"), r6(F.avg("sym"), "sym"), r6(F.avg("asym"), "asym"))
 
@@ -679,12 +646,10 @@ def conv_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("bench_to_doc_search")
 def bench_to_doc_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The document nearest to each benchmark passage, by three-step half-space search."""
-    from .sketching import sketch as sk
-
     docs = features.doc128(spark, sf_dir).select((F.col("vec_id") + 1).alias("vec_id"), "vec")
     queries = features.bench128(spark, sf_dir).select((-F.col("vec_id") - 1).alias("query_id"), "vec")
     fam = HalfspaceFamily(128, 256, "half")
-    got = filter_search(docs, sk(docs, fam, engine="arrow").select("vec_id", "words"), queries, fam, 5, 20, 10, "sym_asym", "cos")
+    got = filter_search(docs, packed(docs, fam), queries, fam, 5, 20, 10, "sym_asym", "cos")
     return got.select((-F.col("query_id") - 1).alias("item_id"), (F.col("vec_id") - 1).alias("doc_id"), r6("d", "d"), "rk")
 
 

@@ -12,6 +12,16 @@ from pyspark.sql import functions as F
 from .functions import expr
 
 
+def matrix(col: pa.Array, width: int) -> np.ndarray:
+    """A column of number lists of one length, as (rows, width) doubles."""
+    return col.flatten().to_numpy(zero_copy_only=False).astype(np.float64, copy=False).reshape(len(col), width)
+
+
+def lists(x: np.ndarray) -> pa.Array:
+    """(rows, width) numbers as a column of lists."""
+    return pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1, dtype=np.int32) * x.shape[1]), pa.array(x.ravel()))
+
+
 def sketch(df: DataFrame, family, vec: str = "vec", encoding: str = "words", engine: str = "native") -> DataFrame:
     """df with a column of its sketch: `bits` (array<int>), `words` (array<bigint>) or
     `sketch` (packed binary, the storage form).
@@ -32,15 +42,14 @@ def sketch(df: DataFrame, family, vec: str = "vec", encoding: str = "words", eng
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x = np.array(batch.column(at).to_pylist(), np.float64).reshape(len(batch), family.n)
-            bits = family.numpy_bits(x)
+            bits = family.numpy_bits(matrix(batch.column(at), family.n))
             if encoding == "bits":
-                made = pa.array(list(bits.astype(np.int32)), pa.list_(pa.int32()))
+                made = lists(bits.astype(np.int32))
             elif encoding == "words":
                 wide = np.zeros((len(bits), -(-family.m // 32) * 32), np.uint8)
                 wide[:, : family.m] = bits
                 words = np.packbits(wide, axis=1, bitorder="little").view("<u4").astype(np.int64)
-                made = pa.array(list(words), pa.list_(pa.int64()))
+                made = lists(words)
             else:
                 made = pa.array([r.tobytes() for r in np.packbits(bits, axis=1, bitorder="little")], pa.binary())
             yield pa.RecordBatch.from_arrays([*batch.columns, made], names=schema.names)

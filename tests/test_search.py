@@ -5,8 +5,8 @@ import pytest
 from pyspark.sql import functions as F
 
 from sketchsim.families import HalfspaceFamily, StripeFamily
-from sketchsim.operators import measures, projections
-from sketchsim.plans.search import exact_knn, filter_search, plan, projection_search
+from sketchsim.operators import estimators, measures, projections
+from sketchsim.plans.search import exact_knn, filter_native, filter_search, plan, projection_search
 from sketchsim.sketching import sketch
 from sketchsim.sources import features, store
 
@@ -42,9 +42,10 @@ def test_exact_scan(data):
 def test_wide_filters_are_exact_and_modes_nest(data):
     x, df, q = data
     fam = StripeFamily(12, 64, "s", window=4.0)
-    sk = sketch(df, fam).select("vec_id", "words")
+    sk, words = sketch(df, fam, encoding="packed", engine="arrow").select("vec_id", "sketch"), sketch(df, fam).select("vec_id", "words")
     for mode in ("sym", "sym_asym", "asym_full"):
         assert ids(filter_search(df, sk, q, fam, 5, 100, 10, mode)) == {i: near(x, i, 5) for i in (0, 50, 100, 150)}
+        assert ids(filter_search(df, sk, q, fam, 5, 3, 2, mode)) == ids(filter_native(df, words, q, fam, 5, 3, 2, mode))
     a, b = (filter_search(df, sk, q, fam, 5, 2, 100, m) for m in ("sym_asym", "asym_full"))
     assert ids(a) == ids(b)
 
@@ -52,7 +53,7 @@ def test_wide_filters_are_exact_and_modes_nest(data):
 def test_recall_grows_with_t_and_asymmetry_helps(data):
     _, df, q = data
     fam = HalfspaceFamily(12, 64, "h")
-    sk = sketch(df, fam).select("vec_id", "words")
+    sk = sketch(df, fam, encoding="packed", engine="arrow").select("vec_id", "sketch")
     truth = exact_knn(df, q, 5, "cos")
     got = [measures.recall(filter_search(df, sk, q, fam, 5, t, 1, "sym", "cos"), truth, 5).first()[0] for t in (1, 3, 8)]
     assert got == sorted(got)
@@ -80,8 +81,66 @@ def test_stores_prune(spark, data, tmp_path):
     store.write_stores(df, fam, str(tmp_path))
     vectors, sketches = store.read_stores(spark, str(tmp_path))
     assert vectors.count() == sketches.count() == 200
-    text = sketches.select("vec_id", "words")._jdf.queryExecution().executedPlan().toString()
-    assert "vec:array<double>" not in text and "words" in text
+    text = sketches.select("vec_id", "sketch")._jdf.queryExecution().executedPlan().toString()
+    assert "vec:array<double>" not in text and "sketch" in text
+
+
+def test_search_of_stores_prunes_buckets(spark, data, tmp_path, monkeypatch):
+    """The scan reads sketches only; the look-up reads the buckets of the shortlist."""
+    x, df, q = data
+    monkeypatch.setattr(store, "FILE_ROWS", 8)
+    fam = StripeFamily(12, 64, "s", window=4.0)
+    store.write_stores(df, fam, str(tmp_path))
+    vectors, sketches = store.read_stores(spark, str(tmp_path))
+    assert vectors._sketchsim_buckets == 25
+    found = filter_search(vectors, sketches, q, fam, 5, 100, 10, "sym_asym")
+    assert ids(found) == {i: near(x, i, 5) for i in (0, 50, 100, 150)}
+    text = found._jdf.queryExecution().executedPlan().toString()
+    assert "ReadSchema: struct<vec_id:bigint,sketch:binary>" in text and "WindowGroupLimit" in text
+    assert "dynamicpruning" in text.lower()
+
+
+def test_blocks_of_queries_give_the_same(spark, data, monkeypatch):
+    from sketchsim.plans import search
+
+    x, df, q = data
+    fam = StripeFamily(12, 64, "s", window=4.0)
+    sk = sketch(df, fam, encoding="packed", engine="arrow").select("vec_id", "sketch")
+    whole = ids(filter_search(df, sk, q, fam, 5, 4, 2))
+    monkeypatch.setattr(search, "QUERY_BLOCK", 3)
+    assert ids(filter_search(df, sk, q, fam, 5, 4, 2)) == whole and ids(exact_knn(df, q, 4)) == {i: near(x, i, 4) for i in (0, 50, 100, 150)}
+    assert filter_search(df, sk, q.where("query_id < 0"), fam, 5, 4, 2).count() == 0
+
+
+def test_byte_tables_equal_the_sum_of_weights(data):
+    x, _, _ = data
+    fam = StripeFamily(12, 64, "s", window=4.0)
+    packed = np.packbits(fam.numpy_bits(x), axis=1, bitorder="little")
+    tables = estimators.byte_tables(x[:3], fam)
+    direct = ((fam.numpy_bits(x[:3])[:, None] != fam.numpy_bits(x)[None]) * fam.numpy_weights(x[:3])[:, None]).sum(axis=2) / fam.m
+    assert np.allclose(estimators.asym_from_bytes(packed, tables), direct)
+
+
+def test_asymmetry_helps_over_seeds():
+    """Mean recall of asymmetric over symmetric filtering, five seeds, stripes and half-spaces."""
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((800, 24)) + 2 * rng.standard_normal((20, 24))[rng.integers(0, 20, 800)]
+    true = [set(near(x, i, 10)) for i in range(0, 800, 40)]
+    d10 = np.median([np.sort(np.linalg.norm(x - x[i], axis=1))[10] for i in range(0, 800, 40)])
+    gains = {}
+    for seed in range(5):
+        for fam in (StripeFamily(24, 64, f"s{seed}", window=round(2.4 * float(d10), 6)), HalfspaceFamily(24, 64, f"h{seed}")):
+            bits = fam.numpy_bits(x)
+            packed, got = np.packbits(bits, axis=1, bitorder="little"), []
+            asym = estimators.asym_from_bytes(packed, estimators.byte_tables(x[::40], fam))
+            sym = (bits[::40][:, None] != bits[None]).mean(axis=2)
+            for est in (sym, asym):
+                short = np.argsort(est, axis=1, kind="stable")[:, :51]
+                got.append(np.mean([len(t & set(row.tolist())) / 10 for t, row in zip(true, short, strict=True)]))
+            gains.setdefault(fam.name if hasattr(fam, "name") else type(fam).__name__, []).append(got)
+    for got in gains.values():
+        sym, asym = np.mean(got, axis=0)
+        assert asym > sym
 
 
 def test_guards(spark):
@@ -99,9 +158,15 @@ def test_min_size_and_reduction(spark):
     assert out[0.8] == (16, 16, 0.0) and out[0.9] == (32, 16, 0.5) and out[0.99] == (None, None, None)
 
 
-def test_pairs_are_ranked_by_one_rule_at_any_size(spark, monkeypatch):
-    monkeypatch.setattr(measures, "FEW_PAIRS", 100, raising=False)
+def test_pairs_are_drawn_by_one_rule_at_any_size(spark, monkeypatch):
+    u = lambda *k: (int(hashlib.md5("|".join(map(str, k)).encode()).hexdigest()[:13], 16) + 0.5) / 2**52
     df = spark.createDataFrame([(i, [float(i)]) for i in range(60)], "vec_id long, vec array<double>")
-    got = [(r.id_a, r.id_b) for r in measures.sample_pairs(df, 20, max_distance=1.0).collect()]
-    near = sorted((hashlib.md5(f"pairs|{i}|{i + 1}".encode()).hexdigest(), i, i + 1) for i in range(59))
-    assert got == [x[1:] for x in near[:20]]
+    for nodes in (1000, 30):
+        monkeypatch.setattr(measures, "NODES", nodes)
+        held = [i for i in range(60) if u("pairs-node", i) < nodes / 60]
+        rate = 200 / (len(held) * (len(held) - 1) / 2)
+        got = {(r.id_a, r.id_b) for r in measures.sample_pairs(df, 200).collect()}
+        assert got == {(a, b) for a in held for b in held if a < b and u("pairs", a, b) < rate} and len(got) > 100
+        close = measures.sample_pairs(df, 20, max_distance=1.0).collect()
+        near_by = sorted((hashlib.md5(f"pairs|{a}|{b}".encode()).hexdigest(), a, b) for a in held for b in held if b == a + 1)
+        assert [(r.id_a, r.id_b) for r in close] == [x[1:] for x in near_by[:20]]

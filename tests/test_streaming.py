@@ -27,7 +27,7 @@ def test_stream_queries(spark, sf_dir, tmp_path):
     q.write.parquet(str(tmp_path / "q"))
     got = []
     stream = spark.readStream.schema("query_id bigint, vec array<double>").parquet(str(tmp_path / "q"))
-    run = query_stream(stream, v, sketch(v, fam).select("vec_id", "words"), fam, lambda df, _: got.extend(df.collect()), str(tmp_path / "c"), k=3, t=1000, mode="sym")
+    run = query_stream(stream, v, sketch(v, fam, encoding="packed", engine="arrow").select("vec_id", "sketch"), fam, lambda df, _: got.extend(df.collect()), str(tmp_path / "c"), k=3, t=1000, mode="sym")
     run.trigger(availableNow=True).start().awaitTermination()
     exact = {(r.query_id, r.vec_id) for r in exact_knn(v, q, 3).collect()}
     assert {(r.query_id, r.vec_id) for r in got} == exact
