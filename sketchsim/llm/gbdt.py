@@ -191,7 +191,11 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, max_rows: int
     else:
         chosen = first(known, max_rows)
     part = docs.select(F.col("doc_id").cast("long").alias("doc_id"), whole_text().alias("text"))
-    return part.join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.max("y").alias("y"), F.min("text").alias("text"))
+    rows = part.join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text")
+    # ids seldom repeat; a scan of the ids alone tells
+    if part.select("doc_id").join(F.broadcast(chosen.select("doc_id")), "doc_id").groupBy("doc_id").count().where("count > 1").isEmpty():
+        return rows
+    return rows.groupBy("doc_id").agg(F.max("y").alias("y"), F.min("text").alias("text"))
 
 
 def _with_statistics(df: DataFrame, keep: str) -> DataFrame:

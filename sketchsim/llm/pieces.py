@@ -24,9 +24,9 @@ from __future__ import annotations
 
 import re
 import struct
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import chain
 
 import ahocorasick
 import numpy as np
@@ -34,6 +34,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import slices
+
 SPACE = "▁"
 #: Fixed values of the model format: piece and model types.
 NORMAL, UNKNOWN, CONTROL, USER_DEFINED, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
@@ -41,8 +43,8 @@ UNIGRAM, MERGES = 1, 2
 LETTER = re.compile(r"[^\W\d_]")
 #: A character without a piece scores this much less than the worst piece.
 UNKNOWN_PENALTY = 10.0
-#: Chunks longer than this are not remembered; the memory of a worker stays bounded.
-MEMO_CHUNKS, MEMO_CHARS, MEMO_PAIRS = 500_000, 48, 2_000_000
+#: Chunks longer than this are not remembered; the memory of a task stays bounded.
+MEMO_CHUNKS, MEMO_CHARS, MEMO_PAIRS = 200_000, 48, 500_000
 
 
 def default_model() -> str:
@@ -105,7 +107,7 @@ class PieceModel:
         for piece, i in self.ids.items():
             self.automaton.add_word(piece, (len(piece), i, self.scores[piece]))
         self.automaton.make_automaton()
-        self.memo: dict[str, tuple[int, ...]] = {}
+        self.memo: dict[str, bytes] = {}  # ids as 32-bit integers
         self.known = frozenset(p for p in self.ids if len(p) == 1)
         self.strange = re.compile("([^" + "".join(map(re.escape, sorted(self.known))) + "])")
         kinds = [[bool(LETTER.match(c)) for c in p.lstrip(SPACE)] for p in self.ids]
@@ -193,10 +195,10 @@ class PieceModel:
             n -= back[n]
         return out[::-1]
 
-    def _chunk_ids(self, chunk: str) -> tuple[int, ...]:
+    def _chunk_ids(self, chunk: str) -> bytes:
         got = self.memo.get(chunk)
         if got is None:
-            got = tuple(self._fresh_ids(chunk))
+            got = array("i", self._fresh_ids(chunk)).tobytes()
             if len(chunk) <= MEMO_CHARS:
                 if len(self.memo) >= MEMO_CHUNKS:
                     self.memo.clear()
@@ -230,14 +232,22 @@ class PieceModel:
             flat.append(self.unknown)
 
     def encode(self, text: str) -> list[int]:
+        return self.encoded(text).tolist()
+
+    def encoded(self, text: str) -> np.ndarray:
         if not text:
-            return []
+            return np.empty(0, np.int32)
         text = ((" " if self.prefix else "") + text).replace(" ", SPACE)
         chunks = self.cut.findall(text)
         got = list(map(self.memo.get, chunks))
         if None in got:
             got = list(map(self._chunk_ids, chunks))
-        return list(chain.from_iterable(got))
+        return np.frombuffer(b"".join(got), np.int32)
+
+    def forget(self) -> None:
+        """Drop what was remembered, so that a worker that goes on holds the model only."""
+        self.memo.clear()
+        self.pairs.clear()
 
     def decode(self, ids) -> str:
         """The text of the ids; runs of byte pieces are read as UTF-8."""
@@ -253,14 +263,14 @@ class PieceModel:
 
 @lru_cache(maxsize=4)
 def _loaded(data: bytes, kind: int | None) -> PieceModel:
-    """One model per Python worker: built once, its memory of chunks kept."""
+    """One model per Python worker, built once."""
     return PieceModel(data, kind)
 
 
 def _encoded(model: PieceModel, col: pa.Array) -> list[pa.Array]:
     """ids, n_tokens and decoded_same of a column of texts."""
     texts = [t or "" for t in col.to_pylist()]
-    ids = [np.array(model.encode(t), np.int32) for t in texts]
+    ids = [model.encoded(t) for t in texts]
     same = [model.decode(x.tolist()) == t for x, t in zip(ids, texts, strict=True)]
     sizes = np.array([len(x) for x in ids], np.int64)
     offsets = np.r_[0, np.cumsum(sizes)].astype(np.int32)
@@ -284,10 +294,9 @@ def encode_texts_beside(docs: DataFrame, model_path: str | None = None, kind: in
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = _loaded(data, kind)
-        for batch in batches:
-            for lo in range(0, len(batch), 256):  # bounded: long texts do not pile up
-                part = batch.slice(lo, 256)
-                yield pa.RecordBatch.from_arrays([*part.columns, *_encoded(model, part.column(at))], names=schema.names)
+        for part in slices(batches):
+            yield pa.RecordBatch.from_arrays([*part.columns, *_encoded(model, part.column(at))], names=schema.names)
+        model.forget()
 
     return docs.mapInArrow(run, schema)
 
