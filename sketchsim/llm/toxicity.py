@@ -103,17 +103,31 @@ class Bags:
         return np.repeat(np.arange(len(self.starts) - 1), np.diff(self.starts))
 
 
-def _counted(bags: Bags) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
-    """(names, row, feature, count) of the features in each text."""
-    at: dict[str, int] = {}
-    lists = [[at.setdefault(f, len(at)) for f in features(w)] for w in bags.vocabulary]
-    size = np.array([len(x) for x in lists], np.int64)
-    begin = np.r_[0, np.cumsum(size)]
-    flat = np.array([f for x in lists for f in x], np.int64)
-    n = size[bags.words]
-    slot = np.repeat(begin[bags.words] - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(n.sum()) if len(n) else np.empty(0, np.int64)
-    pair, count = np.unique(np.repeat(bags.rows(), n) * max(1, len(at)) + flat[slot], return_counts=True)
-    return list(at), pair // max(1, len(at)), pair % max(1, len(at)), count
+class _Features:
+    """The features of each vocabulary word, by number; texts are expanded some at a time."""
+
+    def __init__(self, bags: Bags) -> None:
+        at: dict[str, int] = {}
+        lists = [np.array([at.setdefault(f, len(at)) for f in features(w)], np.int32) for w in bags.vocabulary]
+        self.bags, self.names = bags, list(at)
+        self.size = np.array([len(x) for x in lists], np.int64)
+        self.begin = np.r_[0, np.cumsum(self.size)]
+        self.flat = np.concatenate(lists or [np.empty(0, np.int32)])
+
+    def counted(self, kept: np.ndarray | None = None, rows: int = 500) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """(row, feature, count) of some texts at a time; kept: new number of a feature, or -1."""
+        starts, total = self.bags.starts, max(1, len(self.names))
+        for lo in range(0, len(starts) - 1, rows):
+            sizes = np.diff(starts[lo : lo + rows + 1])
+            words = self.bags.words[starts[lo] : starts[lo] + sizes.sum()]
+            n = self.size[words]
+            slot = np.repeat(self.begin[words] - np.r_[0, np.cumsum(n)[:-1]], n) + np.arange(n.sum()) if len(n) else np.empty(0, np.int64)
+            row, feature = np.repeat(np.repeat(np.arange(lo, lo + len(sizes)), sizes), n), self.flat[slot].astype(np.int64)
+            if kept is not None:
+                feature = kept[feature]
+                row, feature = row[feature >= 0], feature[feature >= 0]
+            pair, count = np.unique(row * total + feature, return_counts=True)
+            yield pair // total, pair % total, count
 
 
 def differing(seen: np.ndarray, positive: np.ndarray, most: int = MAX_FEATURES, least_docs: int = 4) -> np.ndarray:
@@ -135,14 +149,15 @@ def fit_ordinal(bags: Bags, grades: np.ndarray, grade_count: int = GRADES, epoch
     """AdaGrad in small batches on the negative log-likelihood of the grades, weights
     shared over the thresholds, which are kept in order.  Rows over grade 0 count more, by
     the root of how much rarer they are."""
-    names, row, feature, count = _counted(bags)
-    positive = grades > 0
-    seen = np.stack([np.bincount(feature[positive[row] == side], minlength=len(names)) for side in (False, True)]).astype(float)
+    known, positive = _Features(bags), grades > 0
+    names, seen = known.names, np.zeros((2, len(known.names)))
+    for row, feature, _ in known.counted():
+        for side in (0, 1):
+            seen[side] += np.bincount(feature[positive[row] == side], minlength=len(names))
     kept = differing(seen, positive)
     new = np.full(len(names), -1)
     new[kept] = np.arange(len(kept))
-    own = new[feature] >= 0
-    row, feature, count = row[own], new[feature[own]], count[own]
+    row, feature, count = (np.concatenate(x) for x in zip(*known.counted(new), strict=True))
     begin = np.searchsorted(row, np.arange(len(grades) + 1))
     length = np.log1p(np.diff(bags.starts))
     weights, squares = np.zeros(len(kept) + 1), np.full(len(kept) + 1, 1e-6)
