@@ -15,7 +15,6 @@ from . import experiments as ex
 from . import oracle as o
 from .families import HalfspaceFamily, StripeFamily, XorThresholdFamily
 from .operators import measures, projections
-from .plans.search import exact_knn
 from .sources import features
 
 SIZES = (8, 16, 24, 32, 48, 64)
@@ -72,7 +71,7 @@ def _projected(n: int) -> str:
     d = SIZES[-1] // 4
     return f"""rp AS (SELECT i, list(g ORDER BY j) AS a FROM (SELECT i, j, {o.gauss('rp')} AS g FROM range({d}) r(i), range({n}) s(j)) GROUP BY i),
   pj AS (SELECT vec_id, i, list_dot_product(a, v) / sqrt({d}) AS x FROM vecs, rp),
-  z_rp AS (SELECT q.vec_id AS query_id, d.vec_id AS vec_id, bytes, round(sqrt(sum((q.x - d.x) * (q.x - d.x))), 9) AS proj FROM pj q JOIN pj d ON q.i = d.i AND q.vec_id % 100 = 0 AND q.vec_id <> d.vec_id
+  z_rp AS (SELECT q.vec_id AS query_id, d.vec_id AS vec_id, bytes, round(sqrt(sum((q.x - d.x) * (q.x - d.x)) * any_value({d} / (bytes // 4))), 9) AS proj FROM pj q JOIN pj d ON q.i = d.i AND q.vec_id % 100 = 0 AND q.vec_id <> d.vec_id
     JOIN (SELECT unnest({list(SIZES)}) AS bytes) ON q.i < bytes // 4 GROUP BY 1, 2, 3)"""
 
 
@@ -113,6 +112,39 @@ def curve_l1_sql(name: str) -> str:
     return _curve_sql(vecs, ctes, [(f"xor_b{b}", f"z_x{b}") for b in (1, 2, 4)], "l1", False)
 
 
+def error_sql(name: str, sizes: tuple[int, ...], near: bool) -> str:
+    """WITH ... down to `es` (method, bytes, d_true, d_est)."""
+    from .functions import theory
+
+    n, vecs = SETS[name]
+    m, d = 8 * max(sizes), o.DISTANCE["l2"].replace("d.v", "a.v").replace("q.v", "b.v")
+    held = f"held AS (SELECT * FROM vecs WHERE {o.u1('pairs-node', 'vec_id')} < {measures.NODES}.0 / (SELECT count(*) FROM vecs))"
+    all_pairs = f"(SELECT a.vec_id AS id_a, b.vec_id AS id_b, {d} AS d_true FROM held a JOIN held b ON a.vec_id < b.vec_id)"
+    if near:
+        kth = f"kth AS (SELECT d FROM (SELECT q.vec_id AS query_id, d.vec_id AS vec_id, {o.DISTANCE['l2']} AS d FROM vecs q JOIN vecs d ON q.vec_id % 100 = 0 AND q.vec_id <> d.vec_id) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY d, vec_id) = {K})"
+        drawn = f"{RULE}, {kth}, pr AS (SELECT * FROM {all_pairs} WHERE d_true <= (SELECT avg(d) + stddev_pop(d) FROM kth) ORDER BY md5('pairs|' || id_a || '|' || id_b), id_a, id_b LIMIT {NEAR_PAIRS})"
+    else:
+        drawn = f"pr AS (SELECT * FROM {all_pairs} WHERE {o.u('pairs', 'id_a', 'id_b')} < (SELECT {PAIRS}.0 / greatest(1.0, count(*) * (count(*) - 1) / 2) FROM held))"
+    grid = f"(SELECT unnest({list(sizes)}) AS bytes)"
+
+    def met(b: str, left: int) -> str:
+        per = f"(8.0 * (bytes - {left}))"
+        return f"""m_{b} AS (SELECT id_a, id_b, bytes, any_value(d_true) AS d_true, round(sum((x.bt <> y.bt)::INT) / {per}, 15) AS sym, sum(CASE WHEN x.bt <> y.bt THEN x.w ELSE 0 END) / {per} AS asym, sum(x.w) / {per} AS total
+    FROM pr JOIN {b} x ON x.vec_id = id_a JOIN {b} y ON y.vec_id = id_b AND x.i = y.i JOIN {grid} ON x.i < 8 * (bytes - {left}) GROUP BY id_a, id_b, bytes)"""
+
+    c = theory.cos_scale(n)
+    flip = f"CASE WHEN ((1 - {c!r} * asym) + ({c!r} * (total - asym) - 1)) / 2 >= 0 THEN 1 - {c!r} * asym ELSE {c!r} * (total - asym) - 1 END"
+    far = "SELECT 'halfspace_{k}' AS method, bytes, d_true, sqrt(greatest(x.nv * x.nv + y.nv * y.nv - 2 * ({c}) * x.nv * y.nv, 0)) AS d_est FROM m_hb JOIN nr x ON x.vec_id = id_a JOIN nr y ON y.vec_id = id_b"
+    window = f"{WINDOWS[name]} / {o.WINDOW}"
+    arms = [f"SELECT 'stripe_{k}' AS method, bytes, d_true, l2 * {window} AS d_est FROM ({o.interpolated(k, 'm_sb', k, 'bytes, d_true')})" for k in ("sym", "asym")]
+    arms += [far.format(k="sym", c="cos(pi() * sym)"), far.format(k="asym", c=flip)]
+    axes = max(sizes) // 4
+    rp = f"""rp AS (SELECT i, list(g ORDER BY j) AS a FROM (SELECT i, j, {o.gauss('rp')} AS g FROM range({axes}) r(i), range({n}) s(j)) GROUP BY i), pj AS (SELECT vec_id, i, list_dot_product(a, v) AS x FROM vecs, rp)"""
+    arms.append(f"SELECT 'rp' AS method, bytes, any_value(d_true) AS d_true, sqrt(sum((x.x - y.x) * (x.x - y.x)) / any_value(bytes // 4)) AS d_est FROM pr JOIN pj x ON x.vec_id = id_a JOIN pj y ON y.vec_id = id_b AND x.i = y.i JOIN {grid} ON x.i < bytes // 4 GROUP BY id_a, id_b, bytes")
+    ctes = [vecs, held, drawn, o.stripe(m, WINDOWS[name], name="sb", n=n), o.half(m, name="hb", n=n), met("sb", 0), met("hb", 4), "nr AS (SELECT vec_id, sqrt(list_dot_product(v, v)) AS nv FROM vecs)", rp, o.knots("sym"), o.knots("asym")]
+    return "WITH " + ", ".join([*ctes, f"es AS ({' UNION ALL '.join(f'({x})' for x in arms)})"])
+
+
 # -- the same in Spark -------------------------------------------------------------------
 
 
@@ -158,7 +190,37 @@ def _size_sql(name: str) -> str:
     )
 
 
+def errors(spark: SparkSession, sf_dir: str, name: str, sizes: tuple[int, ...], near: bool, pca: bool = False) -> DataFrame:
+    v, q, n, (k, _, _) = _loaded(spark, sf_dir, name)
+    m = 8 * max(sizes)
+    pairs = measures.sample_pairs(v, NEAR_PAIRS, max_distance=ex.near_range(v, q, k)) if near else measures.sample_pairs(v, PAIRS)
+    if pca:
+        return ex.pair_errors(pairs, {}, sizes, n, (projections.fit_pca(v, n, max(sizes) // 4),))
+    families = {"stripe": StripeFamily(n, m, "stripe", window=WINDOWS[name]), "halfspace": HalfspaceFamily(n, m, "half")}
+    return ex.pair_errors(pairs, families, sizes, n, (projections.gaussian_projection(n, max(sizes) // 4),))
+
+
+def _by_size(rows: DataFrame) -> DataFrame:
+    got = measures.mse_by_size(rows, float("inf"))
+    return got.select("method", "bytes", "n", (F.round("mse", 6) + 0.0).alias("mse"))
+
+
+def _by_bin(rows: DataFrame) -> DataFrame:
+    got = measures.mse_by_bin(rows, BIN)
+    return got.select("method", "bin", "n", (F.round("mse", 6) + 0.0).alias("mse"), (F.round("bias", 6) + 0.0).alias("bias"))
+
+
 def register_all(register: Callable) -> None:
+    error = "avg((d_est - d_true) * (d_est - d_true))"
+    for name in ("emb64", "doc128"):
+        register(f"mse_by_size_{name}", error_sql(name, SIZES, True) + f" SELECT method, bytes::INT AS bytes, count(*)::BIGINT AS n, round({error}, 6) + 0.0 AS mse FROM es GROUP BY 1, 2")(
+            lambda spark, sf_dir, name=name: _by_size(errors(spark, sf_dir, name, SIZES, True))
+        )
+        register(f"mse_by_bin_{name}", error_sql(name, (ERROR_BYTES,), False) + f" SELECT method, floor(d_true / {BIN})::INT AS bin, count(*)::BIGINT AS n, round({error}, 6) + 0.0 AS mse, round(avg(d_est - d_true), 6) + 0.0 AS bias FROM es GROUP BY 1, 2")(
+            lambda spark, sf_dir, name=name: _by_bin(errors(spark, sf_dir, name, (ERROR_BYTES,), False))
+        )
+        register(f"mse_by_size_pca_{name}")(lambda spark, sf_dir, name=name: _by_size(errors(spark, sf_dir, name, SIZES, True, pca=True)))
+        register(f"mse_by_bin_pca_{name}")(lambda spark, sf_dir, name=name: _by_bin(errors(spark, sf_dir, name, (ERROR_BYTES,), False, pca=True)))
     for name in SETS:
         register(f"recall_curve_l2_{name}", curve_l2_sql(name) + " SELECT method, mode, bytes, recall FROM curve")(lambda spark, sf_dir, name=name: _rounded(curve_l2(spark, sf_dir, name)))
         register(f"min_size_table_{name}", _size_sql(name))(lambda spark, sf_dir, name=name: _size_table(spark, sf_dir, name))

@@ -670,3 +670,70 @@ def stream_user_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 def stream_user_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = session_vectors(features.table(spark, sf_dir, "events"))
     return v.select("user_id", F.unix_timestamp("start").alias("start"), F.col("vec")[0].cast("long").alias("n"), r6(F.col("vec")[1], "total"))
+
+
+# -- relational tools around the methods ------------------------------------------------------------
+
+
+@register(
+    "recall_grouping_sets",
+    f"WITH r AS ({_recall_sql()}) SELECT split_part(method, '_', 1) AS family, CASE WHEN method LIKE '%asym%' THEN 'asym' ELSE 'sym' END AS estimator, round(avg(recall), 6) AS recall, count(*)::BIGINT AS n FROM r "
+    "GROUP BY GROUPING SETS ((split_part(method, '_', 1)), (CASE WHEN method LIKE '%asym%' THEN 'asym' ELSE 'sym' END))",
+)
+def recall_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean recall by family, and by estimator."""
+    rows = _recalls(spark, sf_dir).select(F.split_part("method", F.lit("_"), F.lit(1)).alias("family"), F.when(F.col("method").contains("asym"), "asym").otherwise("sym").alias("estimator"), F.round("recall", 6).alias("r"))
+    got = rows.groupingSets([["family"], ["estimator"]], "family", "estimator").agg(F.avg("r").alias("a"), F.count("*").alias("n"))
+    return got.select("family", "estimator", r6("a", "recall"), "n")
+
+
+@register(
+    "recall_pivot",
+    curves.curve_l2_sql("emb64") + " SELECT method, mode, " + ", ".join(f"max(recall) FILTER (bytes = {s}) AS b{s}" for s in curves.SIZES) + " FROM curve GROUP BY method, mode",
+)
+def recall_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Recall curves laid out with a column for each size."""
+    rows = curves._rounded(curves.curve_l2(spark, sf_dir, "emb64"))
+    wide = rows.groupBy("method", "mode").pivot("bytes", list(curves.SIZES)).agg(F.max("recall"))
+    return wide.select("method", "mode", *[F.col(str(s)).alias(f"b{s}") for s in curves.SIZES])
+
+
+@register(
+    "events_before_orders",
+    """SELECT e.user_id, e.event_id, max(p.event_id) AS before FROM events e JOIN events p ON p.user_id = e.user_id AND (p.ts < e.ts OR (p.ts = e.ts AND p.event_id < e.event_id)) AND p.event_type = 'view'
+  AND NOT EXISTS (SELECT 1 FROM events z WHERE z.user_id = e.user_id AND z.event_type = 'view' AND (z.ts < e.ts OR (z.ts = e.ts AND z.event_id < e.event_id)) AND (z.ts > p.ts OR (z.ts = p.ts AND z.event_id > p.event_id)))
+  WHERE e.event_type = 'purchase' GROUP BY 1, 2""",
+)
+def events_before_orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As-of join: each purchase with its user's latest view before it, by one window."""
+    from pyspark.sql import Window
+
+    order = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    seen = F.last(F.when(F.col("event_type") == "view", F.col("event_id")), ignorenulls=True).over(order)
+    got = features.table(spark, sf_dir, "events").withColumn("before", seen)
+    return got.where("event_type = 'purchase' AND before IS NOT NULL").select("user_id", "event_id", "before")
+
+
+@register(
+    "neighbour_gaps",
+    f"WITH {o.VECS}, {o.exact('l2')}, k AS ({o.ranked('e', 'd', K)}) SELECT query_id, rk::INT AS rk, round(d - lag(d) OVER (PARTITION BY query_id ORDER BY rk), 6) + 0.0 AS gap, ntile(2) OVER (PARTITION BY query_id ORDER BY rk)::INT AS half FROM k",
+)
+def neighbour_gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How far each neighbour lies past the one before it."""
+    from pyspark.sql import Window
+
+    order = Window.partitionBy("query_id").orderBy("rk")
+    near = exact_knn(*_emb(spark, sf_dir), K)
+    return near.select("query_id", F.col("rk").cast("int").alias("rk"), r6(F.col("d") - F.lag("d").over(order), "gap"), F.ntile(2).over(order).alias("half"))
+
+
+@register(
+    "distance_bands",
+    f"WITH {o.VECS}, {o.exact('l2')}, g AS (SELECT i AS band, 0.2 * i AS lo, 0.2 * (i + 1) AS hi FROM range(10) r(i)) SELECT band::INT AS band, count(*)::BIGINT AS n FROM e JOIN g ON d >= lo AND d < hi GROUP BY 1",
+)
+def distance_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Range join of distances with a short table of bands."""
+    v, q = _emb(spark, sf_dir)
+    pairs = _meet(v, q.select("query_id", F.col("vec").alias("q_vec"))).select(expr.l2("vec", "q_vec").alias("d"))
+    bands = spark.range(10).select(F.col("id").cast("int").alias("band"), (F.lit(0.2) * F.col("id")).alias("lo"), (F.lit(0.2) * (F.col("id") + 1)).alias("hi"))
+    return pairs.join(F.broadcast(bands), (F.col("d") >= F.col("lo")) & (F.col("d") < F.col("hi"))).groupBy("band").agg(F.count("*").alias("n"))
