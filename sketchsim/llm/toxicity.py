@@ -33,7 +33,7 @@ from .common import slices, whole_text
 from .gbdt import training_rows
 
 #: Most labelled rows to fit on, grades, and most features kept.
-MAX_TRAINING_ROWS, GRADES, MAX_FEATURES = 20_000, 3, 4_000
+MAX_TRAINING_ROWS, GRADES, MAX_FEATURES = 10_000, 3, 4_000
 WORD = re.compile(r"[^\W\d_]+")
 #: Words that a worker remembers before it starts anew.
 MEMO_WORDS = 500_000
