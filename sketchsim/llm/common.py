@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Iterator
+from math import ceil
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -155,25 +156,34 @@ def contracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield from stars()
 
 
+def _unsettled(now: DataFrame) -> bool:
+    """True unless each component of the links (a, b), all with b < a, is a star around
+    its smallest id: no node hangs on two others, none that hangs is hung on."""
+    ends = now.select(F.col("a").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down"))
+    ends = ends.unionAll(now.select(F.col("b").alias("node"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+    met = ends.groupBy("node").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+    return not met.where("up > 1 or (up = 1 and down = 1)").isEmpty()
+
+
 def connected_components(edges: DataFrame, stars: bool = False) -> DataFrame:
     """Components of an undirected graph given as rows (a long, b long); stars says that
     they come from `contracted`, which then needs no Python worker of its own.
 
     Returns (node, component), one row per node that has a link to another node;
-    component is its smallest reachable id.  Alternates two star operations until
-    nothing changes: hang every larger neighbour on a node's smallest neighbour, then
-    every smaller one.  Each round ends in a written table, so lineage stays one step
-    long.  The smallest neighbour is a partial aggregate written before the join, so a
-    hub's rows can be split over tasks by the skew handling of the join.  `forget` of
-    the result deletes its table.
+    component is its smallest reachable id.  The links left by the tasks that found them
+    are contracted once more in tasks of some CONTRACT_LINKS links each.  Then two star
+    operations alternate until every component is a star: hang every larger neighbour on
+    a node's smallest neighbour, then every smaller one.  Each round ends in a written
+    table, so lineage stays one step long.  The smallest neighbour is a partial aggregate
+    written before the join, so a hub's rows can be split over tasks by the skew handling
+    of the join.  `forget` of the result deletes its table.
     """
     links = edges.select(F.col("a").cast("long"), F.col("b").cast("long")).where("a is not null and b is not null and a <> b")
-    now, seen = written((links if stars else links.mapInArrow(contracted, "a long, b long")).distinct()), None
-    while True:
-        mark = now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-        if mark[0] == 0 or mark == seen:
-            break
-        seen = mark
+    found = written((links if stars else links.mapInArrow(contracted, "a long, b long")).distinct())
+    tasks = max(1, ceil(found.count() / CONTRACT_LINKS))
+    now = written(found.coalesce(tasks).mapInArrow(contracted, "a long, b long").distinct())
+    forget(found)
+    while _unsettled(now):
         both = now.select("a", "b").unionAll(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = written(both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m")))
         large = written(

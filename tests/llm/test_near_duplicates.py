@@ -223,6 +223,19 @@ def test_groups_and_postings_in_blocks(spark, make_docs, monkeypatch):
     assert sorted(map(tuple, simhash.similar_documents(make_docs(rows)).collect())) == whole
 
 
+def test_connected_components_over_many_tasks(spark, monkeypatch):
+    """Long paths contracted in many small tasks need star rounds; a hub and an empty graph."""
+    monkeypatch.setattr("sketchsim.llm.common.CONTRACT_LINKS", 40)
+    rng = random.Random(3)
+    names = rng.sample(range(10_000), 700)
+    links = [(names[i], names[i + 1]) for i in range(599) if i != 300] + [(names[600], n) for n in names[601:]]
+    rng.shuffle(links)
+    expected = {n: min(part) for part in (names[:301], names[301:600], names[600:]) for n in part}
+    got = {r.node: r.component for r in connected_components(spark.createDataFrame(links, "a long, b long").repartition(16)).collect()}
+    assert got == expected
+    assert connected_components(spark.createDataFrame([], "a long, b long")).collect() == []
+
+
 def test_connected_components(spark):
     chain = [(i, i + 1) for i in range(100, 140)]
     hub = [(1, i) for i in range(2, 60)]
