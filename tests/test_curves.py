@@ -67,3 +67,18 @@ def test_lists_that_leave_a_task_hold_the_nearest_only(data):
     x, df, queries = data
     plan = ex.recall_curve(df, queries, {"stripe": StripeFamily(8, 64, "s", window=3.0)}, (8,), 4, 3, 2)._jdf.queryExecution().toString()
     assert "Window" not in plan and "hits" in plan
+
+
+def test_recall_by_method_ranks_no_row_a_pair(data):
+    """Truth and projections come from bounded lists, not from a join of rows and queries."""
+    x, df, queries = data
+    rows = ex.recall_by_method(df, queries, {"stripe": StripeFamily(8, 64, "s", window=3.0)}, 4, 3, 2, None, projections.gaussian_projection(8, 2))
+    assert "BroadcastNestedLoopJoin BuildRight, Inner, NOT" not in rows._jdf.queryExecution().toString()
+    assert "NOT (vec_id" not in rows._jdf.queryExecution().toString()
+    got = {r.method: r.recall for r in rows.collect()}
+    rp, hits = projections.gaussian_projection(8, 2), 0
+    made = x @ rp.axes.T
+    for q in range(0, 300, 10):
+        short = sorted((i for i in range(300) if i != q), key=lambda i: (np.sqrt(((made[i] - made[q]) ** 2).sum()), i))[:12]
+        hits += len(set(short) & set(order(x, q, lambda a, b: np.sqrt(((a - b) ** 2).sum()))[:4]))
+    assert got["rp"] == hits / 120
