@@ -245,9 +245,9 @@ class PieceModel:
         return np.frombuffer(b"".join(got), np.int32)
 
     def forget(self) -> None:
-        """Drop what was remembered, so that a worker that goes on holds the model only."""
+        """Drop the chunks that were remembered, so that a worker that goes on holds the
+        model and the outcomes of piece pairs only (MEMO_PAIRS at most, some 36 MB)."""
         self.memo.clear()
-        self.pairs.clear()
 
     def decode(self, ids) -> str:
         """The text of the ids; runs of byte pieces are read as UTF-8."""
