@@ -183,6 +183,9 @@ WIDE_BYTES, MAYBE_BITS = 64, 136
 #: Texts of at most so many shingles are compared on their sets at once, for a short
 #: text's fingerprint says too little.
 SHORT_SHINGLES = 32
+#: Index entries of a set that go along to its postings for the tally, two bytes each.  Of
+#: a set of over some 4,600 shingles they guarantee no shared entry, so its pairs go on.
+TALLIED = 512
 #: Rows of a posting that are compared in one task, and shingles of a block of documents
 #: that are compared whole (4 MB of hashes).
 BLOCK_ROWS, BLOCK_SHINGLES = 16_384, 500_000
@@ -247,6 +250,28 @@ class ShingleOrder:
         return np.concatenate([rare, late[: most - len(rare)]])
 
 
+def entry_codes(entries: np.ndarray) -> bytes:
+    """Two bytes of each of the first index entries of a set, sorted."""
+    return np.sort(entries[:TALLIED].astype("<u2")).tobytes()
+
+
+def least_shared(n: np.ndarray, other: np.ndarray, tallied: np.ndarray, other_tallied: np.ndarray, similarity: float) -> np.ndarray:
+    """How many of their first (tallied) index entries two sets of n and other shingles
+    share at least, if they reach the similarity.  Of what both hold, only entries after
+    the end of the one that ends first in the index's order are missed."""
+    both = similarity * (n + other) / (1 + similarity)
+    return both - np.maximum(n - tallied, other - other_tallied) - 1e-6
+
+
+def _numbered(codes: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Codes in a row for each set, sorted in it, told apart where a set repeats one: sets
+    then share as many as the lesser count of each code, never fewer than entries."""
+    first = np.r_[True, codes[1:] != codes[:-1]]
+    first[np.cumsum(size)[:-1]] = True
+    at = np.arange(len(codes))
+    return codes.astype(np.int64) + ((at - np.maximum.accumulate(np.where(first, at, 0))) << 16)
+
+
 def _shared(codes: np.ndarray, ends: np.ndarray, size: np.ndarray, mark: np.ndarray, i: int) -> np.ndarray:
     """How many codes each set shares with set i; sets lie in a row in codes, none empty."""
     mine = codes[ends[i] - size[i] : ends[i]]
@@ -277,14 +302,19 @@ def _forest(count: int, near) -> list[tuple[int, int]]:
 
 
 def _maybe(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
-    """From rows (x) of postings, a forest of the pairs that may be similar: by the bits
-    of the wide fingerprints, and for short texts by the sets themselves."""
+    """From rows (x) of postings, a forest of the pairs that may be similar.  The index
+    entries that each pair shares are tallied, and pairs under the guaranteed minimum fall;
+    the rest must agree in the bits of the wide fingerprints, short texts in their sets."""
     for batch in batches:
         out: list[tuple[int, int]] = []
         for xs in batch.column(0):  # one at a time
             rows = sorted({r["h"]: r for r in xs.as_py()}.values(), key=lambda r: r["h"])
             words = np.frombuffer(b"".join(r["fp"] for r in rows), np.uint64).reshape(len(rows), WIDE_BYTES // 8)
             n = np.array([r["n"] for r in rows])
+            tallied = np.array([len(r["t"]) // 2 for r in rows])
+            entries, last = _numbered(np.frombuffer(b"".join(r["t"] for r in rows), "<u2"), tallied), np.cumsum(tallied)
+            kinds, entries = np.unique(entries, return_inverse=True)
+            seen = np.zeros(len(kinds), bool)
             small = np.nonzero([r["s"] is not None for r in rows])[0]
             place = np.full(len(rows), -1)
             place[small] = np.arange(len(small))
@@ -296,7 +326,9 @@ def _maybe(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.
             def near(i: int, other: np.ndarray) -> np.ndarray:
                 least, most = np.minimum(n[other], n[i]), np.maximum(n[other], n[i])
                 ok = least >= similarity * most - 1e-9
-                ok &= np.bitwise_count(words[other] ^ words[i]).sum(axis=1, dtype=np.int64) <= MAYBE_BITS
+                ok &= _shared(entries, last, tallied, seen, i)[other] >= least_shared(n[other], n[i], tallied[other], tallied[i], similarity)
+                some = np.nonzero(ok)[0]
+                ok[some] = np.bitwise_count(words[other[some]] ^ words[i]).sum(axis=1, dtype=np.int64) <= MAYBE_BITS
                 if place[i] >= 0:  # pairs with a short text have both sets at hand
                     both = np.zeros(len(rows), np.int64)
                     both[small] = _shared(codes, ends, size, mark, place[i])
@@ -345,12 +377,15 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
 
     Fingerprints of some bits guarantee no shared byte at this similarity, so the index is
     laid over the shingles themselves: two similar sets have a shingle in common among the
-    first fifth of each, in one order of all shingles.  Documents that meet in a posting
-    are filtered by wide fingerprints (by their sets, where short); groups that hang
-    together so are compared whole on their sets, and every link is verified.
+    first fifth of each, in one order of all shingles.  Of documents that meet in a posting
+    the shared index entries are tallied, and pairs under the minimum that the similarity
+    guarantees for their sizes fall (`least_shared`); the rest are filtered by wide
+    fingerprints (by their sets, where short); groups that hang together so are compared
+    whole on their sets, and every link is verified.
 
     Documents of one shingle set collapse first.  Index rows hold a shingle and a content
-    hash only; shingles of one holder fall in a partial aggregate.  Equal postings are
+    hash only, and one row a set its entries for the tally; shingles of one holder fall in
+    a partial aggregate.  Equal postings are
     compared once, and postings and groups over a bound in blocks."""
     if not 0.8 <= similarity <= 1:
         raise ValueError("the fingerprint's limits are laid for a similarity of 0.8 or more")
@@ -395,6 +430,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     )
 
     def prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Index rows; those without a key hold what is tallied of a set."""
         known: set[int] = set()
         for part in slices(batches):
             keys, owner = [], []
@@ -409,16 +445,21 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
                 owner.append(h)
             if keys:
                 flat = pa.array(np.concatenate(keys).view(np.int64))
-                yield pa.RecordBatch.from_arrays([flat, pa.array(np.repeat(np.array(owner, np.int64), [len(k) for k in keys]))], names=["key", "h"])
+                holder = pa.array(np.repeat(np.array(owner, np.int64), [len(k) for k in keys]))
+                yield pa.RecordBatch.from_arrays([flat, holder, pa.nulls(len(flat), pa.binary())], names=["key", "h", "t"])
+                codes = pa.array([entry_codes(k) for k in keys], pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.nulls(len(codes), pa.int64()), pa.array(owner, pa.int64()), codes], names=["key", "h", "t"])
 
-    filed = scratch.written(texts.mapInArrow(prefixes, "key long, h long"))
+    index = scratch.written(texts.mapInArrow(prefixes, "key long, h long, t binary"))
+    filed = index.where("key is not null").select("key", "h")
     held = filed.groupBy("key").agg(F.count("*").alias("n"), F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
     sized = scratch.written(held.select("key", F.ceil(F.col("n") / BLOCK_ROWS).alias("blocks")))
     met = _in_blocks(filed, sized, F.col("h"), "h").groupBy("key", "i", "j").agg(F.sort_array(F.collect_set("row")).alias("hs")).where(F.size("hs") > 1)
     # many shingles have the same holders; one posting of them is enough
     postings = scratch.written(met.select("hs").distinct().select(F.xxhash64("hs").alias("pid"), F.explode("hs").alias("h")))
-    row = F.struct("h", "n", "fp", "s")
-    joined = postings.join(nodes.select("h", "n", "fp", "s"), "h").groupBy("pid").agg(F.collect_list(row).alias("x"))
+    row = F.struct("h", "n", "fp", "s", "t")
+    entries = index.where("key is null").groupBy("h").agg(F.first("t").alias("t"))
+    joined = postings.join(nodes.select("h", "n", "fp", "s"), "h").join(entries, "h").groupBy("pid").agg(F.collect_list(row).alias("x"))
     maybe = joined.select("x").mapInArrow(lambda b: contracted(_maybe(b, similarity)), "a long, b long")
     groups = scratch.hold(connected_components(maybe, stars=True))
 

@@ -1,6 +1,7 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 
@@ -168,6 +169,56 @@ def test_prefixes_meet_whatever_is_frequent():
             assert np.isin(order.prefix(a, 0.8), order.prefix(b, 0.8)).any()
 
 
+def posting_row(order, x, fp=None):
+    entries = order.prefix(x, 0.8)
+    own = x.tobytes() if len(x) <= 40 else None
+    return {"h": simhash._content(x)[0], "n": len(x), "fp": fp or simhash.wide_fingerprint(x), "s": own, "t": simhash.entry_codes(entries)}
+
+
+def maybe(rows):
+    kind = pa.list_(pa.struct([("h", pa.int64()), ("n", pa.int32()), ("fp", pa.binary()), ("s", pa.binary()), ("t", pa.binary())]))
+    batch = pa.RecordBatch.from_arrays([pa.array([rows], kind)], names=["x"])
+    return {frozenset(r.values()) for out in simhash._maybe(iter([batch]), 0.8) for r in out.to_pylist()}
+
+
+def test_pairs_under_the_guaranteed_tally_fall():
+    """Sets that meet in one shingle fall by the tally alone: their fingerprints agree."""
+    rng = np.random.default_rng(9)
+    order = simhash.ShingleOrder([])
+    x, y = (np.unique(np.r_[np.uint64(7), rng.integers(8, 2**63, 180, dtype=np.uint64)]) for _ in range(2))
+    near = np.unique(np.r_[x[:-10], rng.integers(2**62, 2**63, 10, dtype=np.uint64)])
+    assert order.prefix(x, 0.8)[0] == order.prefix(y, 0.8)[0] == 7
+    fp = simhash.wide_fingerprint(x)
+    rows = [posting_row(order, z, fp) for z in (x, y, near)]
+    assert maybe(rows) == {frozenset((rows[0]["h"], rows[2]["h"]))}
+
+
+def test_tally_loses_no_pair(monkeypatch):
+    """No pair of similarity 0.8 or more falls, whatever its sizes, the order of the index
+    and the entries that go along; sets beyond them go on untallied."""
+    rng = np.random.default_rng(10)
+    kept = 0
+    for trial in range(400):
+        monkeypatch.setattr(simhash, "TALLIED", int(rng.choice([3, 20, 512])))
+        n = int(rng.integers(1, 60 if trial % 2 else 3000))
+        x = rng.integers(0, 2**63, 2 * n, dtype=np.uint64)
+        order = simhash.ShingleOrder(rng.permutation(x)[: rng.integers(0, 2 * n)].view(np.int64).tolist())
+        a = np.unique(x[:n])
+        cut, more = (int(v) for v in rng.integers(0, n // 5 + 1, 2))
+        b = np.unique(np.r_[x[cut:n], x[n : n + more]])
+        both = len(np.intersect1d(a, b))
+        if a.tobytes() != b.tobytes() and both >= 0.8 * (len(a) + len(b) - both):
+            kept += 1
+            rows = [posting_row(order, z) for z in (a, b)]
+            assert maybe(rows) == {frozenset(r["h"] for r in rows)}
+    assert kept > 100
+
+
+def test_repeated_codes_are_counted_apart():
+    got = simhash._numbered(np.array([5, 5, 9, 5, 9, 9, 9], "<u2"), np.array([3, 1, 3])).tolist()
+    assert got == [5, 5 + (1 << 16), 9, 5, 9, 9 + (1 << 16), 9 + (2 << 16)]
+
+
 def test_wide_fingerprints_pass_pairs_at_the_border():
     rng, most = np.random.default_rng(4), 0
     for n in (36, 60, 180, 900):
