@@ -383,10 +383,11 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
     fingerprints (by their sets, where short); groups that hang together so are compared
     whole on their sets, and every link is verified.
 
-    Documents of one shingle set collapse first.  Index rows hold a shingle and a content
-    hash only, and one row a set its entries for the tally; shingles of one holder fall in
-    a partial aggregate.  Equal postings are
-    compared once, and postings and groups over a bound in blocks."""
+    Documents of one shingle set collapse first.  Index rows hold a shingle, a content hash
+    and the size of the set, and one row a set its entries for the tally; shingles of one
+    holder fall in a partial aggregate.  Sets with none of a fitting size beside them leave
+    a posting.  Equal postings are compared once, and postings and groups over a bound in
+    blocks."""
     if not 0.8 <= similarity <= 1:
         raise ValueError("the fingerprint's limits are laid for a similarity of 0.8 or more")
     scratch, longest = Scratch(), int(SHORT_SHINGLES / similarity + 1e-9)
@@ -433,7 +434,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
         """Index rows; those without a key hold what is tallied of a set."""
         known: set[int] = set()
         for part in slices(batches):
-            keys, owner = [], []
+            keys, owner, sizes = [], [], []
             for _, x in sets(part.column(1)):
                 h = _content(x)[0]
                 if h in known or not len(x):
@@ -443,18 +444,26 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, words_per_shingl
                 known.add(h)
                 keys.append(order.prefix(x, similarity))
                 owner.append(h)
+                sizes.append(len(x))
             if keys:
                 flat = pa.array(np.concatenate(keys).view(np.int64))
-                holder = pa.array(np.repeat(np.array(owner, np.int64), [len(k) for k in keys]))
-                yield pa.RecordBatch.from_arrays([flat, holder, pa.nulls(len(flat), pa.binary())], names=["key", "h", "t"])
-                codes = pa.array([entry_codes(k) for k in keys], pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.nulls(len(codes), pa.int64()), pa.array(owner, pa.int64()), codes], names=["key", "h", "t"])
+                h, n = (np.repeat(np.array(x, kind), [len(k) for k in keys]) for x, kind in ((owner, np.int64), (sizes, np.int32)))
+                yield pa.RecordBatch.from_arrays([flat, pa.array(h), pa.array(n), pa.nulls(len(flat), pa.binary())], names=["key", "h", "n", "t"])
+                cols = [pa.nulls(len(keys), pa.int64()), pa.array(owner, pa.int64()), pa.array(sizes, pa.int32()), pa.array([entry_codes(k) for k in keys], pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, names=["key", "h", "n", "t"])
 
-    index = scratch.written(texts.mapInArrow(prefixes, "key long, h long, t binary"))
-    filed = index.where("key is not null").select("key", "h")
+    index = scratch.written(texts.mapInArrow(prefixes, "key long, h long, n int, t binary"))
+    filed = index.where("key is not null").select("key", "h", "n")
     held = filed.groupBy("key").agg(F.count("*").alias("n"), F.min("h").alias("lo"), F.max("h").alias("hi")).where("lo <> hi")
     sized = scratch.written(held.select("key", F.ceil(F.col("n") / BLOCK_ROWS).alias("blocks")))
-    met = _in_blocks(filed, sized, F.col("h"), "h").groupBy("key", "i", "j").agg(F.sort_array(F.collect_set("row")).alias("hs")).where(F.size("hs") > 1)
+    met = _in_blocks(filed, sized, F.struct("n", "h"), "h").groupBy("key", "i", "j").agg(F.sort_array(F.collect_set("row")).alias("x"))
+
+    def fits(row: Column, at: Column) -> Column:
+        """A set has one beside it, by size, that is not too small or too large to be similar."""
+        below, above = F.get("x", at - 1)["n"] >= similarity * row["n"] - 1e-9, row["n"] >= similarity * F.get("x", at + 1)["n"] - 1e-9
+        return F.coalesce(below, F.lit(False)) | F.coalesce(above, F.lit(False))
+
+    met = met.select(F.transform(F.filter("x", fits), lambda row: row["h"]).alias("hs")).where(F.size("hs") > 1)
     # many shingles have the same holders; one posting of them is enough
     postings = scratch.written(met.select("hs").distinct().select(F.xxhash64("hs").alias("pid"), F.explode("hs").alias("h")))
     row = F.struct("h", "n", "fp", "s", "t")

@@ -259,6 +259,20 @@ def test_recall_of_similar_documents_is_whole(spark):
     assert len(linked) > 20 and got == {d: root(d) for d in ids}
 
 
+def test_postings_of_many_sizes(make_docs):
+    """One line in texts of all sizes; each size has a pair at the size limit or past it."""
+    rows, expected = [], {}
+    for k, n in enumerate((10, 17, 40, 90, 250, 700)):
+        own = ["own%d_%d" % (k, i) for i in range(n)]
+        for j, extra in enumerate((n // 4, n // 4 + 1)):  # of n + extra shingles n are shared
+            d = 10 * k + 3 * j
+            long = own + ["tail%d_%d" % (d, i) for i in range(extra)]
+            rows += [(d, " ".join(["one", "line", "in", "all", *(f"{w}_{j}" for w in own)])), (d + 1, " ".join(["one", "line", "in", "all", *(f"{w}_{j}" for w in long)]))]
+            expected |= {d: d, d + 1: d if n >= 0.8 * (n + extra) else d + 1}
+    assert {r.doc_id: r.component_id for r in simhash.similar_documents(make_docs(rows)).collect()} == expected
+    assert sum(a != b for a, b in expected.items()) >= 5
+
+
 def test_groups_and_postings_in_blocks(spark, make_docs, monkeypatch):
     """The results are the same where postings and groups are cut into blocks."""
     rng = random.Random(6)
